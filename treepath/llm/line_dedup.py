@@ -54,19 +54,20 @@ def repeated_lines(docs: DataFrame, window: int = WINDOW) -> DataFrame:
 
 
 def dedup_lines(docs: DataFrame, window: int = WINDOW, counts: tuple[str, str] | None = None) -> DataFrame:
-    """docs with the later repeated runs of lines deleted from text (n_chars kept in step); counts: names of two more columns, non-blank lines and deleted ones."""
+    """docs with the later repeated runs of lines deleted from text (n_chars kept in step); counts: names of two more columns, the numbers of lines and of deleted lines."""
     found = repeated_lines(docs.select("doc_id", "text"), window)
     names = {n: fresh_name(docs.columns, f"{n}_of_cut") for n in ("id", "row", "cut")}
     found = found.select(*(F.col(k).alias(v) for k, v in names.items()))
     ids, rows = _keys()
     cut = names["cut"]
     joined = docs.withColumns({(a := fresh_name(docs.columns, "left_id")): ids, (b := fresh_name(docs.columns, "left_row")): rows})
-    joined = joined.join(found, (F.col(a) == F.col(names["id"])) & (F.col(b) == F.col(names["row"])), "left")
+    # one short row a document on the right: hashed by partition, so that texts are moved but not sorted
+    joined = joined.join(found.hint("shuffle_hash"), (F.col(a) == F.col(names["id"])) & (F.col(b) == F.col(names["row"])), "left")
     lines = "split(text, '\\n', -1)"
     kept = f"""case when {cut} is null then text else array_join(flatten(transform(sequence(0, size({cut})), j ->
         slice({lines}, coalesce(get({cut}, j - 1), -1) + 2, coalesce(get({cut}, j), size({lines})) - coalesce(get({cut}, j - 1), -1) - 1))), '\\n') end"""
     if cut_lines := counts:
-        n_lines = "coalesce(size(filter(split(text, '\\n', -1), x -> x rlike '[^\\\\x20\\\\x09-\\\\x0D]')), 0)"
+        n_lines = "length(text) - length(replace(text, '\\n', '')) + 1"
         joined = joined.withColumns({cut_lines[0]: F.expr(f"cast(if(text is null, 0, {n_lines}) as bigint)"), cut_lines[1]: F.expr(f"cast(if({cut} is null, 0, size({cut})) as bigint)")})
     out = joined.withColumns({"text": F.expr(kept)})
     if "n_chars" in docs.columns:

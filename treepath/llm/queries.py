@@ -79,7 +79,7 @@ WITH lines AS (
 ), kept AS (
   SELECT l.doc_id, string_agg(l.x, chr(10) ORDER BY l.i) AS t FROM lines l LEFT JOIN cut c ON l.doc_id = c.doc_id AND l.i = c.i WHERE c.i IS NULL GROUP BY l.doc_id
 )
-SELECT d.doc_id, coalesce((SELECT count(*) FROM solid s WHERE s.doc_id = d.doc_id), 0)::BIGINT AS n_lines, coalesce((SELECT count(*) FROM cut c WHERE c.doc_id = d.doc_id), 0)::BIGINT AS n_removed, sha256(coalesce(k.t, '')) AS kept_sha256
+SELECT d.doc_id, coalesce(len(string_split(d.text, chr(10))), 0)::BIGINT AS n_lines, coalesce((SELECT count(*) FROM cut c WHERE c.doc_id = d.doc_id), 0)::BIGINT AS n_removed, sha256(coalesce(k.t, '')) AS kept_sha256
 FROM documents d LEFT JOIN kept k ON d.doc_id = k.doc_id"""
 
 _AZ = "'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'"
