@@ -5,12 +5,13 @@ the repeated windows. The digits, from the most significant, are functions of th
   1. its least GRAM-byte hash (so equal windows always fall into one group; consecutive windows with one least hash form
      a run, and only runs are moved);
   2. the run with the bytes that its windows cover: if a smaller document has the same run, all its windows repeat;
-  3. the LIMIT-byte window, for the runs of a group that digit 2 leaves apart.
+  3. the LIMIT-byte window, for the runs of a group that digit 2 leaves apart: their bytes meet by digit 1 and are
+     cut into windows there; windows of crowded groups are dealt by their own hashes instead.
 Groups of one document end after digit 1, so that most text is never ordered further. Hashes travel in packed blocks by
 hash bucket; each map batch first settles its own repeats and sends a run once, so a passage that very many documents
 share reaches a bucket once per batch. Verdicts go back in packed blocks to the text, which is moved once.
 
-Digits 1 and 2 compare 40 + 48 bits within a bucket, digit 3 compares 128 bits.
+Digits 1 and 2 compare 40 + 40 bits within a bucket; digit 3 compares 128 bits, for crowded groups 88 within a bucket.
 
 Edge cases: a null or empty text has no bytes; texts shorter than LIMIT keep all; rows without an id neither remove nor
 are removed from; rows that share an id are no smaller than one another and keep what they share; an empty table gives
@@ -38,6 +39,8 @@ BATCH, STRETCH = 16_000_000, 1_000_000
 BUCKET = (12_000_000, 192_000_000)
 #: Different runs of one digit-1 group that a batch sends on; the rest go straight to digit 3.
 RUNS = 8
+#: Different runs of one group beyond which their windows are dealt by hash.
+CROWD = 1000
 
 NO_ID = -(2**63)
 _U = np.uint64
@@ -194,7 +197,9 @@ def _deal(bucket: np.ndarray, make):
         yield int(bucket[rows[0]]), make(rows)
 
 
-COVERED, OPEN = 1, 2
+COVERED, OPEN, CROWDED = 1, 2, 3
+#: What a packed row holds: something to compare, bytes of runs, or verdicts that are settled.
+KEYS, BYTES, SETTLED = 0, 1, 2
 
 
 def _verdicts(ids, tags, lo, n, kind, buckets: int):
@@ -217,13 +222,13 @@ def _frame(pairs) -> pd.DataFrame:
     return pd.DataFrame({"bucket": np.array([p[0] for p in pairs], dtype=np.int64), "block": pd.Series([p[1] for p in pairs], dtype=object)})
 
 
-def _sent(rows: list[tuple[int, bool, bytes]]) -> pd.DataFrame:
-    return pd.DataFrame({"bucket": np.array([r[0] for r in rows], dtype=np.int64), "settled": np.array([r[1] for r in rows], dtype=bool), "block": pd.Series([r[2] for r in rows], dtype=object)})
+def _sent(rows: list[tuple[int, int, bytes]]) -> pd.DataFrame:
+    return pd.DataFrame({"bucket": np.array([r[0] for r in rows], dtype=np.int64), "form": np.array([r[1] for r in rows], dtype=np.int32), "block": pd.Series([r[2] for r in rows], dtype=object)})
 
 
 def _apart(frame: pd.DataFrame) -> tuple[pd.DataFrame, pd.DataFrame]:
     """Rows to reduce, and verdicts that a map batch has already given: these pass through."""
-    return frame[~frame["settled"]], frame.loc[frame["settled"], ["bucket", "block"]]
+    return frame[frame["form"] != SETTLED], frame.loc[frame["form"] == SETTLED, ["bucket", "block"]]
 
 
 def _settle_batch(key: np.ndarray, d: np.ndarray) -> np.ndarray:
@@ -283,13 +288,13 @@ def _map_runs(buckets: int):
 
             def make(r):
                 r = rows[r]
-                return _block([(high[r], 5), (e[r], 6)], d[r], ids, tags, lo[r], n[r], known[r])
+                return _block([(high[r], 5), (e[r], 5)], d[r], ids, tags, lo[r], n[r], known[r])
 
-            out += [(b, False, x) for b, x in _deal(to, make)]
+            out += [(b, KEYS, x) for b, x in _deal(to, make)]
             rest = np.flatnonzero(~sent)
-            kind = np.where(covered[rest], COVERED, OPEN)
-            out += [(b, True, x) for b, x in _verdicts(ids[d[rest]], tags[d[rest]], lo[rest], n[rest], kind, buckets)]
-            yield pa.RecordBatch.from_arrays([pa.array([o[0] for o in out], pa.int64()), pa.array([o[1] for o in out], pa.bool_()), pa.array([o[2] for o in out], pa.binary())], ["bucket", "settled", "block"])
+            kind = np.where(covered[rest], COVERED, CROWDED)
+            out += [(b, SETTLED, x) for b, x in _verdicts(ids[d[rest]], tags[d[rest]], lo[rest], n[rest], kind, buckets)]
+            yield pa.RecordBatch.from_arrays([pa.array([o[0] for o in out], pa.int64()), pa.array([o[1] for o in out], pa.int32()), pa.array([o[2] for o in out], pa.binary())], ["bucket", "form", "block"])
 
     return run
 
@@ -304,7 +309,7 @@ def _reduce_runs(buckets: int):
         frame, done = _apart(frame)
         if not len(frame):
             return done
-        g, e, ids, tags, lo, n, known = _joined(frame["block"], (5, 6))
+        g, e, ids, tags, lo, n, known = _joined(frame["block"], (5, 5))
         order = np.lexsort((ids, e, g))
         g, e, ids, tags, lo, n, known = (x[order] for x in (g, e, ids, tags, lo, n, known))
         at = np.arange(len(g))
@@ -314,10 +319,11 @@ def _reduce_runs(buckets: int):
         group = np.cumsum(new_g) - 1
         starts = np.flatnonzero(new_g)
         several = (np.minimum.reduceat(ids, starts) != np.maximum.reduceat(ids, starts)) & (np.add.reduceat(new_e.astype(int), starts) > 1)
-        several |= np.maximum.reduceat(known, starts) > 0
-        open_ = ~covered & several[group]
+        crowded = (np.maximum.reduceat(known, starts) > 0) | (np.add.reduceat(new_e.astype(int), starts) > CROWD)
+        open_ = ~covered & (several | crowded)[group]
         rows = np.flatnonzero(covered | open_)
-        return pd.concat([done, _frame(_verdicts(ids[rows], tags[rows], lo[rows], n[rows], np.where(covered[rows], COVERED, OPEN), buckets))])
+        kind = np.where(covered, COVERED, np.where(crowded[group], CROWDED, OPEN))[rows]
+        return pd.concat([done, _frame(_verdicts(ids[rows], tags[rows], lo[rows], n[rows], kind, buckets))])
 
     return run
 
@@ -333,58 +339,109 @@ def _by_doc(verdicts: pd.DataFrame) -> dict:
     return {(int(ids[a]), int(tags[a])): (lo[a:b], n[a:b], kind[a:b]) for a, b in zip(edges, [*edges[1:], len(ids)])}
 
 
-def _windows(buckets: int, limit: int = LIMIT):
+def _spread(lo: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """lo, lo + 1 ... lo + n - 1 for each pair."""
+    return np.repeat(lo, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+
+
+def _stretches(raw: np.ndarray, starts: np.ndarray, reach: int):
+    """(part of raw, where it begins, which starts lie in it); starts ascend, a part holds `reach` bytes from each."""
+    for a in range(0, len(raw), STRETCH // 2):
+        i, j = np.searchsorted(starts, (a, a + STRETCH // 2))
+        if j > i:
+            yield raw[a : a + STRETCH // 2 + reach], a, slice(i, j)
+
+
+def _window_hashes(raw: np.ndarray, p: np.ndarray, limit: int) -> tuple[np.ndarray, np.ndarray]:
+    """Two hashes of the windows that start at p (ascending)."""
+    out = [np.zeros(len(p), dtype=np.uint64) for _ in range(2)]
+    for part, a, rows in _stretches(raw, p, limit):
+        q = p[rows] - a
+        for kind in range(2):
+            c, r = _prefix(part, kind)
+            out[kind][rows] = _mix((c[q + limit] - c[q]) * r[q])
+    return tuple(out)
+
+
+def _digit_one(raw: np.ndarray, lo: np.ndarray, limit: int, gram: int) -> np.ndarray:
+    """The least gram hash of the windows that start at lo (ascending)."""
+    out = np.zeros(len(lo), dtype=np.uint64)
+    for part, a, rows in _stretches(raw, lo, limit):
+        c, r = _prefix(part, 0)
+        q = (lo[rows] - a)[:, None] + np.arange(limit - gram + 1)
+        out[rows] = _mix((c[q + gram] - c[q]) * r[q]).min(axis=1)
+    return out
+
+
+def _windows(buckets: int, limit: int = LIMIT, gram: int = GRAM):
     def run(texts: pd.DataFrame, verdicts: pd.DataFrame) -> pd.DataFrame:
-        of, parts = _by_doc(verdicts), []
+        of, crowds, opens, held = _by_doc(verdicts), [], [], []
         texts = texts.drop_duplicates(["id", "tag"]).sort_values(["id", "tag"], kind="stable")
         ids, tags = texts["id"].to_numpy(dtype=np.int64), texts["tag"].to_numpy(dtype=np.int64)
         for d, (i, t, text) in enumerate(zip(ids.tolist(), tags.tolist(), texts["text"])):
             if (i, t) not in of:
                 continue
             lo, n, kind = of[i, t]
-            lo, n = lo[kind == OPEN], n[kind == OPEN]
-            if not len(lo):
-                continue
-            p = np.unique(np.repeat(lo, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n))
             raw = np.frombuffer(text, np.uint8)
-            for a in range(0, len(raw), STRETCH):
-                q = p[(p >= a) & (p < a + STRETCH)]
-                if len(q):
-                    c0, r0 = _prefix(raw[a : a + STRETCH + limit], 0)
-                    c1, r1 = _prefix(raw[a : a + STRETCH + limit], 1)
-                    q = q - a
-                    parts.append((_mix((c0[q + limit] - c0[q]) * r0[q]), _mix((c1[q + limit] - c1[q]) * r1[q]), np.full(len(q), d), q + a))
-        if not parts:
-            return _sent([])
-        h, k, d, p = (np.concatenate(x) for x in zip(*parts))
-        covered = _settle_batch(_mix(h ^ (k * _U(0x9E3779B97F4A7C15))), _ranks(ids)[d])
-        one = np.ones(len(p), dtype=np.int64)
-        rows = np.flatnonzero(~covered)
-        to = (h[rows] % _U(buckets)).astype(np.int64)
-
-        def make(r):
-            r = rows[r]
-            return _block([(h[r], 8), (k[r], 8)], d[r], ids, tags, p[r], one[r], one[r] * 0)
-
-        out = [(b, False, x) for b, x in _deal(to, make)]
-        rest = np.flatnonzero(covered)
-        out += [(b, True, x) for b, x in _verdicts(ids[d[rest]], tags[d[rest]], p[rest], one[rest], one[rest] * COVERED, buckets)]
+            if len(at := lo[kind == OPEN]):
+                size = n[kind == OPEN]
+                opens.append((_digit_one(raw, at, limit, gram), np.full(len(at), d), at, size))
+                held += [text[a : a + k + limit - 1] for a, k in zip(at.tolist(), size.tolist())]
+            if len(at := lo[kind == CROWDED]):
+                p = np.unique(_spread(at, n[kind == CROWDED]))
+                crowds.append((*_window_hashes(raw, p, limit), np.full(len(p), d), p))
+        out = []
+        if opens:
+            g, d, lo, n = (np.concatenate(x) for x in zip(*opens))
+
+            def runs(r):
+                head = _block([], d[r], ids, tags, lo[r], n[r], n[r] * 0)
+                return len(head).to_bytes(4, "little") + head + zlib.compress(b"".join([held[j] for j in r.tolist()]), 1)
+
+            out += [(b, BYTES, x) for b, x in _deal((g % _U(buckets)).astype(np.int64), runs)]
+        if crowds:
+            h, k, d, p = (np.concatenate(x) for x in zip(*crowds))
+            covered = _settle_batch(_mix(h ^ (k * _U(0x9E3779B97F4A7C15))), _ranks(ids)[d])
+            one, high = np.ones(len(p), dtype=np.int64), h // _U(buckets)
+            rows = np.flatnonzero(~covered)
+
+            def keys(r):
+                r = rows[r]
+                return _block([(high[r], 5), (k[r], 6)], d[r], ids, tags, p[r], one[r], one[r] * 0)
+
+            out += [(b, KEYS, x) for b, x in _deal((h[rows] % _U(buckets)).astype(np.int64), keys)]
+            rest = np.flatnonzero(covered)
+            out += [(b, SETTLED, x) for b, x in _verdicts(ids[d[rest]], tags[d[rest]], p[rest], one[rest], one[rest] * COVERED, buckets)]
         return _sent(out)
 
     return run
 
 
-def _reduce_windows(buckets: int):
+def _repeated(h, k, ids, tags, p, buckets: int):
+    """Verdicts on the windows that a smaller document has too."""
+    order = np.lexsort((ids, k, h))
+    h, k, ids, tags, p = (x[order] for x in (h, k, ids, tags, p))
+    new = np.append(True, (h[1:] != h[:-1]) | (k[1:] != k[:-1]))
+    rows = np.flatnonzero(ids > ids[np.maximum.accumulate(np.where(new, np.arange(len(h)), 0))])
+    one = np.ones(len(rows), dtype=np.int64)
+    return _frame(_verdicts(ids[rows], tags[rows], p[rows], one, one * COVERED, buckets))
+
+
+def _reduce_windows(buckets: int, limit: int = LIMIT):
     def run(frame: pd.DataFrame) -> pd.DataFrame:
         frame, done = _apart(frame)
-        if not len(frame):
-            return done
-        h, k, ids, tags, p, n, _ = _joined(frame["block"], (8, 8))
-        order = np.lexsort((ids, k, h))
-        h, k, ids, tags, p, n = (x[order] for x in (h, k, ids, tags, p, n))
-        new = np.append(True, (h[1:] != h[:-1]) | (k[1:] != k[:-1]))
-        rows = np.flatnonzero(ids > ids[np.maximum.accumulate(np.where(new, np.arange(len(h)), 0))])
-        return pd.concat([done, _frame(_verdicts(ids[rows], tags[rows], p[rows], n[rows], np.full(len(rows), COVERED), buckets))])
+        out = [done]
+        if len(blocks := frame.loc[frame["form"] == KEYS, "block"]):
+            h, k, ids, tags, p, _, _ = _joined(blocks, (5, 6))
+            out.append(_repeated(h, k, ids, tags, p, buckets))
+        if len(blocks := frame.loc[frame["form"] == BYTES, "block"]):
+            sizes = [int.from_bytes(x[:4], "little") for x in blocks]
+            ids, tags, lo, n, _ = _joined([x[4 : 4 + s] for x, s in zip(blocks, sizes)], ())
+            raw = np.frombuffer(b"".join([zlib.decompress(x[4 + s :]) for x, s in zip(blocks, sizes)]), np.uint8)
+            at = np.cumsum(n + limit - 1) - (n + limit - 1)
+            h, k = _window_hashes(raw, _spread(at, n), limit)
+            out.append(_repeated(h, k, np.repeat(ids, n), np.repeat(tags, n), _spread(lo, n), buckets))
+        return pd.concat(out)
 
     return run
 
@@ -426,7 +483,7 @@ def remove_repeats(docs: DataFrame, with_text: bool = False) -> DataFrame:
     raw = F.coalesce(F.col("text"), F.lit("")).cast("binary")
     texts = docs.select(F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID)).alias("id"), F.crc32(raw).alias("tag"), raw.alias("text"))
     block = "bucket bigint, block binary"
-    flagged = "bucket bigint, settled boolean, block binary"
+    flagged = "bucket bigint, form int, block binary"
     runs = texts.filter((F.col("id") != NO_ID) & (F.octet_length("text") >= LIMIT)).mapInArrow(_map_runs(buckets), flagged)
     first = written(runs.groupBy("bucket").applyInPandas(_reduce_runs(buckets), block), "verdicts")
 
