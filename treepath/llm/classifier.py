@@ -176,7 +176,7 @@ def training_rows(docs: DataFrame, labels: DataFrame, label: str, sample: int =
             rows = [features(t) for t in utf8(b.column("text"))]
             yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), b.column("y"), pa.array(rows, pa.list_(pa.float64()))], ["doc_id", "y", "x"])
 
-    got = texts.mapInArrow(run, "doc_id bigint, y int, x array<double>").orderBy("doc_id", "x").toArrow()
+    got = texts.mapInArrow(run, "doc_id bigint, y int, x array<double>").toArrow().sort_by("doc_id")
     y = np.array(got["y"].to_pylist(), dtype=np.float64)
     return np.array(got["x"].to_pylist(), dtype=np.float64).reshape(len(y), len(FEATURES)), y
 
