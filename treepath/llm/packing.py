@@ -12,6 +12,8 @@ empty result.
 
 from __future__ import annotations
 
+import functools
+import re
 import zlib
 
 import numpy as np
@@ -26,23 +28,45 @@ WINDOW = 4096
 END = 2
 SHARD_TOKENS = 2_000_000
 K1, B = 1.2, 0.75
-#: Words whose ids a worker remembers.
-MEMORY = 1_500_000
+#: Words whose ids a worker remembers; it keeps them from task to task.
+MEMORY = 800_000
+
+
+#: A run of plain letters and the punctuation behind it: what the tokenizer splits such a word into.
+_PLAIN = re.compile(r"([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,!?;:#*&$%|()\-]*)").fullmatch
+
+
+def _stand_ins() -> dict[int, int]:
+    """Code points by which byte-level vocabularies write the bytes that are not printable Latin-1."""
+    printable = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    return {b: 256 + i for i, b in enumerate(b for b in range(256) if b not in printable)}
 
 
 class Ids(dict):
-    """Word to the bytes of its 16-bit ids. The tokenizer drops white space and never joins over it, so words may be encoded alone."""
+    """Word to the bytes of its 16-bit ids. The tokenizer drops white space and never joins over it, so words may be
+    encoded alone. Plain words skip its normalizer and splitter: they are lowered and given to its merges directly."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
-        self.encode = Tokenizer.from_file(path).encode
+        tokenizer = Tokenizer.from_file(path)
+        self.encode, self.merge, self.letters, self.table = tokenizer.encode, tokenizer.model.tokenize, {}, _stand_ins()
+
+    def _piece(self, piece: str) -> bytes:
+        ids = self.letters.get(piece)
+        if ids is None:
+            shown = piece if piece.isascii() else piece.encode().decode("latin-1").translate(self.table)
+            ids = np.array([t.id for t in self.merge(shown)], dtype="<u2").tobytes()
+            if len(self.letters) < MEMORY and len(piece) <= 48:
+                self.letters[piece] = ids
+        return ids
 
     def __missing__(self, word: str) -> bytes:
-        ids = np.array(self.encode(word, add_special_tokens=False).ids, dtype="<u2").tobytes() if word else b""
-        if len(word) <= 48:
-            if len(self) >= MEMORY:
-                self.clear()
+        if plain := _PLAIN(word):
+            ids = self._piece(plain[1].lower()) + (self._piece(plain[2]) if plain[2] else b"")
+        else:
+            ids = np.array(self.encode(word, add_special_tokens=False).ids, dtype="<u2").tobytes() if word else b""
+        if len(self) < MEMORY and len(word) <= 48:
             self[word] = ids
         return ids
 
@@ -50,11 +74,16 @@ class Ids(dict):
         return b"".join(map(self.__getitem__, (text or "").replace("\n", " ").split(" ")))
 
 
+@functools.cache
+def _ids_of(path: str) -> Ids:
+    return Ids(path)
+
+
 def tokenised(docs: DataFrame, tokenizer: str) -> DataFrame:
     """(doc_id, n_tokens, ids): ids with the end id, 16 bits each."""
 
     def run(batches):
-        table, end = Ids(tokenizer), np.array([END], dtype="<u2").tobytes()
+        table, end = _ids_of(tokenizer), np.array([END], dtype="<u2").tobytes()
         for b in batches:
             ids = [table.of(t) + end for t in b.column("text").to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([len(x) // 2 for x in ids], pa.int64()), pa.array(ids, pa.binary())], ["doc_id", "n_tokens", "ids"])
