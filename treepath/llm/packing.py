@@ -26,7 +26,7 @@ from .store import written
 
 WINDOW = 4096
 END = 2
-SHARD_TOKENS = 2_000_000
+SHARD_TOKENS = 1_000_000
 K1, B = 1.2, 0.75
 #: Words whose ids a worker remembers; it keeps them from task to task.
 MEMORY = 800_000
