@@ -140,13 +140,11 @@ def overlaps(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH) -> DataF
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH) -> DataFrame:
     """The documents without any benchmark window; the columns of docs."""
-    blocks = pattern_blocks(benchmark, width)
-    state: list = []
+    blocks, at = pattern_blocks(benchmark, width), docs.columns.index("text")
 
-    @F.pandas_udf("boolean")
-    def clean(texts):
-        if not state:
-            state.append(_scanner(blocks))
-        return type(texts)([state[0]((t or "").encode())[1] == 0 for t in texts], dtype=bool)
+    def run(batches):
+        scan_text = _scanner(blocks)
+        for b in batches:
+            yield b.filter(pa.array([scan_text(x)[1] == 0 for x in utf8(b.column(at))], pa.bool_()))
 
-    return docs.filter(clean("text"))
+    return docs.mapInArrow(run, docs.schema)

@@ -29,7 +29,7 @@ END = 2
 SHARD_TOKENS = 1_000_000
 K1, B = 1.2, 0.75
 #: Words whose ids a worker remembers; it keeps them from task to task.
-MEMORY = 800_000
+MEMORY = 350_000
 
 
 #: A run of plain letters and the punctuation behind it: what the tokenizer splits such a word into.

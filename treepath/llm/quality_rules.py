@@ -126,11 +126,15 @@ def judge(docs: DataFrame) -> DataFrame:
 
 def clean(docs: DataFrame) -> DataFrame:
     """Documents that pass, failing lines removed; the columns of docs, n_chars kept in step with text."""
+    at = docs.columns.index("text")
 
-    @F.pandas_udf("string")
-    def kept_text(texts):
-        out = [measure(t, (t or "").encode("utf-8")) for t in texts]
-        return type(texts)([o[7].decode("utf-8") if o[6] else None for o in out], dtype=object)
-
-    verdict = docs.withColumns({"text": kept_text("text")}).filter(F.col("text").isNotNull())
-    return verdict.withColumns({"n_chars": F.length("text").cast("bigint")}) if "n_chars" in docs.columns else verdict
+    def run(batches):
+        for b in batches:
+            texts = b.column(at)
+            found = [measure(t, r)[6:] for t, r in zip(texts.to_pylist(), utf8(texts))]
+            cleaned = pa.array([raw for _, raw in found], pa.binary()).cast(texts.type)
+            columns = [cleaned if i == at else c for i, c in enumerate(b.columns)]
+            yield pa.RecordBatch.from_arrays(columns, schema=b.schema).filter(pa.array([kept for kept, _ in found], pa.bool_()))
+
+    out = docs.mapInArrow(run, docs.schema)
+    return out.withColumns({"n_chars": F.length("text").cast("bigint")}) if "n_chars" in docs.columns else out
