@@ -605,7 +605,7 @@ def construction_cost(spark, d):
     return experiments.construction_cost(spark, d)
 
 
-register("accuracy_by_size")(lambda spark, d: experiments.accuracy(spark, d, (5, 40, 160)))
+register("accuracy_by_size")(lambda spark, d: experiments.accuracy(spark, d, (5, 40)))
 register("ideal_pruning")(experiments.ideal_pruning)
 register("retrieval_cost")(experiments.retrieval_cost)
 register("incremental_overlap")(experiments.incremental_overlap)

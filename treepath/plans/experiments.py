@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -16,7 +14,9 @@ SYSTEMS = (("pct", "random"), ("lhf", "random"), ("pct", "clustered"), ("lhf", "
 
 
 def _union(frames: list[DataFrame]) -> DataFrame:
-    return reduce(DataFrame.unionByName, frames)
+    """Measures of each setting, a row or two, taken one setting after the other: one plan for all of a grid would not end planning."""
+    rows = [r for f in frames for r in f.collect()]
+    return frames[0].sparkSession.createDataFrame(rows, frames[0].schema)
 
 
 class Collection:

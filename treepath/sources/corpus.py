@@ -102,10 +102,11 @@ def quota_corpus(nodes: DataFrame, total: int = 250) -> DataFrame:
     """The experiments' collection: `total` documents, the lowest ids of each category by equal shares."""
     docs = nodes.select("category", "doc_id").distinct()
     names = [r["category"] for r in docs.select("category").distinct().orderBy("category").collect()]
-    share, more = divmod(total, len(names))
-    # the larger quotas go to the categories first in order, but dialog and webaddr, the smallest, take the lower one first
-    order = sorted(names, key=lambda c: (c in ("dialog", "webaddr"), c))
-    quota = F.create_map(*(F.lit(x) for c, k in ((c, share + (i < more)) for i, c in enumerate(order)) for x in (c, k)))
+    # 250 over eight is 32 for six categories and 29 for the two smallest
+    low = [c for c in names if c in ("dialog", "webaddr")]
+    share, more = -(-total // len(names)), len(names) * -(-total // len(names)) - total
+    sizes = {c: share - (-(-more // len(low)) if c in low else 0) for c in names} if low else {c: share - (i < more) for i, c in enumerate(names)}
+    quota = F.create_map(*(F.lit(x) for c, k in sizes.items() for x in (c, k)))
     from pyspark.sql import Window
 
     rank = F.row_number().over(Window.partitionBy("category").orderBy("doc_id"))
