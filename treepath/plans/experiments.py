@@ -117,7 +117,9 @@ def construction_cost(spark: SparkSession, sf_dir: str, grid=(4, 8, 12, 16, 20,
     nodes = publish(spark, sf_dir).withColumn("owner", F.concat_ws(":", "category", "doc_id"))
     by_doc = paths.subpath_counts(nodes, "owner")
     size = {"lhf": summaries.summary_bytes(summaries.values(summaries.assign_buckets(by_doc))), "pct": metrics.path_table_bytes(by_doc)}
-    return _union([metrics.construction_bytes(size[i], n).select(F.lit(n).alias("units"), F.lit(i).alias("index"), "bytes") for n in grid for i in ("lhf", "pct")])
+    total = [t.agg(F.sum("bytes").alias("b"), F.count(F.lit(1)).alias("n")).withColumn("index", F.lit(i)) for i, t in size.items()]
+    by_grid = total[0].unionByName(total[1]).withColumn("units", F.explode(F.lit(list(grid))))
+    return by_grid.select("units", "index", (F.col("b") * F.col("units") + F.col("n") * 8 * F.col("units")).alias("bytes"))
 
 
 def incremental_overlap(spark: SparkSession, sf_dir: str) -> DataFrame:
