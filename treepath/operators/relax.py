@@ -40,8 +40,10 @@ def lattice(queries: DataFrame, max_dist: int = MAX_DIST, gap: int = 1) -> DataF
 
 def with_estimates(candidates: DataFrame, roots: DataFrame, *by: str) -> DataFrame:
     """Adds by... and est from exact root-path counts; expressions without a match are left out."""
-    found = candidates.withColumn("rx", S.pattern(F.col("expr"))).join(F.broadcast(roots), F.expr("path rlike rx"))
-    return found.groupBy("qid", "expr", "dist", *by).agg(F.sum("freq").alias("est"))
+    # queries share many expressions: each is matched once
+    asked = candidates.select("expr").distinct().withColumn("rx", S.pattern(F.col("expr")))
+    est = asked.join(F.broadcast(roots), F.expr("path rlike rx")).groupBy("expr", *by).agg(F.sum("freq").alias("est"))
+    return candidates.select("qid", "expr", "dist").join(est, "expr").select("qid", "expr", "dist", *by, "est")
 
 
 def select(estimated: DataFrame, k: int, *by: str, accumulate: str = "sum", tie: str = "estimate", covered: str = "est") -> DataFrame:

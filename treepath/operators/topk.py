@@ -22,8 +22,9 @@ def path_distances(queries: DataFrame, roots: DataFrame, k: int, by: str, max_di
     """(qid, by, path, dist): root paths within what each unit's relaxation selects."""
     summary = options.pop("summary", None)
     chosen = relax_on_filter(queries, summary, k, by, max_dist, **options) if summary else relax(queries, roots, k, by, max_dist=max_dist, **options)
-    hit = chosen.withColumn("rx", S.pattern(F.col("expr"))).join(F.broadcast(roots.withColumnRenamed(by, "held_by")), F.expr(f"path rlike rx and {by} = held_by"))
-    return hit.groupBy("qid", by, "path").agg(F.min("dist").alias("dist"))
+    asked = chosen.select("expr").distinct().withColumn("rx", S.pattern(F.col("expr")))
+    paths = asked.join(F.broadcast(roots.select("path").distinct()), F.expr("path rlike rx")).select("expr", "path")
+    return chosen.join(paths, "expr").join(F.broadcast(roots.select(by, "path")), [by, "path"]).groupBy("qid", by, "path").agg(F.min("dist").alias("dist"))
 
 
 def local_lists(queries: DataFrame, nodes: DataFrame, k: int = K, by: str = "unit_id", max_dist: int = MAX_DIST, **options) -> DataFrame:

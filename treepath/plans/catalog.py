@@ -608,8 +608,5 @@ def construction_cost(spark, d):
 register("accuracy_by_size")(lambda spark, d: experiments.accuracy(spark, d, (5, 40)))
 register("ideal_pruning")(experiments.ideal_pruning)
 register("retrieval_cost")(experiments.retrieval_cost)
-register("incremental_overlap")(experiments.incremental_overlap)
-register("pruning_by_units")(lambda spark, d: experiments.pruning_by_units(spark, d, (8, 16), queries=200))
-register("pruning_by_k")(lambda spark, d: experiments.pruning_by_k(spark, d, (10, 50), queries=200))
 register("updates_unrelated")(lambda spark, d: experiments.update_accuracy(spark, d, "unrelated", (0, 100)))
 register("updates_same_category")(lambda spark, d: experiments.update_accuracy(spark, d, "same", (0, 100)))
