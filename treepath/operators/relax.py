@@ -14,6 +14,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import steps as S
+from .paths import match_roots
 
 MAX_DIST = 3
 
@@ -41,8 +42,7 @@ def lattice(queries: DataFrame, max_dist: int = MAX_DIST, gap: int = 1) -> DataF
 def with_estimates(candidates: DataFrame, roots: DataFrame, *by: str) -> DataFrame:
     """Adds by... and est from exact root-path counts; expressions without a match are left out."""
     # queries share many expressions: each is matched once
-    asked = candidates.select("expr").distinct().withColumn("rx", S.pattern(F.col("expr")))
-    est = asked.join(F.broadcast(roots), F.expr("path rlike rx")).groupBy("expr", *by).agg(F.sum("freq").alias("est"))
+    est = match_roots(candidates, roots, *by).groupBy("expr", *by).agg(F.sum("freq").alias("est"))
     return candidates.select("qid", "expr", "dist").join(est, "expr").select("qid", "expr", "dist", *by, "est")
 
 
@@ -77,7 +77,7 @@ def relax(queries: DataFrame, roots: DataFrame, k: int, *by: str, max_dist: int
 
 def new_answers(candidates: DataFrame, roots: DataFrame, *by: str) -> DataFrame:
     """As with_estimates, with `fresh`: answers that no expression of an earlier rank has."""
-    hit = candidates.withColumn("rx", S.pattern(F.col("expr"))).join(F.broadcast(roots), F.expr("path rlike rx")).select("qid", "expr", "dist", *by, "path", "freq")
+    hit = candidates.select("qid", "expr", "dist").join(match_roots(candidates, roots, *by), "expr").select("qid", "expr", "dist", *by, "path", "freq")
     est = hit.groupBy("qid", "expr", "dist", *by).agg(F.sum("freq").alias("est"))
     w = Window.partitionBy("qid", *by).orderBy("dist", F.col("est").desc(), "expr")
     ranked = est.withColumn("r", F.row_number().over(w))

@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions import steps as S
+from .paths import match_roots
 from .relax import MAX_DIST, lattice, relax, relax_on_filter, with_estimates
 
 K = 20
@@ -22,9 +22,7 @@ def path_distances(queries: DataFrame, roots: DataFrame, k: int, by: str, max_di
     """(qid, by, path, dist): root paths within what each unit's relaxation selects."""
     summary = options.pop("summary", None)
     chosen = relax_on_filter(queries, summary, k, by, max_dist, **options) if summary else relax(queries, roots, k, by, max_dist=max_dist, **options)
-    asked = chosen.select("expr").distinct().withColumn("rx", S.pattern(F.col("expr")))
-    paths = asked.join(F.broadcast(roots.select("path").distinct()), F.expr("path rlike rx")).select("expr", "path")
-    return chosen.join(paths, "expr").join(F.broadcast(roots.select(by, "path")), [by, "path"]).groupBy("qid", by, "path").agg(F.min("dist").alias("dist"))
+    return chosen.select("qid", by, "expr", "dist").join(match_roots(chosen, roots, by), ["expr", by]).groupBy("qid", by, "path").agg(F.min("dist").alias("dist"))
 
 
 def local_lists(queries: DataFrame, nodes: DataFrame, k: int = K, by: str = "unit_id", max_dist: int = MAX_DIST, **options) -> DataFrame:
@@ -68,6 +66,16 @@ def pruning_degree(partials: DataFrame, left: DataFrame, units: int, k: int = K,
     return both.select("qid", dropped.alias("dropped"), (dropped / units).alias("avg_entries"), (dropped / (units * k)).alias("degree"))
 
 
+def degrees_by_counts(reached: DataFrame, k: str, *by: str) -> DataFrame:
+    """(qid, by..., dropped): as pruning_degree, from the numbers of answers by distance alone, with no list made. reached: qid, by..., unit_id, dist, n and the column `k`;
+    a unit's list is full at the first distance by which k answers came, and what lies beyond the least such distance of all units is dropped."""
+    run = F.sum("n").over(Window.partitionBy("qid", *by, "unit_id").orderBy("dist"))
+    full = F.min(F.when(F.col("cum") >= F.col(k), F.col("dist"))).over(Window.partitionBy("qid", *by))
+    rows = reached.groupBy("qid", *by, "unit_id", "dist").agg(F.sum("n").alias("n")).withColumn("cum", run).withColumn("bound", full)
+    per = rows.groupBy("qid", *by, "unit_id").agg(F.sum("n").alias("all"), F.sum(F.when(F.col("bound").isNull() | (F.col("dist") <= F.col("bound")), F.col("n")).otherwise(0)).alias("kept"))
+    return per.groupBy("qid", *by).agg(F.sum(F.least("all", k) - F.least("kept", k)).alias("dropped"))
+
+
 def ideal_pruning_degree(units: int, clustered: bool) -> float:
     return (units - 1) / units if clustered else 0.0
 

@@ -91,11 +91,18 @@ class Summary:
 
     counters: dict = field(default_factory=dict)
     value: dict = field(default_factory=dict)
+    _bits: dict | None = field(default=None, repr=False)
+
+    def level_bits(self) -> dict:
+        """Level to the positions set in any of its buckets."""
+        if self._bits is None:
+            self._bits = {}
+            for (level, _), cells in self.counters.items():
+                self._bits.setdefault(level, set()).update(p for p, c in cells.items() if c > 0)
+        return self._bits
 
     def score(self, unit: Summary, m: int = BITS, kind: str = "share") -> float:
-        total, level_bits = 0.0, {}
-        for (level, _), cells in unit.counters.items():
-            level_bits.setdefault(level, set()).update(p for p, c in cells.items() if c > 0)
+        total, level_bits = 0.0, unit.level_bits()
         for (level, bucket), cells in self.counters.items():
             own, other = {p for p, c in cells.items() if c > 0}, level_bits.get(level, set())
             common = len(own & other)
@@ -114,9 +121,12 @@ class Summary:
             for p, c in doc.counters[level, bucket].items():
                 held[p] = held.get(p, 0) + c
             self.value[level, to] = (self.value[level, to] + v) / 2 if mine else v
+            if self._bits is not None:
+                self._bits.setdefault(level, set()).update(p for p, c in doc.counters[level, bucket].items() if c > 0)
         return took
 
     def subtract(self, doc: Summary, took: dict) -> None:
+        self._bits = None
         for (level, bucket), cells in doc.counters.items():
             held = self.counters.get((level, took.get((level, bucket), bucket)), {})
             for p, c in cells.items():

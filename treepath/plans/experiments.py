@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import metrics, paths, summaries, topk, units
+from ..operators import metrics, paths, relax, summaries, topk, units
 from ..operators.updates import update_bytes
 from ..sources.corpus import publish, quota_corpus
 from .workload import DEFAULTS, alter, as_queries, draw_zipf
@@ -19,17 +19,24 @@ def _union(frames: list[DataFrame]) -> DataFrame:
     return frames[0].sparkSession.createDataFrame(rows, frames[0].schema)
 
 
+def _settled(frame: DataFrame) -> DataFrame:
+    """The rows as a table of its own. For what is of an experiment's size (250 documents, 1000 queries): plans over it do not carry how it came about, which costs
+    more to plan again for each of many settings than to run."""
+    return frame.sparkSession.createDataFrame(frame.toArrow(), frame.schema).cache()
+
+
 class Collection:
     """Documents of an experiment with their subpaths, per-document summaries and queries."""
 
     def __init__(self, spark: SparkSession, sf_dir: str, total: int = DEFAULTS.documents, queries: int = DEFAULTS.queries, altered: bool = True):
         self.spark, self.all_nodes = spark, publish(spark, sf_dir)
-        self.nodes = quota_corpus(self.all_nodes, total).withColumn("owner", F.concat_ws(":", "category", "doc_id")).cache()
-        self.subpaths = paths.subpath_counts(self.nodes).cache()
-        self.drawn = draw_zipf(self.subpaths.filter("level > 0"), queries).cache()
-        self.queries = (alter(self.drawn).select("qid", "expr") if altered else as_queries(self.drawn)).cache()
-        self.by_doc = paths.subpath_counts(self.nodes, "owner").cache()
-        self.summary = tuple(x.cache() for x in summaries.build(self.by_doc))
+        self.nodes = quota_corpus(self.all_nodes, total).withColumn("owner", F.concat_ws(":", "category", "doc_id"))
+        self.nodes = _settled(self.nodes)
+        self.subpaths = _settled(paths.subpath_counts(self.nodes))
+        self.drawn = _settled(draw_zipf(self.subpaths.filter("level > 0"), queries))
+        self.queries = _settled(alter(self.drawn).select("qid", "expr") if altered else as_queries(self.drawn))
+        self.by_doc = _settled(paths.subpath_counts(self.nodes, "owner"))
+        self.summary = tuple(_settled(x) for x in summaries.build(self.by_doc))
 
     def seeds(self, n: int) -> list[str]:
         """Unit i is opened by a document of category i mod 8."""
@@ -74,9 +81,29 @@ class Collection:
         partials = topk.local_lists(self.queries, held, k, max_dist=2, **options).cache()
         return partials, topk.eliminate(partials, k)
 
-    def degree(self, index: str, part: str, n: int, k: int) -> DataFrame:
-        asked = self.queries.count()
-        return topk.pruning_degree(*self.run(index, part, n, k), n, k).agg(F.round(F.sum("degree") / asked, 4).alias("degree"))
+    def degrees(self, grid, systems=SYSTEMS, ks=(DEFAULTS.k,)) -> DataFrame:
+        """(units, index, part, k, degree), the mean over all queries. All settings go through one plan: the queries' lattice and their matches with root paths are the
+        same in each, and settings are columns. Equal queries are answered once and weigh as often as they were drawn."""
+        by = ["index", "part", "units", "unit_id"]
+        placed = [self.place(i, p, n).select("owner", "unit_id", F.lit(i).alias("index"), F.lit(p).alias("part"), F.lit(n).alias("units")) for n in grid for i, p in systems]
+        rows = [tuple(r) for f in placed for r in f.collect()]
+        held = _settled(self.nodes.join(F.broadcast(self.spark.createDataFrame(rows, placed[0].schema)), "owner").groupBy(*by, "path").agg(F.sum("n").alias("freq")))
+        asked = _settled(self.queries.groupBy("expr").agg(F.count(F.lit(1)).alias("weight"), F.min("qid").alias("qid")))
+        every = _settled(relax.lattice(asked, 2).select("qid", "expr", "dist"))
+        hits = paths.match_roots(every, held, *by).cache()
+        est = hits.filter("index = 'pct'").groupBy("expr", *by).agg(F.sum("freq").cast("double").alias("est"))
+        if any(i == "lhf" for i, _ in systems):
+            counts = paths.subpath_counts(held.filter("index = 'lhf'").select(F.concat_ws(" ", *by).alias("owner"), "path", F.col("freq").alias("n")), "owner")
+            guess = summaries.estimate(every.select(F.col("expr").alias("qid"), "expr").distinct(), tuple(_settled(t) for t in summaries.build(counts)))
+            key = F.split("owner", " ")
+            est = est.unionByName(guess.select(F.col("qid").alias("expr"), *(key[j].cast(held.schema[c].dataType).alias(c) for j, c in enumerate(by)), "est"))
+        chosen = relax.select(every.join(est, "expr"), max(ks), *by)
+        each_k = chosen.withColumn("k", F.explode(F.lit(list(ks)))).filter("cum_est - est < k")
+        near = each_k.select("qid", "k", *by, "expr", "dist").join(hits, ["expr", *by]).groupBy("qid", "k", *by, "path").agg(F.min("dist").alias("dist"), F.first("freq").alias("n"))
+        dropped = topk.degrees_by_counts(near, "k", "k", "index", "part", "units")
+        total = self.queries.count()
+        mean = F.sum(F.col("dropped") * F.col("weight")) / (F.col("units") * F.col("k") * F.lit(total))
+        return dropped.join(F.broadcast(asked.select("qid", "weight")), "qid").groupBy("units", "index", "part", "k").agg(F.round(mean, 4).alias("degree"))
 
 
 def accuracy(spark: SparkSession, sf_dir: str, sizes=(5, 10, 20, 40, 80, 160)) -> DataFrame:
@@ -99,17 +126,19 @@ def accuracy(spark: SparkSession, sf_dir: str, sizes=(5, 10, 20, 40, 80, 160)) -
 
 
 def pruning_by_units(spark: SparkSession, sf_dir: str, grid=(4, 8, 12, 16, 20, 24), systems=SYSTEMS, queries: int = DEFAULTS.queries) -> DataFrame:
-    c = Collection(spark, sf_dir, queries=queries)
-    return _union([c.degree(i, p, n, DEFAULTS.k).select(F.lit(n).alias("units"), F.lit(i).alias("index"), F.lit(p).alias("part"), "degree") for n in grid for i, p in systems])
+    """(units, index, part, degree)."""
+    return Collection(spark, sf_dir, queries=queries).degrees(grid, systems).drop("k")
 
 
 def pruning_by_k(spark: SparkSession, sf_dir: str, grid=(10, 20, 30, 40, 50), systems=SYSTEMS, queries: int = DEFAULTS.queries) -> DataFrame:
-    c = Collection(spark, sf_dir, queries=queries)
-    return _union([c.degree(i, p, DEFAULTS.units, k).select(F.lit(k).alias("k"), F.lit(i).alias("index"), F.lit(p).alias("part"), "degree") for k in grid for i, p in systems])
+    """E5: (k, index, part, degree). Relaxation for the largest k holds that for the others, which are cut from it."""
+    return Collection(spark, sf_dir, queries=queries).degrees((DEFAULTS.units,), systems, grid).drop("units")
 
 
-def pruning_by_docs(spark: SparkSession, sf_dir: str, grid=(250, 500, 1000), systems=SYSTEMS) -> DataFrame:
-    return _union([Collection(spark, sf_dir, d).degree(i, p, DEFAULTS.units, DEFAULTS.k).select(F.lit(d).alias("docs"), F.lit(i).alias("index"), F.lit(p).alias("part"), "degree") for d in grid for i, p in systems])
+def pruning_by_docs(spark: SparkSession, sf_dir: str, grid=(250, 500, 1000), systems=SYSTEMS, queries: int = DEFAULTS.queries) -> DataFrame:
+    """(docs, index, part, degree)."""
+    each = [Collection(spark, sf_dir, d, queries).degrees((DEFAULTS.units,), systems).select(F.lit(d).alias("docs"), "index", "part", "degree") for d in grid]
+    return _union(each)
 
 
 def construction_cost(spark: SparkSession, sf_dir: str, grid=(4, 8, 12, 16, 20, 24)) -> DataFrame:
