@@ -7,6 +7,7 @@ import re
 import numpy as np
 import pytest
 from conftest import SF, duck, same_rows
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from treepath.functions import hashing
@@ -156,6 +157,24 @@ def test_elimination(spark):
     assert topk.eliminate(a, 2, bound="max").count() == 6
 
 
+def test_degrees_by_counts_equal_those_of_lists(spark):
+    rng, k = random.Random(5), 6
+    rows = [(q, u, "c", i, "p", rng.randint(1, 4), rng.randint(0, 3)) for q in range(6) for u in range(4) for i in range(rng.randint(0, 6))]
+    entries = spark.createDataFrame(rows, "qid int, unit_id int, category string, doc_id int, path string, n bigint, dist int")
+    w = Window.partitionBy("qid", "unit_id").orderBy("dist", *topk.ENTRY).rowsBetween(Window.unboundedPreceding, 0)
+    partials = entries.withColumn("cum_n", F.sum("n").over(w)).filter(F.col("cum_n") - F.col("n") < k)
+    lists = {r["qid"]: r["dropped"] for r in topk.pruning_degree(partials, topk.eliminate(partials, k), 4, k).collect()}
+    counts = {r["qid"]: r["dropped"] for r in topk.degrees_by_counts(entries.withColumn("k", F.lit(k)), "k", "k").collect()}
+    assert counts == lists and any(lists.values())
+
+
+def test_anchored_matches_are_all_matches(spark, roots):
+    asked = spark.createDataFrame([(e,) for e in ("//line/r", "//*/f", "//order//f", "//*", "/account/*", "//place/*/nation_12", "//no_such_tag")], "expr string")
+    every = asked.withColumn("rx", S.pattern(F.col("expr"))).join(F.broadcast(roots), F.expr("path rlike rx")).select("expr", "path", "freq")
+    found = paths.match_roots(asked, roots)
+    assert sorted(map(tuple, found.select("expr", "path", "freq").collect())) == sorted(map(tuple, every.collect()))
+
+
 def test_ideal_partitions(spark):
     got = {r["part"]: r["degree"] for r in experiments.ideal_pruning(spark, D).collect()}
     assert got["category"] == topk.ideal_pruning_degree(4, True) == 0.75 and got["random"] == topk.ideal_pruning_degree(4, False) == 0

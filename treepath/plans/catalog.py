@@ -606,6 +606,8 @@ def construction_cost(spark, d):
 
 
 register("accuracy_by_size")(lambda spark, d: experiments.accuracy(spark, d, (5, 40)))
+register("pruning_by_k")(lambda spark, d: experiments.pruning_by_k(spark, d, queries=100))
+register("pruning_by_units")(lambda spark, d: experiments.pruning_by_units(spark, d, (4, 8, 16), queries=100))
 register("ideal_pruning")(experiments.ideal_pruning)
 register("retrieval_cost")(experiments.retrieval_cost)
 register("updates_unrelated")(lambda spark, d: experiments.update_accuracy(spark, d, "unrelated", (0, 100)))
