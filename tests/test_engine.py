@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from treepath.functions import hashing
 from treepath.functions import steps as S
 from treepath.operators import paths, relax, summaries, topk, units, updates
-from treepath.plans import catalog, experiments, relational
+from treepath.plans import catalog, experiments, relational, variants
 from treepath.sources.corpus import html_nodes, publish, quota_corpus
 from treepath.streaming import streams
 
@@ -30,9 +30,9 @@ def roots(nodes):
     return paths.root_counts(nodes).persist()
 
 
-@pytest.mark.parametrize("name", sorted(catalog.SQL | relational.SQL))
+@pytest.mark.parametrize("name", sorted(catalog.SQL | variants.SQL | relational.SQL))
 def test_sql(spark, name):
-    same_rows((catalog.QUERIES | relational.QUERIES)[name](spark, D), duck(D), (catalog.SQL | relational.SQL)[name])
+    same_rows((catalog.QUERIES | variants.QUERIES | relational.QUERIES)[name](spark, D), duck(D), (catalog.SQL | variants.SQL | relational.SQL)[name])
     spark.catalog.clearCache()
 
 

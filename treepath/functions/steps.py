@@ -73,14 +73,26 @@ def loosen_axis(steps: Column, at: Column) -> Column:
     return F.when((at > 0) & ~F.get(steps, at).startswith("//"), changed)
 
 
-def successors(steps: Column) -> Column:
-    """All one-move results: array<struct<kind, at, steps>>."""
+def insert_blank(steps: Column, at: Column) -> Column:
+    """One blank step before step `at` (from 0, not the first), where a child axis is; null elsewhere. An axis loosened by x tags is x such moves, so that an answer pays the gap it has."""
+    changed = F.concat(F.slice(steps, F.lit(1), at), F.array(F.lit("/" + WILD)), F.slice(steps, at + 1, F.size(steps)))
+    return F.when((at > 0) & ~F.get(steps, at).startswith("//"), changed)
+
+
+def reachable(a: Column, b: Column) -> Column:
+    """Whether moves lead from steps a to steps b: no more steps, each with the same tag or the wildcard and the same or a loosened axis (the first step's axis stays)."""
+    wider = lambda x, i: ((tag(x) == WILD) | (tag(x) == tag(F.get(a, i)))) & ((axis(x) == axis(F.get(a, i))) | ((i > 0) & (axis(x) == "//")))
+    return (F.size(b) <= F.size(a)) & F.forall(F.transform(b, lambda x, i: F.coalesce(wider(x, i), F.lit(False))), lambda ok: ok)
+
+
+def successors(steps: Column, per_match: bool = False) -> Column:
+    """All one-move results: array<struct<kind, at, steps>>. per_match: axes give way by one blank step at a time."""
     places = F.sequence(F.lit(0), F.size(steps) - 1)
     one = lambda kind, at, s: F.struct(F.lit(kind).alias("kind"), at.alias("at"), s.alias("steps"))
     every = F.concat(
         F.array(one("drop_tail", F.size(steps) - 1, drop_tail(steps))),
         F.transform(places, lambda i: one("blank_tag", i, blank_tag(steps, i))),
-        F.transform(places, lambda i: one("loosen_axis", i, loosen_axis(steps, i))),
+        F.transform(places, (lambda i: one("insert_blank", i, insert_blank(steps, i))) if per_match else (lambda i: one("loosen_axis", i, loosen_axis(steps, i)))),
     )
     return F.filter(every, lambda m: m["steps"].isNotNull())
 

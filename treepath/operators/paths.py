@@ -25,6 +25,11 @@ def subpath_counts(nodes: DataFrame, *by: str, levels: int = LEVELS) -> DataFram
     return cut.groupBy(*by, "level", F.col("sub").alias("path")).agg(F.sum("freq").alias("freq"))
 
 
+def path_sketch(subpaths: DataFrame, eps: float = 0.01, confidence: float = 0.95, seed: int = 1) -> DataFrame:
+    """(level, sketch): a count-min sketch of the nodes' subpaths by level, for statistics on which exact counts are not kept. subpaths: a row for each node."""
+    return subpaths.groupBy("level").agg(F.count_min_sketch("path", F.lit(eps), F.lit(confidence), F.lit(seed)).alias("sketch"))
+
+
 def with_peer(nodes: DataFrame, peers: int = PEERS) -> DataFrame:
     """Which owner node holds a document."""
     return nodes.withColumn("peer_id", F.pmod(md5_word(F.concat_ws(":", "category", "doc_id")), F.lit(peers)).cast("int"))

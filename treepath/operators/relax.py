@@ -19,18 +19,20 @@ from .paths import match_roots
 MAX_DIST = 3
 
 
-def expand(frontier: DataFrame) -> DataFrame:
+def expand(frontier: DataFrame, per_match: bool = False) -> DataFrame:
     """(qid, expr, steps, cost): all one-move successors. frontier: qid, steps."""
-    found = frontier.select("qid", F.explode(S.successors(F.col("steps"))).alias("m")).select("qid", "m.kind", "m.at", "m.steps")
+    found = frontier.select("qid", F.explode(S.successors(F.col("steps"), per_match)).alias("m")).select("qid", "m.kind", "m.at", "m.steps")
     return found.withColumn("expr", S.to_text(F.col("steps")))
 
 
-def lattice(queries: DataFrame, max_dist: int = MAX_DIST, gap: int = 1) -> DataFrame:
-    """(qid, expr, steps, dist): every expression within max_dist, with its least cost. A loosened axis costs `gap`."""
+def lattice(queries: DataFrame, max_dist: int = MAX_DIST, gap: int = 1, gap_mode: str = "fixed") -> DataFrame:
+    """(qid, expr, steps, dist): every expression within max_dist, with its least cost. A loosened axis costs `gap`; with gap_mode 'per_match' each answer pays the tags that
+    really lie in the axis, as axes give way by blank steps."""
+    per_match = gap_mode == "per_match"
     start = queries.select("qid", "expr", S.parse(F.col("expr")).alias("steps"), F.lit(0).alias("dist"))
     rounds = [start]
     for d in range(1, max_dist + 1):
-        ones = [expand(rounds[d - 1]).filter("kind <> 'loosen_axis'" if gap > 1 else "true")]
+        ones = [expand(rounds[d - 1], per_match).filter("kind <> 'loosen_axis'" if gap > 1 else "true")]
         if gap > 1 and d >= gap:
             ones.append(expand(rounds[d - gap]).filter("kind = 'loosen_axis'"))
         new = reduce(DataFrame.unionByName, ones).select("qid", "expr", "steps").dropDuplicates(["qid", "expr"]).withColumn("dist", F.lit(d))
@@ -67,11 +69,10 @@ def relax_on_filter(queries: DataFrame, summary: tuple[DataFrame, DataFrame], k:
     return select(every.select("qid", "expr", "dist").join(est, "expr"), k, by, **options)
 
 
-def relax(queries: DataFrame, roots: DataFrame, k: int, *by: str, max_dist: int = MAX_DIST, gap: int = 1, accumulate: str = "sum", tie: str = "estimate") -> DataFrame:
+def relax(queries: DataFrame, roots: DataFrame, k: int, *by: str, max_dist: int = MAX_DIST, gap: int = 1, accumulate: str = "sum", tie: str = "estimate", gap_mode: str = "fixed") -> DataFrame:
     """(qid, by..., rank, expr, dist, est, cum_est)."""
-    estimated = with_estimates(lattice(queries, max_dist, gap), roots, *by)
-    if accumulate == "union":
-        estimated = new_answers(lattice(queries, max_dist, gap), roots, *by)
+    every = lattice(queries, max_dist, gap, gap_mode)
+    estimated = new_answers(every, roots, *by) if accumulate == "union" else with_estimates(every, roots, *by)
     return select(estimated, k, *by, accumulate=accumulate, tie=tie, covered="fresh" if accumulate == "union" else "est")
 
 

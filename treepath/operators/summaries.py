@@ -156,6 +156,14 @@ def probe(subpaths: DataFrame, cells_: DataFrame, m: int = BITS, h: int = HASHES
     return hit.groupBy("qid", "owner", "level", "path", "bucket", "need").agg(F.count(F.lit(1)).alias("got")).filter("got = need").drop("got", "need")
 
 
+def matches_level_filter(queries: DataFrame, level_bits: DataFrame, m: int = BITS, h: int = HASHES, levels: int = 3) -> DataFrame:
+    """(qid, owner) whose level filters hold all subpaths of a query; membership only. level_bits: owner, level, pos, as level_filter gives them."""
+    asked = query_subpaths(queries, levels)
+    need = asked.groupBy("qid").agg(F.count(F.lit(1)).alias("need"))
+    hits = probe(asked, level_bits.select("owner", "level", "pos", F.lit(0).alias("bucket"), F.lit(1).alias("cnt")), m, h)
+    return hits.groupBy("qid", "owner").agg(F.count(F.lit(1)).alias("got")).join(F.broadcast(need), "qid").filter("got = need").select("qid", "owner")
+
+
 def estimate(queries: DataFrame, summary: tuple[DataFrame, DataFrame], kind: str = "lhf", m: int = BITS, h: int = HASHES, levels: int = 3) -> DataFrame:
     """(qid, owner, est) with est > 0; what is missing is 0. Values of several hit buckets are averaged, subpaths take the least."""
     cells_, vals = summary

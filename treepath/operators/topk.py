@@ -66,6 +66,18 @@ def pruning_degree(partials: DataFrame, left: DataFrame, units: int, k: int = K,
     return both.select("qid", dropped.alias("dropped"), (dropped / units).alias("avg_entries"), (dropped / (units * k)).alias("degree"))
 
 
+def unit_pruning(partials: DataFrame, left: DataFrame, k: int = K, by: str = "unit_id") -> DataFrame:
+    """(qid, by, degree): the share of k that each unit's list lost in a round."""
+    held = lambda t, c: t.groupBy("qid", by).agg(F.least(F.sum("n"), F.lit(k)).alias(c))
+    both = held(partials, "n").join(held(left, "kept"), ["qid", by], "left")
+    return both.select("qid", by, ((F.col("n") - F.coalesce("kept", F.lit(0))) / k).alias("degree"))
+
+
+def initiator_load(left: DataFrame) -> DataFrame:
+    """(qid, entries, answers): what the unit that got the query has to merge and sort."""
+    return left.groupBy("qid").agg(F.count(F.lit(1)).alias("entries"), F.sum("n").alias("answers"))
+
+
 def degrees_by_counts(reached: DataFrame, k: str, *by: str) -> DataFrame:
     """(qid, by..., dropped): as pruning_degree, from the numbers of answers by distance alone, with no list made. reached: qid, by..., unit_id, dist, n and the column `k`;
     a unit's list is full at the first distance by which k answers came, and what lies beyond the least such distance of all units is dropped."""

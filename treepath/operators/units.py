@@ -29,6 +29,18 @@ def assign_by_category(nodes: DataFrame, units: int = UNITS) -> DataFrame:
     return docs.join(F.broadcast(rank), "category")
 
 
+def category_units(nodes: DataFrame, units: int = UNITS) -> DataFrame:
+    """(category, unit_id): the placement of assign_by_category as a table of a row for each category, to be broadcast instead of joined document by document."""
+    return nodes.select("category").distinct().withColumn("unit_id", ((F.row_number().over(Window.orderBy("category")) - 1) % units).cast("int"))
+
+
+def needs_relocation(scores: DataFrame, place: DataFrame) -> DataFrame:
+    """(owner, unit_id, best_unit): documents whose most similar unit is another than the one that holds them. scores: owner, unit_id, score; place: owner, unit_id."""
+    best = Window.partitionBy("owner").orderBy(F.round("score", 9).desc(), "unit_id")
+    top = scores.withColumn("r", F.row_number().over(best)).filter("r = 1").select("owner", F.col("unit_id").alias("best_unit"))
+    return place.join(top, "owner").filter("best_unit <> unit_id").select("owner", "unit_id", "best_unit")
+
+
 def unit_load(assignment: DataFrame) -> DataFrame:
     per = assignment.groupBy("unit_id").agg(F.count(F.lit(1)).alias("docs"))
     return per.agg(F.count(F.lit(1)).alias("units"), F.max("docs").alias("max_docs"), F.min("docs").alias("min_docs"), F.round(F.stddev_pop("docs"), 6).alias("spread"))

@@ -496,7 +496,7 @@ def bound_sql(how: str) -> str:
 
 def by_category(spark, d) -> DataFrame:
     nodes = publish(spark, d)
-    return nodes.join(units.assign_by_category(nodes), ["category", "doc_id"])
+    return nodes.join(F.broadcast(units.category_units(nodes)), "category")
 
 
 def partial_lists(spark, d) -> DataFrame:

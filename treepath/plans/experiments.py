@@ -151,9 +151,9 @@ def construction_cost(spark: SparkSession, sf_dir: str, grid=(4, 8, 12, 16, 20,
     return by_grid.select("units", "index", (F.col("b") * F.col("units") + F.col("n") * 8 * F.col("units")).alias("bytes"))
 
 
-def incremental_overlap(spark: SparkSession, sf_dir: str) -> DataFrame:
+def incremental_overlap(spark: SparkSession, sf_dir: str, queries: int = DEFAULTS.queries) -> DataFrame:
     """Share of the first unit's answers in the global list, clustered filters."""
-    c = Collection(spark, sf_dir)
+    c = Collection(spark, sf_dir, queries=queries)
     partials, left = c.run("lhf", "clustered", DEFAULTS.units, DEFAULTS.k)
     return topk.incremental_overlap(partials, topk.final_topk(left)).agg(F.round(F.avg("share"), 4).alias("share"))
 

@@ -33,8 +33,8 @@ def _leaf(rows: DataFrame, doc: str, *tags: Column | str, star: int = 0) -> Data
     return rows.select(F.col(doc).cast("bigint").alias("doc_id"), path.alias("tags"), F.lit(star or 1 << 20).alias("star"))
 
 
-def _leaves(spark: SparkSession, sf_dir: str, category: str) -> list[DataFrame]:
-    table = lambda name, *columns: read_table(spark, sf_dir, name, *columns)
+def _leaves(table, category: str) -> list[DataFrame]:
+    """Leaves of a category; table(name, columns...) reads."""
     tag = lambda c: as_tag(F.col(c))
 
     def place(rows: DataFrame, key: str, root: str) -> DataFrame:
@@ -73,9 +73,17 @@ def _leaves(spark: SparkSession, sf_dir: str, category: str) -> list[DataFrame]:
 
 def publish(spark: SparkSession, sf_dir: str, categories=CATEGORIES) -> DataFrame:
     """Node classes of the documents. Leaves are counted before their prefixes are taken, so that a shuffle carries classes, not rows."""
+    opened: dict[str, DataFrame] = {}
+
+    def table(name: str, *columns: str) -> DataFrame:
+        # opening a table reads a footer, so each is opened once
+        if name not in opened:
+            opened[name] = read_table(spark, sf_dir, name)
+        return opened[name].select(*columns)
+
     parts = []
     for category in categories:
-        leaves = reduce(DataFrame.unionByName, _leaves(spark, sf_dir, category))
+        leaves = reduce(DataFrame.unionByName, _leaves(table, category))
         leaves = leaves.groupBy("doc_id", "tags", "star").agg(F.count(F.lit(1)).alias("rows"))
         prefixes = F.transform(F.sequence(F.lit(1), F.size("tags")), lambda k: F.struct(F.array_join(F.slice("tags", 1, k), "/").alias("path"), (k >= F.col("star")).alias("each")))
         nodes = leaves.select("doc_id", "rows", F.inline(prefixes)).groupBy("doc_id", "path").agg(F.coalesce(F.sum(F.when(F.col("each"), F.col("rows"))), F.lit(1)).alias("n"))
