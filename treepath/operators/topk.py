@@ -73,6 +73,27 @@ def unit_pruning(partials: DataFrame, left: DataFrame, k: int = K, by: str = "un
     return both.select("qid", by, ((F.col("n") - F.coalesce("kept", F.lit(0))) / k).alias("degree"))
 
 
+def elimination_by_settings(partials: DataFrame, k: int = K, by: str = "unit_id", most: int = 3) -> DataFrame:
+    """(bound, rounds, dropped, entries): what eliminate drops and leaves in all, for both readings of the bound and 1 to `most` rounds. Lists are counted by distance first, and
+    each round is a window over a query's counts, so that all settings share one pass."""
+    per = partials.groupBy("qid", by, "dist").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("entries"), F.max("cum_n").alias("cum"))
+    list_, query = Window.partitionBy("qid", by), Window.partitionBy("qid")
+    last = F.when(F.col("got") >= k, F.col("kth"))
+    rows = per.withColumn("kth", F.max("dist").over(list_)).withColumn("got", F.max("cum").over(list_)).withColumn("least", F.min(last).over(query)).withColumn("most", F.max(last).over(query))
+    rows = rows.withColumn("bound", F.explode(F.array(F.lit("min"), F.lit("max")))).withColumn("limit", F.when(F.col("bound") == "min", F.col("least")).otherwise(F.col("most")))
+    rows = rows.withColumn("kept1", F.col("limit").isNull() | (F.col("dist") <= F.col("limit")))
+    whole = Window.partitionBy("qid", "bound")
+    for r in range(2, most + 1):
+        old = F.col(f"kept{r - 1}")
+        rows = rows.withColumn("run", F.sum(F.when(old, F.col("n"))).over(whole.orderBy("dist"))).withColumn("reach", F.min(F.when(old & (F.col("run") >= k), F.col("dist"))).over(whole))
+        rows = rows.withColumn(f"kept{r}", old & (F.col("reach").isNull() | (F.col("dist") <= F.col("reach"))))
+    settings = F.explode(F.array(*(F.struct(F.lit(r).alias("rounds"), F.col(f"kept{r}").alias("kept")) for r in range(1, most + 1))))
+    each = rows.select("qid", by, "bound", "n", "entries", settings.alias("s")).select("qid", by, "bound", "n", "entries", "s.rounds", "s.kept")
+    held = each.groupBy("qid", by, "bound", "rounds").agg(F.sum("n").alias("all"), F.sum(F.when(F.col("kept"), F.col("n")).otherwise(0)).alias("left"), F.sum(F.when(F.col("kept"), F.col("entries")).otherwise(0)).alias("entries"))
+    lost = F.sum(F.least("all", F.lit(k)) - F.least("left", F.lit(k)))
+    return held.groupBy("bound", "rounds").agg(lost.alias("dropped"), F.sum("entries").alias("entries"))
+
+
 def initiator_load(left: DataFrame) -> DataFrame:
     """(qid, entries, answers): what the unit that got the query has to merge and sort."""
     return left.groupBy("qid").agg(F.count(F.lit(1)).alias("entries"), F.sum("n").alias("answers"))

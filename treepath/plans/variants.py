@@ -107,14 +107,7 @@ def _elimination_sql() -> str:
 @register("ablation_elimination", _elimination_sql())
 def ablation_elimination(spark, d):
     """Answers dropped over all queries and entries left, by reading of the bound and number of rounds."""
-    partials = C.partial_lists(spark, d)
-    runs = []
-    for how in ("min", "max"):
-        for r in (1, 2, 3):
-            left = topk.eliminate(partials, bound=how, rounds=r)
-            lost = topk.pruning_degree(partials, left, units.UNITS).agg(F.sum("dropped").cast("bigint").alias("dropped"))
-            runs.append(lost.crossJoin(F.broadcast(left.agg(F.count(F.lit(1)).alias("entries")))).select(F.lit(how).alias("bound"), F.lit(r).alias("rounds"), "dropped", "entries"))
-    return reduce(DataFrame.unionByName, runs)
+    return topk.elimination_by_settings(C.partial_lists(spark, d))
 
 
 @register("unit_pruning", f"{C._LISTS}, {C.bound_sql('min')}, a AS (SELECT qid, unit_id, least(sum(n), 20) AS m FROM partials GROUP BY ALL), b AS (SELECT qid, unit_id, least(sum(n), 20) AS m FROM kept GROUP BY ALL) SELECT a.qid, a.unit_id, round((a.m - coalesce(b.m, 0)) / 20, 6) AS degree FROM a LEFT JOIN b ON a.qid = b.qid AND a.unit_id = b.unit_id")
