@@ -196,6 +196,43 @@ def test_streams_equal_their_batch_twins(spark, tmp_path):
             assert sorted(map(str, spark.table(name).collect())) == sorted(map(str, make(events).collect()))
 
 
+def test_unit_state_is_the_sum_of_changes(spark, tmp_path):
+    schema = "unit_id int, level int, bucket int, pos int, change bigint"
+    rows = [[(0, 1, 2, 3, 2), (0, 1, 2, 3, 1), (1, 0, 0, 5, 1)], [(0, 1, 2, 3, -1), (1, 0, 0, 5, -1)]]
+    for i, part in enumerate(rows):
+        spark.createDataFrame(part, schema).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        run = streams.unit_state(streams.open_stream(spark, str(tmp_path / "in"), spark.createDataFrame(part, schema).schema))
+        seen: list = []
+        started = run.writeStream.foreachBatch(lambda b, _, seen=seen: seen.extend(map(tuple, b.collect()))).outputMode("update").option("checkpointLocation", str(tmp_path / "state")).trigger(availableNow=True).start()
+        started.awaitTermination()
+        assert sorted(seen) == ([(0, 1, 2, 3, 3), (1, 0, 0, 5, 1)] if i == 0 else [(0, 1, 2, 3, 2), (1, 0, 0, 5, 0)])
+    assert sorted(map(tuple, streams.unit_state(spark.read.parquet(str(tmp_path / "in"))).collect())) == [(0, 1, 2, 3, 2), (1, 0, 0, 5, 0)]
+
+
+def test_answers_pay_their_own_gap(spark):
+    roots = spark.createDataFrame([("a/b", 1), ("a/x/b", 10), ("a/x/y/b", 100)], "path string, freq bigint")
+    q = spark.createDataFrame([(1, "//a/b")], "qid int, expr string")
+    dist = {g: {r["path"]: r["dist"] for r in paths.match_roots(every, roots).join(every, "expr").groupBy("path").agg(F.min("dist").alias("dist")).collect()} for g in ("fixed", "per_match") for every in [relax.lattice(q.withColumn("x", F.lit(0)), 2, gap_mode=g)]}
+    assert dist["fixed"] == {"a/b": 0, "a/x/b": 1, "a/x/y/b": 1}
+    assert dist["per_match"]["a/b"] == 0 and dist["per_match"]["a/x/b"] == 1
+
+
+def test_elimination_by_settings_equals_eliminate(spark):
+    rng = random.Random(3)
+    rows, run = [], {}
+    for u in range(3):
+        for i, dist in enumerate(sorted(rng.randint(0, 3) for _ in range(12))):
+            n = rng.randint(1, 4)
+            run[u] = run.get(u, 0) + n
+            rows.append((1, u, "c", i, "p", n, dist, run[u]))
+    partials = spark.createDataFrame(rows, "qid int, unit_id int, category string, doc_id int, path string, n bigint, dist int, cum_n bigint").persist()
+    got = {(r["bound"], r["rounds"]): (r["dropped"], r["entries"]) for r in topk.elimination_by_settings(partials, 9).collect()}
+    for how in ("min", "max"):
+        for rounds in (1, 2, 3):
+            left = topk.eliminate(partials, 9, bound=how, rounds=rounds)
+            assert got[how, rounds] == (topk.pruning_degree(partials, left, 3, 9).first()["dropped"], left.count())
+
+
 def test_plans_have_no_cartesian_product_of_large_sides(spark, nodes):
     plan = topk.local_lists(catalog.asked(spark), nodes.withColumn("unit_id", F.lit(0)))._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -42,6 +45,25 @@ def latest_versions(updates: DataFrame) -> DataFrame:
     return updates.withColumn("r", newest).filter("r = 1").drop("r")
 
 
+CELL = ["unit_id", "level", "bucket", "pos"]
+
+
+def _settle(key: tuple, batches: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
+    held = state.get[0] if state.exists else 0
+    held += sum(int(b["change"].sum()) for b in batches)
+    state.update((held,))
+    yield pd.DataFrame([(*key, max(held, 0))], columns=[*CELL, "cnt"])
+
+
+def unit_state(changes: DataFrame) -> DataFrame:
+    """(unit_id, level, bucket, pos, cnt): the counters of unit summaries kept as state, one number for each cell; every micro-batch gives the new value of the cells that it touched.
+    changes: a cell and by how much it changes, below zero where an old summary goes. Counts shown are never below zero. A batch frame gives the sums."""
+    if not changes.isStreaming:
+        return changes.groupBy(*CELL).agg(F.greatest(F.sum("change"), F.lit(0)).alias("cnt"))
+    schema = "unit_id int, level int, bucket int, pos int, cnt bigint"
+    return changes.groupBy(*CELL).applyInPandasWithState(_settle, schema, "held bigint", "update", "NoTimeout")
+
+
 def queries_after_update(updates: DataFrame, queries: DataFrame, within: str = "10 minutes") -> DataFrame:
     """Queries on a document soon after its update; state is bounded by the interval."""
     u = updates.withWatermark("ts", "1 hour").select(F.col("doc_id").alias("u_doc"), F.col("ts").alias("u_ts"))
