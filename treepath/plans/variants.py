@@ -200,5 +200,3 @@ def ablation_similarity(spark, d):
     return spark.createDataFrame(rows, "kind string, purity double")
 
 
-register("incremental_overlap")(lambda spark, d: experiments.incremental_overlap(spark, d, queries=100))
-register("pruning_by_docs")(lambda spark, d: experiments.pruning_by_docs(spark, d, (250, 500), queries=100))
