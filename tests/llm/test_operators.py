@@ -67,6 +67,46 @@ def brute_components(fp, got):
     assert {i: c for i, (_, c) in got.items()} == {i: find(i) for i in ids}
 
 
+def brute_near_copies(docs):
+    """The positions that stay of (doc_id, text): one of each group that pairs with five-word Jaccard of 0.8 or more join."""
+    sets = []
+    for _, t in docs:
+        w = (t or "").encode().lower().split()
+        sets.append({tuple(w[j : j + 5]) for j in range(max(1, len(w) - 4))})
+    root = list(range(len(docs)))
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+    for a in range(len(docs)):
+        for b in range(a):
+            both = len(sets[a] & sets[b])
+            if 5 * both >= 4 * (len(sets[a]) + len(sets[b]) - both):
+                root[find(a)] = find(b)
+    groups = defaultdict(list)
+    for i in range(len(docs)):
+        groups[find(i)].append(i)
+    return groups
+
+
+def test_near_copies_by_jaccard(spark, texts):
+    rng = np.random.default_rng(4)
+    docs = [(i, t) for i, t, _ in texts]
+    template = [f"t{k}" for k in range(150)]
+    for k in range(120):  # edits on both sides of the limit, on texts of the table and on one text that many share
+        w = list(template) if k % 2 else docs[k % 40][1].split()
+        for j in rng.integers(0, len(w), rng.integers(0, 2 + len(w) // 25)):
+            w[j] = f"edit{k}x{j}"
+        docs.append((1000 + k, " ".join(w)))
+    docs += [(2000, "a b c d e"), (2001, "A  b c\nd e"), (2002, "a b c d"), (2003, ""), (2004, None)]
+    groups = brute_near_copies(docs)
+    want = {min(docs[i][0] for i in g) for g in groups.values()}
+    df = spark.createDataFrame(docs, "doc_id bigint, text string").repartition(5)
+    got = [r["doc_id"] for r in simhash.drop_near_duplicates(df).collect()]
+    assert len(got) == len(set(got)) and set(got) == want
+    assert len(want) > len(texts) * 0.5 and max(map(len, groups.values())) > 20
+
+
 @pytest.mark.parametrize("crowd", [3000, 2])
 def test_links_of_random_fingerprints(spark, crowd):
     rng = np.random.default_rng(1)

@@ -11,6 +11,10 @@ from alternating star contraction over written tables.
 
 Edge cases: a null or empty text has the fingerprint zero, which links like any other; a null doc_id gets a fingerprint
 and no component; rows with one id and different texts are linked through that id; empty tables give empty results.
+
+The pipeline's stage (drop_near_duplicates) has settings of its own and needs no fingerprints: at a Jaccard similarity of
+0.8 fingerprints differ in about ten of 64 bits, where unrelated ones begin to meet. Sets of five-word shingles are
+searched by their rarest shingles, which no pair of that similarity can all lack, and each candidate is counted exactly.
 """
 
 from __future__ import annotations
@@ -25,12 +29,17 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .store import utf8, written
+from .store import fresh_name, utf8, written
 
 TAU = 3
 SHINGLE = 3
 #: Fingerprints under one key beyond which the key is refined.
 CROWD = 3000
+#: The pipeline's stage: words in a shingle, and the least Jaccard similarity as a fraction.
+STAGE_SHINGLE = 5
+SIMILAR = (4, 5)
+_MIX = np.uint64(0x9E3779B97F4A7C15)
+_SET_COLUMNS = ["key", "doc_id", "node", "n", "p0", "p1", "p2", "p3"]
 
 
 def fingerprint(raw: bytes, shingle: int = SHINGLE) -> int:
@@ -280,7 +289,183 @@ def near_duplicates(docs: DataFrame, tau: int = TAU, shingle: int = SHINGLE) ->
     return merged.unionByName(prints.filter("doc_id is null").select("doc_id", "fp", F.lit(None).cast("bigint").alias("component_id")))
 
 
-def drop_near_duplicates(docs: DataFrame, tau: int = TAU, shingle: int = SHINGLE) -> DataFrame:
-    """The row of each component with its least id (rows without an id stay); the columns of docs."""
-    gone = near_duplicates(docs, tau, shingle).filter("component_id < doc_id").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+def shingle_set(raw: bytes, shingle: int = STAGE_SHINGLE) -> np.ndarray:
+    """Distinct 48-bit hashes of the runs of `shingle` words, sorted; a text of fewer words is one run. Words as in fingerprint."""
+    words = raw.lower().split()
+    h = np.frombuffer(b"".join(map(xxhash.xxh64_digest, words)), ">u8").astype(np.uint64)
+    width, n = min(shingle, len(words)), max(len(words) - shingle + 1, 1)
+    mixed = np.full(n, width, dtype=np.uint64)
+    for k in range(width):
+        mixed = mixed * _MIX + h[k : k + n]
+    return np.unique(mixed >> np.uint64(16))
+
+
+def _packed(hashes: np.ndarray) -> bytes:
+    return hashes.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes()
+
+
+def _unpacked(raw: bytes) -> np.ndarray:
+    out = np.zeros((len(raw) // 6, 8), dtype=np.uint8)
+    out[:, :6] = np.frombuffer(raw, np.uint8).reshape(-1, 6)
+    return out.view("<u8").ravel()
+
+
+def _slices(batches, rows: int = 256):
+    """The batches in short pieces, so that few sets are in a worker's memory at a time."""
+    for b in batches:
+        for k in range(0, b.num_rows, rows):
+            yield b.slice(k, rows)
+
+
+def shingle_sets(rows: DataFrame, shingle: int = STAGE_SHINGLE) -> DataFrame:
+    """(key, doc_id, node, n, p0 to p3, hashes) of (key, doc_id, text): node stands for the set, p are parities of its hashes in 256 cells."""
+
+    def run(batches):
+        for b in _slices(batches):
+            sets = [shingle_set(x, shingle) for x in utf8(b.column("text"))]
+            raw = [_packed(s) for s in sets]
+            node = np.array([xxhash.xxh3_64_intdigest(r) for r in raw], dtype=np.uint64).astype(np.int64)
+            odd = np.array([np.packbits(np.bincount(s.view(np.uint8)[::8], minlength=256) & 1) for s in sets]).reshape(-1, 32)
+            parity = [pa.array(c) for c in np.ascontiguousarray(odd).view(np.int64).T.copy()]
+            yield pa.RecordBatch.from_arrays([b.column("key"), b.column("doc_id"), pa.array(node), pa.array([len(s) for s in sets], pa.int32()), *parity, pa.array(raw, pa.binary())], [*_SET_COLUMNS, "hashes"])
+
+    return rows.mapInArrow(run, "key bigint, doc_id bigint, node bigint, n int, p0 bigint, p1 bigint, p2 bigint, p3 bigint, hashes binary")
+
+
+def common_shingles(sets: DataFrame, sample: int = 4_000, most: int = 100_000) -> tuple[np.ndarray, np.ndarray]:
+    """Shingles that recur in a sample of the sets, and how often; they only settle the order of shingles, which any order may."""
+    total = sets.count()
+    some = sets.select("hashes") if total <= sample else sets.filter(F.pmod("node", F.lit(1 << 20)) < (sample << 20) // total).select("hashes")
+
+    def run(batches):
+        for b in _slices(batches):
+            raw = b"".join(b.column("hashes").to_pylist())
+            yield pa.RecordBatch.from_arrays([pa.array(_unpacked(raw).astype(np.int64))], ["s"])
+
+    got = some.mapInArrow(run, "s bigint").groupBy("s").agg(F.count(F.lit(1)).alias("k")).filter("k > 2").orderBy(F.desc("k"), "s").limit(most).toPandas()
+    shingle, times = got["s"].to_numpy(dtype=np.int64).astype(np.uint64), got["k"].to_numpy(dtype=np.int64)
+    order = np.argsort(shingle)
+    return shingle[order], times[order]
+
+
+def prefixes(sets: DataFrame, similar: tuple[int, int] = SIMILAR) -> DataFrame:
+    """(s, node): the n - ceil(similar * n) + 1 rarest shingles of each set; two sets as similar as that share one of these."""
+    known = sets.sparkSession.sparkContext.broadcast(common_shingles(sets))
+    over, under = similar
+
+    def run(batches):
+        shingle, times = known.value
+        for b in _slices(batches):
+            keys, nodes = [], []
+            for node, raw in zip(b.column("node").to_pylist(), b.column("hashes").to_pylist()):
+                h = _unpacked(raw)
+                size = len(h) + (-over * len(h)) // under + 1
+                if len(shingle):
+                    at = np.minimum(np.searchsorted(shingle, h), len(shingle) - 1)
+                    h = h[np.argsort(np.where(shingle[at] == h, times[at], 0), kind="stable")]
+                keys.append(h[:size])
+                nodes.append(np.full(size, node, dtype=np.int64))
+            if keys:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys).astype(np.int64)), pa.array(np.concatenate(nodes))], ["s", "node"])
+
+    return sets.select("node", "hashes").mapInArrow(run, "s bigint, node bigint")
+
+
+def maybe_in(sets: DataFrame, needed: DataFrame, cells: int = 1 << 26) -> DataFrame:
+    """(node, hashes) without most of the nodes that are not needed, so that few sets are moved: a table of bits of one size whatever the input."""
+    bit = F.pmod("node", F.lit(cells))
+    got = needed.select(bit.alias("c")).groupBy(F.shiftright("c", 5).cast("int").alias("w")).agg(F.expr("bit_or(shiftleft(1L, cast(c & 31 as int)))").alias("on")).toPandas()
+    table = np.zeros(cells // 32, dtype=np.uint32)
+    table[got["w"].to_numpy(dtype=np.int64)] = got["on"].to_numpy(dtype=np.int64).astype(np.uint32)
+    known = sets.sparkSession.sparkContext.broadcast(table)
+
+    def run(batches):
+        for b in _slices(batches):
+            c = b.column("node").to_numpy() % cells
+            yield b.filter(pa.array((known.value[c >> 5] >> (c & 31).astype(np.uint32) & 1).astype(bool)))
+
+    return sets.mapInArrow(run, "node bigint, hashes binary")
+
+
+def _odd_cells(hashes: np.ndarray) -> bytes:
+    """Bits of the cells that an odd number of hashes fall in; a power of two of cells, at least 256 and at least half the hashes."""
+    cells = max(256, 1 << (max(len(hashes) // 2, 1) - 1).bit_length())
+    return np.packbits(np.bincount((hashes & np.uint64(cells - 1)).astype(np.int64), minlength=cells) & 1, bitorder="little").tobytes()
+
+
+def _least_apart(x: bytes, y: bytes) -> int:
+    """Of two tables of odd cells, the larger folded: in how many shingles the sets differ at least."""
+    x, y = np.frombuffer(x, "<u8"), np.frombuffer(y, "<u8")
+    size = min(len(x), len(y))
+    x, y = np.bitwise_xor.reduce(x.reshape(-1, size)), np.bitwise_xor.reduce(y.reshape(-1, size))
+    return int(np.bitwise_count(x ^ y).sum())
+
+
+def similar_pairs(pairs: DataFrame, sets: DataFrame, similar: tuple[int, int] = SIMILAR) -> DataFrame:
+    """Those of the pairs (a, b) of nodes whose sets have at least that Jaccard similarity, by counting."""
+    over, under = similar
+    needed = pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node"))).distinct()
+    held = written(maybe_in(sets.select("node", "hashes"), needed).join(needed, "node", "left_semi").dropDuplicates(["node"]), "candidate_sets")
+
+    def sketch(batches):
+        for b in _slices(batches):
+            raw = b.column("hashes").to_pylist()
+            yield pa.RecordBatch.from_arrays([b.column("node"), pa.array([len(r) // 6 for r in raw], pa.int32()), pa.array([_odd_cells(_unpacked(r)) for r in raw], pa.binary())], ["node", "n", "odd"])
+
+    def near(batches):
+        for b in _slices(batches):
+            four = (b.column(c).to_pylist() for c in ("n", "x", "m", "y"))
+            yield b.select(["a", "b"]).filter(pa.array([_least_apart(x, y) * (over + under) <= (n + m) * (under - over) for n, x, m, y in zip(*four)], pa.bool_()))
+
+    # short tables of odd cells first, so that whole sets are moved for few pairs
+    odd = written(held.mapInArrow(sketch, "node bigint, n int, odd binary"), "odd_cells")
+    pairs = pairs.join(odd.select(F.col("node").alias("a"), "n", F.col("odd").alias("x")), "a").join(odd.select(F.col("node").alias("b"), F.col("n").alias("m"), F.col("odd").alias("y")), "b")
+    pairs = written(pairs.select("a", "b", "n", "x", "m", "y").mapInArrow(near, "a bigint, b bigint"), "near_pairs")
+
+    def run(batches):
+        for b in _slices(batches):
+            same = []
+            for x, y in zip(b.column("x").to_pylist(), b.column("y").to_pylist()):
+                both = len(np.intersect1d(_unpacked(x), _unpacked(y), assume_unique=True))
+                same.append(both * (over + under) * 6 >= over * (len(x) + len(y)))
+            yield b.select(["a", "b"]).filter(pa.array(same, pa.bool_()))
+
+    met = pairs.join(held.select(F.col("node").alias("a"), F.col("hashes").alias("x")), "a").join(held.select(F.col("node").alias("b"), F.col("hashes").alias("y")), "b")
+    return met.select("a", "b", "x", "y").mapInArrow(run, "a bigint, b bigint")
+
+
+def similar_links(sets: DataFrame, similar: tuple[int, int] = SIMILAR) -> DataFrame:
+    """(a, b): links that join the nodes that all pairs of at least that Jaccard similarity join. Sets that share a prefix shingle are first
+    held against the least of them; then all pairs that are not yet joined are, so that a crowd of copies costs no square."""
+    over, under = similar
+    met = prefixes(sets, similar).repartition("s").dropDuplicates(["s", "node"])
+    met = met.join(met.groupBy("s").agg(F.min("node").alias("least"), F.max("node").alias("most")).filter("least < most"), "s").select("s", "node", "least")
+    shape = ["n", "p0", "p1", "p2", "p3"]
+    shapes = sets.select("node", *shape).dropDuplicates(["node"])
+    met = written(met.join(shapes, "node"), "met")
+    # sets differ in at least as many shingles as in odd cells; that many they may differ in
+    apart = " + ".join(f"bit_count(l.p{k} ^ r.p{k})" for k in range(4))
+    fits = F.expr(f"{under} * least(l.n, r.n) >= {over} * greatest(l.n, r.n) and ({apart}) * {over + under} <= (l.n + r.n) * {under - over}")
+    star = met.filter("node <> least").select(F.col("least").alias("a"), F.col("node").alias("b"), *shape).distinct()
+    star = star.alias("r").join(shapes.alias("l"), F.col("r.a") == F.col("l.node")).filter(fits).select("r.a", "r.b")
+    first = written(similar_pairs(written(star, "star"), sets, similar), "similar")
+    joined = met.join(components(first), "node", "left").withColumn("root", F.coalesce("root", "node"))
+    joined = written(joined, "joined")
+    several = joined.groupBy("s").agg(F.min("root").alias("u"), F.max("root").alias("v")).filter("u < v").select("s")
+    open_ = joined.join(several, "s", "left_semi")
+    cross = open_.alias("l").join(open_.alias("r"), (F.col("l.s") == F.col("r.s")) & (F.col("l.node") < F.col("r.node")) & (F.col("l.root") != F.col("r.root")))
+    cross = written(cross.filter(fits).select(F.col("l.node").alias("a"), F.col("r.node").alias("b")).distinct(), "cross")
+    return first.unionByName(similar_pairs(cross, sets, similar))
+
+
+def drop_near_duplicates(docs: DataFrame, similar: tuple[int, int] = SIMILAR, shingle: int = STAGE_SHINGLE) -> DataFrame:
+    """One row of each group that pairs of at least that Jaccard similarity of word shingles join: that of the least doc_id (null last), and of rows with one id any one; the columns of docs."""
+    key = fresh_name(docs.columns, "row_key")
+    keyed = written(docs.withColumn(key, F.monotonically_increasing_id()), "keyed")
+    sets = written(shingle_sets(keyed.select(F.col(key).alias("key"), F.col("doc_id").cast("bigint").alias("doc_id"), "text"), shingle), "sets")
+    roots = components(similar_links(sets, similar))
+    named = sets.select("key", "doc_id", "node").join(roots, "node", "left").select("key", "doc_id", F.coalesce("root", "node").alias("root"))
+    named = written(named, "named")
+    stays = named.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "key")).alias("kept"), F.count(F.lit(1)).alias("n")).filter("n > 1")
+    gone = named.join(stays.select("root", F.col("kept.key").alias("kept")), "root").filter("key <> kept").select(F.col("key").alias(key))
+    return keyed.join(written(gone, "gone"), key, "left_anti").select(*docs.columns)
