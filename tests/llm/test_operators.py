@@ -372,6 +372,28 @@ def test_line_dedup_rules(spark):
     assert {i: r["text"] for i, r in got.items()} == {1: "a\nb\nc\n\nd", 2: "x\ny", 3: "\nq", 4: None, 5: "a\nz\nb"}
 
 
+def test_long_single_lines(spark, texts):
+    long = " ".join(f"w{k}" for k in range(50))
+    short = " ".join(f"w{k}" for k in range(49))
+    docs = [(-9, long), (-8, f"own\n{long}\nown too"), (-7, long), (-6, short), (-5, short), (-4, f"{long}\nlast\n\n{long}")] + [(i, t) for i, t, _ in texts] + [(10**6 + i, t.replace("\n", " ")) for i, t, _ in texts for _ in range(2)]
+    df = spark.createDataFrame(docs, "doc_id bigint, text string").repartition(3)
+    got = rows(line_dedup.dedup_lines(df.dropDuplicates()))
+    assert [got[i]["text"] for i in range(-9, -3)] == [long, "own\nown too", "", short, short, "last\n"]
+    # brute force over all lines: both kinds of runs
+    first, want = {}, {}
+    for i, t in sorted(set(docs)):
+        lines = t.split("\n")
+        solid = [k for k, x in enumerate(lines) if re.search(r"[^\x20\x09-\x0D]", x)]
+        runs = [(k,) for k in solid if len(re.findall(r"[^\x20\x09-\x0D]+", lines[k])) >= 50] + list(zip(solid, solid[1:]))
+        cut = set()
+        for r in runs:
+            place = (i, r[0])
+            if first.setdefault(tuple(lines[k] for k in r), place) != place:
+                cut |= set(r)
+        want[i] = "\n".join(x for k, x in enumerate(lines) if k not in cut)
+    assert {i: r["text"] for i, r in got.items()} == want
+
+
 def test_odd_rows(spark, odd, tmp_path):
     n = len(ODD)
     assert line_dedup.dedup_lines(odd).count() == n

@@ -4,8 +4,8 @@ A document is its sequence of non-blank lines. Of every `window` consecutive lin
 equal ones) is a fingerprint, so any run of `window` or more lines that occurs twice shares a fingerprint at the same
 place in both occurrences. Fingerprints that occur once in the corpus are dropped; around the places of the others the
 match is extended to both sides by the windows whose least hash is that fingerprint, compared by 128-bit digests. A line
-is deleted if it lies in a run of `window` lines that occurs earlier, by (doc_id, line). Judged on the input; blank lines
-always stay.
+is deleted if it lies in a run of `window` lines that occurs earlier, by (doc_id, line), or if it has `solo` words or more
+and the line itself occurs earlier. Judged on the input; blank lines always stay.
 
 A fingerprint or window that many documents share is only aggregated (min, count) and joined back by a join whose large
 side Spark may split; no pairs are made. Text is moved once, for the last join.
@@ -23,6 +23,8 @@ from .store import fresh_name, written
 
 #: Lines in the shortest run that counts as repeated.
 WINDOW = 2
+#: Words in a line that counts as a run by itself.
+SOLO = 50
 
 _LEAST_ID = -(2**63)
 
@@ -31,8 +33,20 @@ def _keys() -> list:
     return [F.coalesce(F.col("doc_id").cast("bigint"), F.lit(_LEAST_ID)), F.xxhash64(F.coalesce("text", F.lit("")))]
 
 
-def repeated_lines(docs: DataFrame, window: int = WINDOW) -> DataFrame:
-    """(id, row, cut): sorted places, among all lines from 0, of the lines to delete. docs has doc_id, text."""
+def _long_lines(docs: DataFrame, solo: int) -> DataFrame:
+    """(id, row, at): places of lines of `solo` words or more that occur earlier, each in an array."""
+    lines = "transform(split(text, '\\n', -1), (x, i) -> named_struct('x', x, 'i', i))"
+    # so many words have at least one byte each and one between them
+    long = f"filter({lines}, s -> length(s.x) >= {2 * solo - 1} and regexp_count(s.x, '[^\\\\x20\\\\x09-\\\\x0D]+') >= {solo})"
+    found = docs.select(*(k.alias(n) for k, n in zip(_keys(), ("id", "row"))), F.explode(F.expr(long)).alias("s"))
+    found = found.select("id", "row", F.col("s.i").alias("p"), F.expr("unhex(md5(s.x))").alias("d"))
+    place = F.struct("id", "row", "p")
+    first = found.groupBy("d").agg(F.min(place).alias("first"), F.count(F.lit(1)).alias("n")).filter("n > 1").select("d", "first")
+    return found.join(first, "d").filter(place > F.col("first")).select("id", "row", F.array("p").alias("at"))
+
+
+def repeated_lines(docs: DataFrame, window: int = WINDOW, solo: int | None = SOLO) -> DataFrame:
+    """(id, row, cut): sorted places, among all lines from 0, of the lines to delete. docs has doc_id, text. solo: None for no runs of one line."""
     last = f"size(lines) - {window}"
     solid = "filter(transform(split(text, '\\n', -1), (x, i) -> named_struct('x', x, 'i', i)), s -> s.x rlike '[^\\\\x20\\\\x09-\\\\x0D]')"
     table = docs.select(*(k.alias(n) for k, n in zip(_keys(), ("id", "row"))), F.expr(solid).alias("s"))
@@ -50,12 +64,14 @@ def repeated_lines(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     place = F.struct("id", "row", "p")
     first = near.groupBy("d").agg(F.min(place).alias("first"), F.count(F.lit(1)).alias("n")).filter("n > 1").select("d", "first")
     later = near.join(first, "d").filter(place > F.col("first")).select("id", "row", "at")
+    if solo is not None:
+        later = later.unionByName(_long_lines(docs, solo))
     return later.groupBy("id", "row").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("at")))).alias("cut"))
 
 
-def dedup_lines(docs: DataFrame, window: int = WINDOW, counts: tuple[str, str] | None = None) -> DataFrame:
+def dedup_lines(docs: DataFrame, window: int = WINDOW, counts: tuple[str, str] | None = None, solo: int | None = SOLO) -> DataFrame:
     """docs with the later repeated runs of lines deleted from text (n_chars kept in step); counts: names of two more columns, the numbers of lines and of deleted lines."""
-    found = repeated_lines(docs.select("doc_id", "text"), window)
+    found = repeated_lines(docs.select("doc_id", "text"), window, solo)
     names = {n: fresh_name(docs.columns, f"{n}_of_cut") for n in ("id", "row", "cut")}
     found = found.select(*(F.col(k).alias(v) for k, v in names.items()))
     ids, rows = _keys()

@@ -16,7 +16,8 @@ def tokenizer_file(name: str = "word_bpe_49k.json") -> str:
 
 
 def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = line_dedup.dedup_lines(documents(spark, sf_dir, "doc_id", "text"), counts=("n_lines", "n_removed"))
+    # as its SQL: runs of two lines only
+    out = line_dedup.dedup_lines(documents(spark, sf_dir, "doc_id", "text"), counts=("n_lines", "n_removed"), solo=None)
     return out.select("doc_id", "n_lines", "n_removed", F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
 
 
