@@ -193,6 +193,22 @@ def test_license_suppression(spark):
     assert len(license_scan.rules()) > 200
 
 
+def test_license_gates_pass_what_rules_match(spark):
+    forms = ("Released under the {} terms.", "distributed by the {} 2.0", "The {}-style License", "uses {} v2.0 here", "See the {} file for more")
+    texts = [("released under the BSD 3-Clause terms.", "bsd"), ("distributed under the terms of the MPL 2.0", "mpl"), ("Released under the Apache 2.0 terms", "apache")]
+    for label, names, ident in license_scan.FAMILIES:
+        texts.append((f"x SPDX-License-Identifier: {ident.upper()}", label))
+        for name in names.split("|"):
+            texts += [(form.format(n.title()), label) for n in {name.replace("?", ""), name.replace(" ?", "")} for form in forms]
+    docs = spark.createDataFrame([(i, x) for i, (x, _) in enumerate(texts)], "doc_id bigint, text string")
+    gated, all_ = rows(license_scan.detect(docs)), rows(license_scan.detect(docs, gated=False))
+    assert gated == all_
+    assert [(x, label) for i, (x, label) in enumerate(texts) if not gated[i]["labels"]] == []
+    for _, keys, rx, *_ in license_scan.rules():
+        hits = [m[0] + " " for x, _ in texts for m in [re.search(rx, " " + " ".join(re.findall(license_scan.WORD, x.lower())) + " ")] if m]
+        assert hits and all(any(k in h for k in keys) for h in hits), rx
+
+
 def test_quality_rules(spark, texts):
     got = rows(queries.op9_quality_rules(spark, D))
     for i, t, _ in texts:

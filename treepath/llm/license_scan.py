@@ -1,8 +1,8 @@
 """Operator 6: license scans by ordered signature rules, DataFrame functions only.
 
 A text is folded to lower-case words. Rules are regular expressions over the words joined by spaces, made from families
-of licenses and wordings (notice, identifier, title, mention). A keyword test gates the text, then each rule's own
-keyword gates the rule. Detections are ordered by start, longest first, then priority; one that lies within an earlier
+of licenses and wordings (notice, identifier, title, mention). Keywords are derived from the rules: every match of
+a rule has one of its own, and a text is scanned if it has any of them. Detections are ordered by start, longest first, then priority; one that lies within an earlier
 one is suppressed. Everything happens within the row: no shuffle.
 
 Edge cases: a null or empty text has no words, no labels and the score 0; repeated rows are scanned row by row; an empty
@@ -11,26 +11,28 @@ table gives an empty result.
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 #: Base phrases and their labels; these always stand.
 PHRASES = (("gnu general public license", "gpl"), ("apache license", "apache"), ("cc by", "cc-by"), ("mit license", "mit"))
 
-#: Label, names as words (alternatives by |), identifier words, keyword.
+#: Label, names as words (alternatives by |), identifier words.
 FAMILIES = (
-    ("mit", "mit", "mit", "mit"), ("apache", "apache|apache software", "apache", "apache"), ("gpl", "gnu general public|gnu gpl|gpl", "gpl", "g"), ("lgpl", "gnu lesser general public|gnu library general public|lgpl", "lgpl", "l"),
-    ("agpl", "gnu affero general public|affero general public|agpl", "agpl", "a"), ("bsd", "bsd|berkeley software distribution|2 clause bsd|3 clause bsd|simplified bsd|new bsd|modified bsd", "bsd", "b"),
-    ("mpl", "mozilla public|mpl", "mpl", "m"), ("epl", "eclipse public|epl", "epl", "e"), ("cddl", "common development and distribution|cddl", "cddl", "c"), ("cc-by", "creative commons attribution|cc by", "cc by", "c"),
-    ("cc-by-sa", "creative commons attribution share ?alike|cc by sa", "cc by sa", "c"), ("cc-by-nc", "creative commons attribution non ?commercial|cc by nc", "cc by nc", "c"), ("cc-by-nd", "creative commons attribution no ?derivatives|cc by nd", "cc by nd", "c"),
-    ("cc-by-nc-sa", "creative commons attribution non ?commercial share ?alike|cc by nc sa", "cc by nc sa", "c"), ("cc0", "cc0|creative commons zero", "cc0", "c"), ("isc", "isc|internet systems consortium", "isc", "is"),
-    ("zlib", "zlib|zlib libpng", "zlib", "zlib"), ("boost", "boost software", "bsl", "bo"), ("artistic", "artistic|perl artistic", "artistic", "art"), ("unlicense", "unlicense", "unlicense", "unl"), ("wtfpl", "wtfpl|do what the fuck you want to public", "wtfpl", "w"),
-    ("ofl", "sil open font|open font|ofl", "ofl", "o"), ("psf", "python software foundation|psf", "psf", "p"), ("php", "php", "php", "php"), ("ruby", "ruby", "ruby", "ruby"), ("postgresql", "postgresql", "postgresql", "postgres"),
-    ("openssl", "openssl|ssleay", "openssl", "ss"), ("ijg", "independent jpeg group", "ijg", "jpeg"), ("x11", "x11|x consortium|mit x11", "x11", "x"), ("curl", "curl", "curl", "curl"), ("odbl", "open database|odbl", "odbl", "o"),
-    ("eupl", "european union public|eupl", "eupl", "eu"), ("ms-pl", "microsoft public|ms pl", "ms pl", "m"), ("ms-rl", "microsoft reciprocal|ms rl", "ms rl", "m"), ("afl", "academic free|afl", "afl", "a"), ("osl", "open software|osl", "osl", "o"),
-    ("cpl", "common public", "cpl", "common"), ("ipl", "ibm public", "ipl", "ibm"), ("npl", "netscape public|npl", "npl", "n"), ("qpl", "q public|qt public|qpl", "qpl", "q"), ("vim", "vim", "vim", "vim"), ("gfdl", "gnu free documentation|gfdl", "gfdl", "g"),
-    ("sleepycat", "sleepycat", "sleepycat", "sleepycat"), ("upl", "universal permissive|upl", "upl", "u"), ("bsl", "business source", "busl", "business"), ("sspl", "server side public|sspl", "sspl", "s"), ("elastic", "elastic", "elastic", "elastic"),
-    ("openrail", "openrail|open rail|responsible ai", "openrail", "r"), ("llama", "llama community", "llama", "llama"), ("public-domain", "public domain", "public domain", "public domain"),
+    ("mit", "mit", "mit"), ("apache", "apache|apache software", "apache"), ("gpl", "gnu general public|gnu gpl|gpl", "gpl"), ("lgpl", "gnu lesser general public|gnu library general public|lgpl", "lgpl"),
+    ("agpl", "gnu affero general public|affero general public|agpl", "agpl"), ("bsd", "bsd|berkeley software distribution|2 clause bsd|3 clause bsd|simplified bsd|new bsd|modified bsd", "bsd"),
+    ("mpl", "mozilla public|mpl", "mpl"), ("epl", "eclipse public|epl", "epl"), ("cddl", "common development and distribution|cddl", "cddl"), ("cc-by", "creative commons attribution|cc by", "cc by"),
+    ("cc-by-sa", "creative commons attribution share ?alike|cc by sa", "cc by sa"), ("cc-by-nc", "creative commons attribution non ?commercial|cc by nc", "cc by nc"), ("cc-by-nd", "creative commons attribution no ?derivatives|cc by nd", "cc by nd"),
+    ("cc-by-nc-sa", "creative commons attribution non ?commercial share ?alike|cc by nc sa", "cc by nc sa"), ("cc0", "cc0|creative commons zero", "cc0"), ("isc", "isc|internet systems consortium", "isc"),
+    ("zlib", "zlib|zlib libpng", "zlib"), ("boost", "boost software", "bsl"), ("artistic", "artistic|perl artistic", "artistic"), ("unlicense", "unlicense", "unlicense"), ("wtfpl", "wtfpl|do what the fuck you want to public", "wtfpl"),
+    ("ofl", "sil open font|open font|ofl", "ofl"), ("psf", "python software foundation|psf", "psf"), ("php", "php", "php"), ("ruby", "ruby", "ruby"), ("postgresql", "postgresql", "postgresql"),
+    ("openssl", "openssl|ssleay", "openssl"), ("ijg", "independent jpeg group", "ijg"), ("x11", "x11|x consortium|mit x11", "x11"), ("curl", "curl", "curl"), ("odbl", "open database|odbl", "odbl"),
+    ("eupl", "european union public|eupl", "eupl"), ("ms-pl", "microsoft public|ms pl", "ms pl"), ("ms-rl", "microsoft reciprocal|ms rl", "ms rl"), ("afl", "academic free|afl", "afl"), ("osl", "open software|osl", "osl"),
+    ("cpl", "common public", "cpl"), ("ipl", "ibm public", "ipl"), ("npl", "netscape public|npl", "npl"), ("qpl", "q public|qt public|qpl", "qpl"), ("vim", "vim", "vim"), ("gfdl", "gnu free documentation|gfdl", "gfdl"),
+    ("sleepycat", "sleepycat", "sleepycat"), ("upl", "universal permissive|upl", "upl"), ("bsl", "business source", "busl"), ("sspl", "server side public|sspl", "sspl"), ("elastic", "elastic", "elastic"),
+    ("openrail", "openrail|open rail|responsible ai", "openrail"), ("llama", "llama community", "llama"), ("public-domain", "public domain", "public domain"),
 )
 #: wording, pattern around {n} (names) and {i} (identifier), priority, confidence
 WORDINGS = (
@@ -42,9 +44,14 @@ WORDINGS = (
 )
 
 
-def rules() -> list[tuple[str, str, str, int, float]]:
-    """(label, keyword, pattern, priority, confidence), in order of priority; one for each family and wording."""
-    out = [(label, keyword, " " + p.replace("{n}", names).replace("{i}", ident) + "(?= )", priority, sure) for _, p, priority, sure in WORDINGS for label, names, ident, keyword in FAMILIES]
+def keywords(names: str) -> tuple[str, ...]:
+    """For each alternative its longest literal part, with a space at the ends where its words end; every match of the names has one."""
+    return tuple(sorted({max(re.split(r" ?\w?\?|(?<=\?)", f" {x} "), key=len) if "?" in x else f" {x} " for x in names.split("|")}))
+
+
+def rules() -> list[tuple[str, tuple[str, ...], str, int, float]]:
+    """(label, keywords, pattern, priority, confidence), in order of priority; one for each family and wording."""
+    out = [(label, keywords(names if "{n}" in p else ident), " " + p.replace("{n}", names).replace("{i}", ident) + "(?= )", priority, sure) for _, p, priority, sure in WORDINGS for label, names, ident in FAMILIES]
     return sorted(out, key=lambda r: (-r[3], r[0], r[2]))
 
 
@@ -52,29 +59,39 @@ WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 _GAP = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 
 
+def text_gate() -> str:
+    """A pattern for texts as they are: any keyword of any rule or any base phrase, words apart by what is no word."""
+    edge = WORD[:-1]
+    known = {k for r in rules() for k in r[1]} | {f" {p} " for p, _ in PHRASES}
+    assert all(k.startswith(" ") for k in known)
+    # a keyword that another one begins needs no test of its own
+    least = [k for k in sorted(known) if not any(k != o and k.startswith(o) for o in known)]
+    return f"(?i)(?<!{edge})(?:" + "|".join(_GAP.join(k.split()) + (f"(?!{edge})" if k.endswith(" ") else "") for k in least) + ")"
+
+
 def _q(s: str) -> str:
     return "'" + s.replace("\\", "\\\\").replace("'", "\\'") + "'"
 
 
-def detect(docs: DataFrame) -> DataFrame:
-    """The columns of the query for each row of docs, and `detections`: what stands after suppression."""
-    base_gate = "(?i)" + "|".join(_GAP.join(p.split()) for p, _ in PHRASES)
-    gate = f"t rlike {_q(r'(?i)licen[cs]e|spdx|wtfpl|public' + _GAP + r'domain|cc' + _GAP + r'by|cc0|gpl|creative' + _GAP + 'commons')}"
+def detect(docs: DataFrame, gated: bool = True) -> DataFrame:
+    """The columns of the query for each row of docs, and `detections`: what stands after suppression. gated: False tries every rule on every text, with the same result."""
+    gate = f"t rlike {_q(text_gate())}" if gated else "true"
     low = "translate(t, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
     none = "cast(array() as array<string>)"
     first = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("t"))
-    first = first.select("doc_id", F.expr(f"cast(regexp_count(t, {_q(WORD)}) as bigint)").alias("n_words"), F.expr(f"case when {gate} or t rlike {_q(base_gate)} then regexp_extract_all({low}, {_q(WORD)}, 0) else {none} end").alias("w"))
+    first = first.select("doc_id", F.expr(f"cast(regexp_count(t, {_q(WORD)}) as bigint)").alias("n_words"), F.expr(f"case when {gate} then regexp_extract_all({low}, {_q(WORD)}, 0) else {none} end").alias("w"))
 
     def starts(phrase: str, label: str) -> str:
         test = " and ".join(f"get(w, i + {k}) = {_q(x)}" for k, x in enumerate(phrase.split()))
         return f"transform(filter(sequence(0, size(w) - 1), i -> {test}), i -> named_struct('i', i, 'label', {_q(label)}))"
 
     places = "if(size(w) = 0, cast(array() as array<struct<i:int,label:string>>), concat(" + ", ".join(starts(*p) for p in PHRASES) + "))"
-    table = "array(" + ", ".join(f"named_struct('label', {_q(a)}, 'key', {_q(k)}, 'rx', {_q(p)}, 'rank', {r}, 'sure', {s}D)" for a, k, p, r, s in rules()) + ")"
+    table = "array(" + ", ".join(f"named_struct('label', {_q(a)}, 'keys', array({', '.join(map(_q, k))}), 'rx', {_q(p)}, 'rank', {r}, 'sure', {s}D)" for a, k, p, r, s in rules()) + ")"
     walk = """aggregate(zip_with(slice(split(n, r.rx, -1), 1, size(regexp_extract_all(n, r.rx, 0))), regexp_extract_all(n, r.rx, 0), (p, m) -> named_struct('p', length(p), 'm', length(m))),
         named_struct('at', 0, 'out', cast(array() as array<struct<start:int,back:int,rank:int,label:string,sure:double,stop:int>>)),
         (a, x) -> named_struct('at', a.at + x.p + x.m, 'out', concat(a.out, array(named_struct('start', a.at + x.p, 'back', -(a.at + x.p + x.m), 'rank', -r.rank, 'label', r.label, 'sure', r.sure, 'stop', a.at + x.p + x.m)))), a -> a.out)"""
-    found = f"if(size(w) = 0, cast(array() as array<struct<start:int,back:int,rank:int,label:string,sure:double,stop:int>>), array_sort(flatten(transform(filter({table}, r -> contains(n, r.key) and n rlike r.rx), r -> {walk}))))"
+    own = "exists(r.keys, k -> contains(n, k)) and " if gated else ""
+    found = f"if(size(w) = 0, cast(array() as array<struct<start:int,back:int,rank:int,label:string,sure:double,stop:int>>), array_sort(flatten(transform(filter({table}, r -> {own}n rlike r.rx), r -> {walk}))))"
     second = first.select("doc_id", "n_words", F.expr(places).alias("b"), F.expr("if(size(w) = 0, '', concat(' ', array_join(w, ' '), ' '))").alias("n"), "w")
     second = second.select("doc_id", "n_words", "b", F.expr(found).alias("all_found"))
     kept = """aggregate(all_found, named_struct('far', -1, 'out', cast(array() as array<struct<start:int,back:int,rank:int,label:string,sure:double,stop:int>>)),
