@@ -107,6 +107,14 @@ def test_near_copies_by_jaccard(spark, texts):
     assert len(want) > len(texts) * 0.5 and max(map(len, groups.values())) > 20
 
 
+def test_repeated_rows_and_null_ids_keep_one_row(spark):
+    text = " ".join(f"w{k}" for k in range(40))
+    docs = [(3, text)] * 3 + [(None, text)] * 2 + [(None, "only rows without an id have this")] * 2 + [(5, "quite another text")] * 2 + [(5, "one id, two texts")]
+    got = simhash.drop_near_duplicates(spark.createDataFrame(docs, "doc_id bigint, text string").repartition(3)).collect()
+    want = [(3, text), (None, "only rows without an id have this"), (5, "quite another text"), (5, "one id, two texts")]
+    assert sorted(map(tuple, got), key=repr) == sorted(want, key=repr)
+
+
 @pytest.mark.parametrize("crowd", [3000, 2])
 def test_links_of_random_fingerprints(spark, crowd):
     rng = np.random.default_rng(1)
