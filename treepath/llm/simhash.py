@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .store import fresh_name, utf8, written
+from .store import fresh_name, remove, settled, utf8, written, written_at
 
 TAU = 3
 SHINGLE = 3
@@ -251,7 +251,7 @@ def refined(probed: DataFrame, layout, tau: int, crowd: int = CROWD) -> DataFram
 
 def components(edges: DataFrame, limit: int = 60) -> DataFrame:
     """(node, root): the least node that each node with an edge (a, b) reaches; rounds of large-star and small-star until nothing changes."""
-    now = written(edges.filter("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
+    now, path = written_at(edges.filter("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
     spark, before = edges.sparkSession, None
     for _ in range(limit):
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
@@ -260,7 +260,8 @@ def components(edges: DataFrame, limit: int = 60) -> DataFrame:
         down = large.filter("u <> v")
         low = down.groupBy("u").agg(F.min("v").alias("m"))
         small = down.join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(low.select("u", F.col("m").alias("v")))
-        now = written(small.filter("u <> v").distinct(), "edges")
+        old, (now, path) = path, written_at(small.filter("u <> v").distinct(), "edges")
+        remove(spark, old)
         state = now.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first()
         if state == before:
             return now.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("root"))
@@ -438,21 +439,23 @@ def similar_links(sets: DataFrame, similar: tuple[int, int] = SIMILAR) -> DataFr
     """(a, b): links that join the nodes that all pairs of at least that Jaccard similarity join. Sets that share a prefix shingle are first
     held against the least of them; then all pairs that are not yet joined are, so that a crowd of copies costs no square."""
     over, under = similar
+    spark = sets.sparkSession
     met = prefixes(sets, similar).repartition("s").dropDuplicates(["s", "node"])
     met = met.join(met.groupBy("s").agg(F.min("node").alias("least"), F.max("node").alias("most")).filter("least < most"), "s").select("s", "node", "least")
-    shape = ["n", "p0", "p1", "p2", "p3"]
-    shapes = sets.select("node", *shape).dropDuplicates(["node"])
-    met = written(met.join(shapes, "node"), "met")
+    met = written(met, "met")
+    shapes = sets.select("node", "n", "p0", "p1", "p2", "p3").dropDuplicates(["node"])
     # sets differ in at least as many shingles as in odd cells; that many they may differ in
     apart = " + ".join(f"bit_count(l.p{k} ^ r.p{k})" for k in range(4))
     fits = F.expr(f"{under} * least(l.n, r.n) >= {over} * greatest(l.n, r.n) and ({apart}) * {over + under} <= (l.n + r.n) * {under - over}")
-    star = met.filter("node <> least").select(F.col("least").alias("a"), F.col("node").alias("b"), *shape).distinct()
-    star = star.alias("r").join(shapes.alias("l"), F.col("r.a") == F.col("l.node")).filter(fits).select("r.a", "r.b")
-    first = written(similar_pairs(written(star, "star"), sets, similar), "similar")
-    joined = met.join(components(first), "node", "left").withColumn("root", F.coalesce("root", "node"))
-    joined = written(joined, "joined")
+
+    def fitting(pairs: DataFrame) -> DataFrame:
+        return pairs.alias("p").join(shapes.alias("l"), F.col("p.a") == F.col("l.node")).join(shapes.alias("r"), F.col("p.b") == F.col("r.node")).filter(fits).select("p.a", "p.b")
+
+    star = met.filter("node <> least").select(F.col("least").alias("a"), F.col("node").alias("b")).distinct()
+    first = settled(spark, lambda: similar_pairs(written(fitting(star), "star"), sets, similar), "similar")
+    joined = met.select("s", "node").join(components(first), "node", "left").withColumn("root", F.coalesce("root", "node"))
     several = joined.groupBy("s").agg(F.min("root").alias("u"), F.max("root").alias("v")).filter("u < v").select("s")
-    open_ = joined.join(several, "s", "left_semi")
+    open_ = written(joined.join(several, "s", "left_semi").join(shapes, "node"), "open")
     cross = open_.alias("l").join(open_.alias("r"), (F.col("l.s") == F.col("r.s")) & (F.col("l.node") < F.col("r.node")) & (F.col("l.root") != F.col("r.root")))
     cross = written(cross.filter(fits).select(F.col("l.node").alias("a"), F.col("r.node").alias("b")).distinct(), "cross")
     return first.unionByName(similar_pairs(cross, sets, similar))
@@ -463,7 +466,7 @@ def drop_near_duplicates(docs: DataFrame, similar: tuple[int, int] = SIMILAR, sh
     key = fresh_name(docs.columns, "row_key")
     keyed = written(docs.withColumn(key, F.monotonically_increasing_id()), "keyed")
     sets = written(shingle_sets(keyed.select(F.col(key).alias("key"), F.col("doc_id").cast("bigint").alias("doc_id"), "text"), shingle), "sets")
-    roots = components(similar_links(sets, similar))
+    roots = components(settled(docs.sparkSession, lambda: similar_links(sets, similar), "near_links"))
     named = sets.select("key", "doc_id", "node").join(roots, "node", "left").select("key", "doc_id", F.coalesce("root", "node").alias("root"))
     named = written(named, "named")
     stays = named.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "key")).alias("kept"), F.count(F.lit(1)).alias("n")).filter("n > 1")

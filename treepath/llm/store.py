@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import contextlib
 import functools
 import tempfile
 import uuid
+from collections.abc import Callable
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -25,12 +27,62 @@ def shared_dir(spark: SparkSession) -> str:
     return spark.conf.get("spark.sql.warehouse.dir")
 
 
-def written(df: DataFrame, name: str) -> DataFrame:
-    """Write df once to the shared folder and read it back: cuts the lineage, survives the loss of executors."""
+#: Paths that are written inside a `scratch` block, innermost last.
+_OPEN: list[list[str]] = []
+
+
+def _place(spark: SparkSession, path: str):
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), where
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    """Deletes a written table that nothing reads any more."""
+    files, where = _place(spark, path)
+    files.delete(where, True)
+
+
+@contextlib.contextmanager
+def scratch(spark: SparkSession):
+    """Tables written inside are deleted at the end: for work whose result is itself stored by then."""
+    _OPEN.append(made := [])
+    try:
+        yield
+    finally:
+        _OPEN.pop()
+        for path in made:
+            remove(spark, path)
+
+
+def written_at(df: DataFrame, name: str) -> tuple[DataFrame, str]:
+    """Write df once to the shared folder and read it back: cuts the lineage, survives the loss of executors. What is not deleted before goes when the driver ends."""
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/treepath-{uuid.uuid4().hex}/{name}"
-    df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    top = f"{shared_dir(spark)}/treepath-{uuid.uuid4().hex}"
+    df.write.option("compression", "zstd").parquet(f"{top}/{name}")
+    files, where = _place(spark, top)
+    files.deleteOnExit(where)
+    if _OPEN:
+        _OPEN[-1].append(top)
+    return spark.read.schema(df.schema).parquet(f"{top}/{name}"), top
+
+
+def written(df: DataFrame, name: str) -> DataFrame:
+    return written_at(df, name)[0]
+
+
+def settled(spark: SparkSession, make: Callable[[], DataFrame], name: str) -> DataFrame:
+    """make() written, and the tables that it wrote on the way deleted."""
+    _OPEN.append(made := [])
+    try:
+        df = make()
+    except BaseException:
+        _OPEN.pop()
+        raise
+    _OPEN.pop()
+    out = written(df, name)
+    for path in made:
+        remove(spark, path)
+    return out
 
 
 def documents(spark: SparkSession, sf_dir: str, *columns: str, table: str = "documents") -> DataFrame:
