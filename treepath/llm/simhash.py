@@ -29,12 +29,14 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .store import fresh_name, remove, settled, utf8, written, written_at
+from .store import fresh_name, remove, settled, short_batches, utf8, written, written_at
 
 TAU = 3
 SHINGLE = 3
 #: Fingerprints under one key beyond which the key is refined.
 CROWD = 3000
+#: Shingle sets in one Arrow batch; that of a long text takes some hundred kilobytes.
+SET_ROWS = 256
 #: The pipeline's stage: words in a shingle, and the least Jaccard similarity as a fraction.
 STAGE_SHINGLE = 5
 SIMILAR = (4, 5)
@@ -465,8 +467,9 @@ def drop_near_duplicates(docs: DataFrame, similar: tuple[int, int] = SIMILAR, sh
     """One row of each group that pairs of at least that Jaccard similarity of word shingles join: that of the least doc_id (null last), and of rows with one id any one; the columns of docs."""
     key = fresh_name(docs.columns, "row_key")
     keyed = written(docs.withColumn(key, F.monotonically_increasing_id()), "keyed")
-    sets = written(shingle_sets(keyed.select(F.col(key).alias("key"), F.col("doc_id").cast("bigint").alias("doc_id"), "text"), shingle), "sets")
-    roots = components(settled(docs.sparkSession, lambda: similar_links(sets, similar), "near_links"))
+    with short_batches(docs.sparkSession, SET_ROWS):
+        sets = written(shingle_sets(keyed.select(F.col(key).alias("key"), F.col("doc_id").cast("bigint").alias("doc_id"), "text"), shingle), "sets")
+        roots = components(settled(docs.sparkSession, lambda: similar_links(sets, similar), "near_links"))
     named = sets.select("key", "doc_id", "node").join(roots, "node", "left").select("key", "doc_id", F.coalesce("root", "node").alias("root"))
     named = written(named, "named")
     stays = named.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "key")).alias("kept"), F.count(F.lit(1)).alias("n")).filter("n > 1")

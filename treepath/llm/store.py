@@ -85,6 +85,18 @@ def settled(spark: SparkSession, make: Callable[[], DataFrame], name: str) -> Da
     return out
 
 
+@contextlib.contextmanager
+def short_batches(spark: SparkSession, rows: int):
+    """So many rows in an Arrow batch, for rows that may be wide; the session's own number holds again afterwards."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    spark.conf.set(name, str(rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(name, before)
+
+
 def documents(spark: SparkSession, sf_dir: str, *columns: str, table: str = "documents") -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet").select(*columns)
 
