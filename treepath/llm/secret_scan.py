@@ -12,7 +12,7 @@ row by row and count as one repository; empty tables give empty results; positio
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .store import written
@@ -35,35 +35,45 @@ PLACEHOLDER = r"(?i)example|changeme|placeholder|dummy|sample|your|test|xxxx|\*\
 #: A value of so many owners or more is a copied example.
 COPIED = 2
 
-_SPAN = "array<struct<start:int,stop:int,value:string>>"
+_MATCH = "array<struct<p:int,m:int,v:string>>"
 
 
 def _q(pattern: str) -> str:
     return "'" + pattern.replace("\\", "\\\\").replace("'", "\\'") + "'"
 
 
-def _spans(column: str, kind: int) -> str:
-    """SQL: the spans of one kind in a text column. Pieces between matches and the matches themselves alternate, so their lengths give the places."""
-    name, pattern, group, least, gate = KINDS[kind]
+def _matches(column: str, kind: int) -> str:
+    """SQL: the matches of one kind in a text column, each with the length of the piece before it, its own length and its value. Pieces and matches alternate, so sums of lengths give the places."""
+    name, pattern, group, _, gate = KINDS[kind]
     p = _q(pattern)
     gates = f"{column} rlike {_q(gate)}"
     gates += f" and {column} rlike {p}" if name in ("assign", "address") else ""
-    values = f"regexp_extract_all({column}, {p}, {group})"
-    whole = values if group == 0 else f"regexp_extract_all({column}, {p}, 0)"
-    matches = f"zip_with({whole}, {values}, (w, v) -> named_struct('w', w, 'v', v))"
-    lengths = f"zip_with(slice(split({column}, {p}, -1), 1, size({whole})), {matches}, (p, m) -> named_struct('p', length(p), 'm', length(m.w), 'v', m.v))"
-    walk = f"""aggregate({lengths}, named_struct('at', 0, 'out', cast(array() as {_SPAN})),
-        (a, x) -> named_struct('at', a.at + x.p + x.m, 'out', concat(a.out, array(named_struct('start', a.at + x.p, 'stop', a.at + x.p + x.m, 'value', x.v)))), a -> a.out)"""
-    return f"case when {gates} then filter({walk}, s -> length(s.value) >= {least}) else cast(array() as {_SPAN}) end"
+    whole = f"regexp_extract_all({column}, {p}, 0)"
+    pairs = f"transform({whole}, w -> named_struct('w', w, 'v', w))" if group == 0 else f"zip_with({whole}, regexp_extract_all({column}, {p}, {group}), (w, v) -> named_struct('w', w, 'v', v))"
+    # the piece behind the last match has no match
+    zipped = f"filter(zip_with(split({column}, {p}, -1), {pairs}, (p, m) -> named_struct('p', length(p), 'm', length(m.w), 'v', m.v)), x -> x.m is not null)"
+    return f"case when {gates} then {zipped} else cast(array() as {_MATCH}) end"
 
 
 def scan(docs: DataFrame, repository: str | None = "source") -> DataFrame:
-    """(doc_id, repo, spans array<struct<start, kind, stop, value>>): candidates of all kinds in each row, by start, then kind."""
+    """(rid, doc_id, repo, k0, k1 ...): a row for each row of docs, numbered by rid, with the matches of each kind; written, so that the numbers hold."""
     repo = F.col(repository).cast("string") if repository else F.lit(None).cast("string")
     found = docs.select("doc_id", repo.alias("repo"), F.coalesce("text", F.lit("")).alias("t"))
-    found = found.select("doc_id", "repo", *(F.expr(_spans("t", k)).alias(f"k{k}") for k in range(len(KINDS))))
-    joined = "concat(" + ", ".join(f"transform(k{k}, s -> named_struct('start', s.start, 'kind', {k}, 'stop', s.stop, 'value', s.value))" for k in range(len(KINDS))) + ")"
-    return found.select("doc_id", "repo", F.expr(f"array_sort({joined})").alias("spans"))
+    found = found.select(F.monotonically_increasing_id().alias("rid"), "doc_id", "repo", *(F.expr(_matches("t", k)).alias(f"k{k}") for k in range(len(KINDS))))
+    return written(found, "secret_matches")
+
+
+_ANY = " or ".join(f"size(k{k}) > 0" for k in range(len(KINDS)))
+
+
+def spans(scanned: DataFrame) -> DataFrame:
+    """(rid, repo, kind, start, stop, value): a row for each candidate. Places are running sums over the matches of a text and kind, so long texts take time in proportion."""
+    each = "concat(" + ", ".join(f"transform(k{k}, (x, i) -> named_struct('kind', {k}, 'i', i, 'p', x.p, 'm', x.m, 'v', x.v))" for k in range(len(KINDS))) + ")"
+    rows = scanned.filter(_ANY).select("rid", "repo", F.explode(F.expr(each)).alias("x")).select("rid", "repo", "x.*")
+    stop = F.sum(F.col("p") + F.col("m")).over(Window.partitionBy("rid", "kind").orderBy("i").rowsBetween(Window.unboundedPreceding, 0))
+    least = F.element_at(F.lit([k[3] for k in KINDS]), F.col("kind") + 1)
+    placed = rows.withColumn("stop", stop).filter(F.length("v") >= least)
+    return placed.select("rid", "repo", "kind", (F.col("stop") - F.col("m")).alias("start"), "stop", F.col("v").alias("value"))
 
 
 def ownership(candidates: DataFrame) -> DataFrame:
@@ -76,20 +86,18 @@ def ownership(candidates: DataFrame) -> DataFrame:
 
 def secrets(docs: DataFrame, repository: str | None = "source", copied: int = COPIED) -> DataFrame:
     """A row for each row of docs: doc_id, counts and digest of base spans, all spans, n_live, n_copied."""
-    table = written(scan(docs, repository).withColumn("rid", F.monotonically_increasing_id()), "secret_candidates")
-    marked = table.filter("size(spans) > 0").select("rid", "repo", F.posexplode("spans").alias("i", "s"))
-    marked = marked.select("rid", "repo", "i", F.unhex(F.md5("s.value")).alias("h"), F.col("s.value").rlike(PLACEHOLDER).alias("mock"))
+    table, n = scan(docs, repository), len(BASE)
+    marked = spans(table).select("rid", "repo", "kind", "start", "stop", F.unhex(F.md5("value")).alias("h"), F.col("value").rlike(PLACEHOLDER).alias("mock"))
     owned = ownership(marked.select("h", "repo"))
+    live = (F.col("n_owners") < copied) & ~F.col("mock")
+    span = F.struct("start", "kind", "stop")
     judged = marked.join(owned, "h").groupBy("rid").agg(
-        F.collect_set(F.when((F.col("n_owners") < copied) & ~F.col("mock"), F.col("i"))).alias("live"),
-        F.count(F.when(F.col("n_owners") >= copied, 1)).alias("n_copied"),
-    )
-    n = len(BASE)
-    line = lambda a: f"array_join(transform({a}, s -> concat_ws(':', element_at(array({', '.join(repr(k[0]) for k in KINDS)}), s.kind + 1), s.start, s.stop)), ',')"
-    base = f"filter(spans, s -> s.kind < {n})"
-    kept = f"filter(spans, (s, i) -> s.kind < {n} or array_contains(live, i))"
-    count = lambda k: F.expr(f"cast(size(filter(spans, s -> s.kind = {k})) as bigint)").alias(f"n_{KINDS[k][0]}")
-    with_any = table.filter("size(spans) > 0").join(judged, "rid", "left")
-    without = table.filter("size(spans) = 0").withColumns({"live": F.lit(None).cast("array<int>"), "n_copied": F.lit(0).cast("bigint")})
-    every = with_any.unionByName(without).withColumn("live", F.coalesce("live", F.expr("cast(array() as array<int>)")))
-    return every.select("doc_id", count(0), count(1), count(2), F.sha2(F.expr(line(base)), 256).alias("base_sha256"), F.expr(line(kept)).alias("spans"), F.size("live").cast("bigint").alias("n_live"), F.col("n_copied"))
+        *(F.count(F.when(F.col("kind") == k, 1)).alias(f"c{k}") for k in range(n)), F.collect_list(F.when(F.col("kind") < n, span)).alias("base"), F.collect_list(F.when((F.col("kind") < n) | live, span)).alias("kept"),
+        F.count(F.when(live, 1)).alias("n_live"), F.count(F.when(F.col("n_owners") >= copied, 1)).alias("n_copied"),
+    )
+    line = lambda a: f"coalesce(array_join(transform(array_sort({a}), s -> concat_ws(':', element_at(array({', '.join(repr(k[0]) for k in KINDS)}), s.kind + 1), s.start, s.stop)), ','), '')"
+    with_any = table.filter(_ANY).select("rid", "doc_id").join(judged, "rid", "left")
+    counts = [F.coalesce(f"c{k}", F.lit(0).cast("bigint")).alias(f"n_{KINDS[k][0]}") for k in range(n)]
+    found = with_any.select("doc_id", *counts, F.sha2(F.expr(line("base")), 256).alias("base_sha256"), F.expr(line("kept")).alias("spans"), *(F.coalesce(c, F.lit(0).cast("bigint")).alias(c) for c in ("n_live", "n_copied")))
+    none = table.filter(f"not ({_ANY})").select("doc_id", *(F.lit(0).cast("bigint").alias(f"n_{k[0]}") for k in BASE), F.sha2(F.lit(""), 256).alias("base_sha256"), F.lit("").alias("spans"), *(F.lit(0).cast("bigint").alias(c) for c in ("n_live", "n_copied")))
+    return found.unionByName(none)
