@@ -193,28 +193,62 @@ def check_license(t, r):
     assert set(want[4].split(",")) - {""} <= set(r["labels"].split(",")) and 0 <= r["score"] <= 1
 
 
+def brute_license(t):
+    """(start, stop, label, sure) of what stands, every rule tried, one detection after the other by precedence."""
+    n = " " + " ".join(re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", "".join(c.lower() if "A" <= c <= "Z" else c for c in t or ""))) + " "
+    found = [(-priority, m.start() - m.end(), m.start(), rank, m.end(), label, sure) for rank, (label, _, _, rx, priority, sure) in enumerate(license_scan.rules()) for m in re.finditer(rx, n)]
+    stand = []
+    for x in sorted(found):
+        if not any(y[2] <= x[2] and x[4] <= y[4] or x[2] <= y[2] and y[4] <= x[4] for y in stand):
+            stand.append(x)
+    return sorted((x[2], x[4], x[5], x[6]) for x in stand)
+
+
+def check_detections(texts, got):
+    for i, t in texts:
+        want, r = brute_license(t), got[i]
+        assert [tuple(d) for d in r["detections"]] == want, t
+        assert r["labels"] == ",".join(sorted({w[2] for w in want} | (set(r["base_labels"].split(",")) - {""})))
+        assert r["score"] == max([w[3] for w in want] + [0.5 if r["n_base"] else 0.0])
+
+
+def license_examples():
+    """For each rule a text that it matches: the first of all alternatives, options left out."""
+    for label, _, _, rx, *_ in license_scan.rules():
+        x = rx.removesuffix("(?= )").replace(r"(?:\S+ ){1,8}", "somebody else ").replace(r"\d{1,2}", "2")
+        while (y := re.sub(r"\(\?:([^()]*)\)(\?|\{0,\d\})?", lambda m: "" if m[2] else m[1].split("|")[0], x)) != x:
+            x = y
+        yield re.sub(r".\?", "", x).strip(), label
+
+
+def test_license_detections(spark, texts):
+    docs = [(i, t) for i, t, _ in texts]
+    check_detections(docs, rows(license_scan.detect(spark.createDataFrame(docs, "doc_id bigint, text string"))))
+
+
 def test_license_suppression(spark):
-    docs = spark.createDataFrame([(1, "Licensed under the Apache License, Version 2.0 and nothing else."), (2, "SPDX-License-Identifier: BSD-3-Clause"), (3, "He apologised; under the bridge.")], "doc_id bigint, text string")
-    got = rows(license_scan.detect(docs))
-    assert [d["label"] for d in got[1]["detections"]] == ["apache"] and got[1]["score"] == 0.95
-    assert "bsd" in got[2]["labels"] and got[3]["labels"] == "" and got[3]["score"] == 0
-    assert len(license_scan.rules()) > 200
+    asked = [
+        "Licensed under the Apache License, Version 2.0 and nothing else.", "SPDX-License-Identifier: BSD-3-Clause", "He apologised; under the bridge.",
+        "we use php version 7 and ruby version 3 and read the license first, curl version 8", "released under the BSD 3-Clause terms.", "distributed under the terms of the MPL 2.0", "Released under the Apache 2.0 terms",
+        "Creative Commons Attribution-NonCommercial-ShareAlike 4.0, not Creative Commons Attribution 4.0", "MIT License " * 40 + "GNU LGPL v3 or GNU GPL v2", "the CC BY-NC-SA 4.0 license", "ordinary text mit der Hand",
+    ]
+    got = rows(license_scan.detect(spark.createDataFrame(list(enumerate(asked)), "doc_id bigint, text string")))
+    assert [set(got[i]["labels"].split(",")) - {""} for i in range(len(asked))] == [{"apache"}, {"bsd"}, set(), set(), {"bsd"}, {"mpl"}, {"apache"}, {"cc-by-nc-sa", "cc-by"}, {"mit", "lgpl", "gpl"}, {"cc-by", "cc-by-nc-sa"}, set()]
+    assert got[0]["score"] == 0.9 and got[1]["score"] == 1.0 and got[2]["score"] == got[3]["score"] == 0
+    check_detections(list(enumerate(asked)), got)
+    assert sum(1 + len(t) + len(b) for _, _, t, b in license_scan.FAMILIES) > 200 and len({r[3] for r in license_scan.rules()}) == len(license_scan.rules())
 
 
 def test_license_gates_pass_what_rules_match(spark):
-    forms = ("Released under the {} terms.", "distributed by the {} 2.0", "The {}-style License", "uses {} v2.0 here", "See the {} file for more")
-    texts = [("released under the BSD 3-Clause terms.", "bsd"), ("distributed under the terms of the MPL 2.0", "mpl"), ("Released under the Apache 2.0 terms", "apache")]
-    for label, names, ident in license_scan.FAMILIES:
-        texts.append((f"x SPDX-License-Identifier: {ident.upper()}", label))
-        for name in names.split("|"):
-            texts += [(form.format(n.title()), label) for n in {name.replace("?", ""), name.replace(" ?", "")} for form in forms]
+    texts = list(license_examples())
+    texts += [(f"{x} and {y}", None) for (x, _), (y, _) in zip(texts, texts[7:])]
     docs = spark.createDataFrame([(i, x) for i, (x, _) in enumerate(texts)], "doc_id bigint, text string")
     gated, all_ = rows(license_scan.detect(docs)), rows(license_scan.detect(docs, gated=False))
     assert gated == all_
-    assert [(x, label) for i, (x, label) in enumerate(texts) if not gated[i]["labels"]] == []
-    for _, keys, rx, *_ in license_scan.rules():
-        hits = [m[0] + " " for x, _ in texts for m in [re.search(rx, " " + " ".join(re.findall(license_scan.WORD, x.lower())) + " ")] if m]
-        assert hits and all(any(k in h for k in keys) for h in hits), rx
+    check_detections([(i, x) for i, (x, _) in enumerate(texts)], gated)
+    for rank, (label, key, words, rx, *_) in enumerate(license_scan.rules()):
+        hit = re.search(rx, f" {texts[rank][0]} ")
+        assert hit and key in hit[0] + " " and set(words) & set(hit[0].split()), (rx, texts[rank][0])
 
 
 def test_quality_rules(spark, texts):

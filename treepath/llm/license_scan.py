@@ -1,9 +1,14 @@
 """Operator 6: license scans by ordered signature rules, DataFrame functions only.
 
-A text is folded to lower-case words. Rules are regular expressions over the words joined by spaces, made from families
-of licenses and wordings (notice, identifier, title, mention). Keywords are derived from the rules: every match of
-a rule has one of its own, and a text is scanned if it has any of them. Detections are ordered by start, longest first, then priority; one that lies within an earlier
-one is suppressed. Everything happens within the row: no shuffle.
+A text is folded to lower-case words. The rules (license_rules) are regular expressions over the words joined by spaces:
+identifiers, sentences of license texts, notices and titles, in this order of priority. A text is scanned if it has one
+of the words that stand for the rules' keywords, and a rule is tried if its whole keyword is in the text; keywords are
+marked in the rules, and no match lacks its own. Detections that lie within one another exclude each other: the one of
+the higher priority stands, of equal ones the longer, then the earlier in the order of rules. Detections that merely
+overlap both stand. A level of priority is settled at a time, by running maxima over the detections of a text, so the
+time is in proportion to their number (times its logarithm).
+
+Only detections are shuffled, by text; texts are not moved.
 
 Edge cases: a null or empty text has no words, no labels and the score 0; repeated rows are scanned row by row; an empty
 table gives an empty result.
@@ -13,93 +18,116 @@ from __future__ import annotations
 
 import re
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .license_rules import FAMILIES
+from .store import written
+
 #: Base phrases and their labels; these always stand.
 PHRASES = (("gnu general public license", "gpl"), ("apache license", "apache"), ("cc by", "cc-by"), ("mit license", "mit"))
+#: What a notice says before the name of a license.
+VERBS = ("licensed", "relicensed", "sublicensed", "released", "distributed", "redistributed", "available", "published")
+#: Priority of each kind of rule, and how sure a detection is.
+KINDS = {"identifier": (4, 1.0), "body": (3, 0.95), "notice": (2, 0.9), "title": (1, 0.7)}
 
-#: Label, names as words (alternatives by |), identifier words.
-FAMILIES = (
-    ("mit", "mit", "mit"), ("apache", "apache|apache software", "apache"), ("gpl", "gnu general public|gnu gpl|gpl", "gpl"), ("lgpl", "gnu lesser general public|gnu library general public|lgpl", "lgpl"),
-    ("agpl", "gnu affero general public|affero general public|agpl", "agpl"), ("bsd", "bsd|berkeley software distribution|2 clause bsd|3 clause bsd|simplified bsd|new bsd|modified bsd", "bsd"),
-    ("mpl", "mozilla public|mpl", "mpl"), ("epl", "eclipse public|epl", "epl"), ("cddl", "common development and distribution|cddl", "cddl"), ("cc-by", "creative commons attribution|cc by", "cc by"),
-    ("cc-by-sa", "creative commons attribution share ?alike|cc by sa", "cc by sa"), ("cc-by-nc", "creative commons attribution non ?commercial|cc by nc", "cc by nc"), ("cc-by-nd", "creative commons attribution no ?derivatives|cc by nd", "cc by nd"),
-    ("cc-by-nc-sa", "creative commons attribution non ?commercial share ?alike|cc by nc sa", "cc by nc sa"), ("cc0", "cc0|creative commons zero", "cc0"), ("isc", "isc|internet systems consortium", "isc"),
-    ("zlib", "zlib|zlib libpng", "zlib"), ("boost", "boost software", "bsl"), ("artistic", "artistic|perl artistic", "artistic"), ("unlicense", "unlicense", "unlicense"), ("wtfpl", "wtfpl|do what the fuck you want to public", "wtfpl"),
-    ("ofl", "sil open font|open font|ofl", "ofl"), ("psf", "python software foundation|psf", "psf"), ("php", "php", "php"), ("ruby", "ruby", "ruby"), ("postgresql", "postgresql", "postgresql"),
-    ("openssl", "openssl|ssleay", "openssl"), ("ijg", "independent jpeg group", "ijg"), ("x11", "x11|x consortium|mit x11", "x11"), ("curl", "curl", "curl"), ("odbl", "open database|odbl", "odbl"),
-    ("eupl", "european union public|eupl", "eupl"), ("ms-pl", "microsoft public|ms pl", "ms pl"), ("ms-rl", "microsoft reciprocal|ms rl", "ms rl"), ("afl", "academic free|afl", "afl"), ("osl", "open software|osl", "osl"),
-    ("cpl", "common public", "cpl"), ("ipl", "ibm public", "ipl"), ("npl", "netscape public|npl", "npl"), ("qpl", "q public|qt public|qpl", "qpl"), ("vim", "vim", "vim"), ("gfdl", "gnu free documentation|gfdl", "gfdl"),
-    ("sleepycat", "sleepycat", "sleepycat"), ("upl", "universal permissive|upl", "upl"), ("bsl", "business source", "busl"), ("sspl", "server side public|sspl", "sspl"), ("elastic", "elastic", "elastic"),
-    ("openrail", "openrail|open rail|responsible ai", "openrail"), ("llama", "llama community", "llama"), ("public-domain", "public domain", "public domain"),
-)
-#: wording, pattern around {n} (names) and {i} (identifier), priority, confidence
-WORDINGS = (
-    ("identifier", "spdx licen[cs]e identifier {i}(?: \\d{1,2}){0,3}(?: only| or later)?", 4, 1.0),
-    ("notice", "(?:licensed|released|distributed|available|published|provided|redistributed|offered|covered) (?:under|by|subject to) (?:(?:the|a|an|terms|conditions|and|of) ){0,6}(?:{n})(?: (?:public )?licen[cs]e)?(?: (?:version |v ?)?\\d{1,2}(?: \\d{1,2}){0,2})?", 3, 0.95),
-    ("title", "(?:the )?(?:{n})(?: style)? licen[cs]e(?: (?:version |v ?)\\d{1,2}(?: \\d{1,2}){0,2})?", 2, 0.85),
-    ("version", "(?:{n}) (?:version |v ?)\\d{1,2}(?: \\d{1,2}){0,2}", 2, 0.7),
-    ("pointer", "(?:see|read|refer to|copy of|text of) (?:the )?(?:{n}) (?:licen[cs]e )?(?:text|file|terms|deed|details)", 1, 0.6),
-)
-
-
-def keywords(names: str) -> tuple[str, ...]:
-    """For each alternative its longest literal part, with a space at the ends where its words end; every match of the names has one."""
-    return tuple(sorted({max(re.split(r" ?\w?\?|(?<=\?)", f" {x} "), key=len) if "?" in x else f" {x} " for x in names.split("|")}))
-
-
-def rules() -> list[tuple[str, tuple[str, ...], str, int, float]]:
-    """(label, keywords, pattern, priority, confidence), in order of priority; one for each family and wording."""
-    out = [(label, keywords(names if "{n}" in p else ident), " " + p.replace("{n}", names).replace("{i}", ident) + "(?= )", priority, sure) for _, p, priority, sure in WORDINGS for label, names, ident in FAMILIES]
-    return sorted(out, key=lambda r: (-r[3], r[0], r[2]))
+WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 
 
-WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
-_GAP = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
+def _rule(kind: str, label: str, marked: str, words: tuple[str, ...] = ()) -> tuple:
+    """(label, keyword with the spaces at its ends, words one of which every match has, pattern, priority, confidence)."""
+    before, key, after = re.fullmatch(r"(.*?)\[(.+?)\](.*)", marked).groups()
+    assert re.fullmatch("[a-z0-9 ]+", key), marked
+    whole = not after or after.startswith(" ") and not after.startswith(" ?")
+    if not words:
+        words = ("license", "licence") if not whole and key.endswith("licen") else (max(key.split() if whole else key.split()[:-1], key=len),)
+    return label, f" {key} " if whole else f" {key}", words, f" {before}{key}{after}(?= )", *KINDS[kind]
+
 
+def rules() -> list[tuple]:
+    """All rules by priority, label and pattern."""
+    out = []
+    for label, ident, titles, bodies in FAMILIES:
+        out.append(_rule("identifier", label, rf"[spdx] licen(?:s|c)e identifier {ident}(?: \d{{1,2}}){{0,3}}(?: only| or later)?"))
+        out.append(_rule("notice", label, rf"(?:{'|'.join(VERBS)}) under (?:(?:the|a|an|terms|conditions|and|of) ){{0,6}}[{ident}](?: (?:version |v ?)?\d{{1,2}}(?: \d{{1,2}}){{0,2}})?(?: licen(?:s|c)e)?", VERBS))
+        out += [_rule("title", label, t) for t in titles] + [_rule("body", label, b) for b in bodies]
+    return sorted(out, key=lambda r: (-r[4], r[0], r[3]))
 
-def text_gate() -> str:
-    """A pattern for texts as they are: any keyword of any rule or any base phrase, words apart by what is no word."""
-    edge = WORD[:-1]
-    known = {k for r in rules() for k in r[1]} | {f" {p} " for p, _ in PHRASES}
-    assert all(k.startswith(" ") for k in known)
-    # a keyword that another one begins needs no test of its own
-    least = [k for k in sorted(known) if not any(k != o and k.startswith(o) for o in known)]
-    return f"(?i)(?<!{edge})(?:" + "|".join(_GAP.join(k.split()) + (f"(?!{edge})" if k.endswith(" ") else "") for k in least) + ")"
+
+def stems() -> list[str]:
+    """Words of which a text has one if any rule or base phrase can match."""
+    return sorted({w for r in rules() for w in r[2]} | {max(p.split(), key=len) for p, _ in PHRASES})
 
 
 def _q(s: str) -> str:
     return "'" + s.replace("\\", "\\\\").replace("'", "\\'") + "'"
 
 
+def _strings(words) -> str:
+    return f"array({', '.join(map(_q, words))})"
+
+
+def scan(docs: DataFrame, gated: bool = True) -> DataFrame:
+    """(rid, doc_id, n_words, n): a row for each row of docs; n holds the words of those that pass the gate, each between spaces, else null."""
+    # lower() may change letters that are not ASCII, but neither the bounds of words nor ASCII words; it serves the count and the gate only
+    first = docs.select(F.monotonically_increasing_id().alias("rid"), "doc_id", F.coalesce("text", F.lit("")).alias("t"))
+    first = first.withColumn("w", F.expr(f"regexp_extract_all(lower(t), {_q(WORD)}, 0)"))
+    folded = f"concat(' ', array_join(regexp_extract_all(translate(t, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), {_q(WORD)}, 0), ' '), ' ')"
+    gate = f"arrays_overlap(w, {_strings(stems())})" if gated else "size(w) > 0"
+    return written(first.select("rid", "doc_id", F.size("w").cast("bigint").alias("n_words"), F.expr(f"case when {gate} then {folded} end").alias("n")), "license_words")
+
+
+def detections(scanned: DataFrame, gated: bool = True) -> DataFrame:
+    """(rid, start, stop, label, priority, sure, rank) of all matches, places in the folded text; rank: the rule's place in the order."""
+    table = "array(" + ", ".join(f"named_struct('rank', {i}, 'key', {_q(k)}, 'rx', {_q(p)}, 'label', {_q(a)}, 'priority', {r}, 'sure', {s}D)" for i, (a, k, _, p, r, s) in enumerate(rules())) + ")"
+    tried = f"filter({table}, r -> contains(n, r.key))" if gated else table
+    rows = scanned.filter("n is not null").select("rid", "n", F.explode(F.expr(tried)).alias("r"))
+    # pieces and matches alternate; the piece behind the last match has no match
+    pairs = "filter(zip_with(split(n, r.rx, -1), regexp_extract_all(n, r.rx, 0), (p, m) -> named_struct('p', length(p), 'm', length(m))), x -> x.m is not null)"
+    rows = rows.select("rid", "r", F.posexplode(F.expr(pairs)).alias("i", "x"))
+    stop = F.sum(F.col("x.p") + F.col("x.m")).over(Window.partitionBy("rid", "r.rank").orderBy("i").rowsBetween(Window.unboundedPreceding, 0))
+    rows = rows.withColumn("stop", stop)
+    return rows.select("rid", (F.col("stop") - F.col("x.m")).alias("start"), "stop", "r.label", "r.priority", "r.sure", "r.rank")
+
+
+def suppressed(found: DataFrame) -> DataFrame:
+    """The detections that stand: found without those that lie within, or hold, one of higher precedence that stands."""
+    text = Window.partitionBy("rid")
+    # sorted like this, what may hold a detection comes before it and what it may hold comes after it; both frames grow from one end, which takes one pass
+    ahead = text.orderBy("start", F.col("stop").desc(), F.col("priority").desc(), "rank").rowsBetween(Window.unboundedPreceding, -1)
+    behind = text.orderBy(F.col("start").desc(), "stop", "priority", F.col("rank").desc()).rowsBetween(Window.unboundedPreceding, -1)
+    rows = found.withColumn("stands", F.lit(False))
+    for level in sorted({p for p, _ in KINDS.values()}, reverse=True):
+        mine = F.col("priority") == level
+        # against those of higher levels that stand: held by one, or holding one; a tie of places may stand on either side
+        held = F.max(F.when(F.col("stands"), F.col("stop"))).over(ahead) >= F.col("stop")
+        holds = F.min(F.when(F.col("stands"), F.col("stop"))).over(behind) <= F.col("stop")
+        rows = rows.withColumn("open", mine & ~F.coalesce(held, F.lit(False)) & ~F.coalesce(holds, F.lit(False)))
+        # among those of this level: held by a longer one, or by an earlier rule of the same places
+        within = F.max(F.when(F.col("open"), F.col("stop"))).over(ahead) >= F.col("stop")
+        rows = rows.withColumn("stands", F.col("stands") | (F.col("open") & ~F.coalesce(within, F.lit(False))))
+    return rows.filter("stands").drop("stands", "open")
+
+
 def detect(docs: DataFrame, gated: bool = True) -> DataFrame:
     """The columns of the query for each row of docs, and `detections`: what stands after suppression. gated: False tries every rule on every text, with the same result."""
-    gate = f"t rlike {_q(text_gate())}" if gated else "true"
-    low = "translate(t, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
-    none = "cast(array() as array<string>)"
-    first = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("t"))
-    first = first.select("doc_id", F.expr(f"cast(regexp_count(t, {_q(WORD)}) as bigint)").alias("n_words"), F.expr(f"case when {gate} then regexp_extract_all({low}, {_q(WORD)}, 0) else {none} end").alias("w"))
+    table = scan(docs, gated)
+    found = suppressed(detections(table, gated)).groupBy("rid").agg(F.array_sort(F.collect_list(F.struct("start", "stop", "label", "sure"))).alias("detections"), F.max("sure").alias("sure"))
 
     def starts(phrase: str, label: str) -> str:
-        test = " and ".join(f"get(w, i + {k}) = {_q(x)}" for k, x in enumerate(phrase.split()))
-        return f"transform(filter(sequence(0, size(w) - 1), i -> {test}), i -> named_struct('i', i, 'label', {_q(label)}))"
-
-    places = "if(size(w) = 0, cast(array() as array<struct<i:int,label:string>>), concat(" + ", ".join(starts(*p) for p in PHRASES) + "))"
-    table = "array(" + ", ".join(f"named_struct('label', {_q(a)}, 'keys', array({', '.join(map(_q, k))}), 'rx', {_q(p)}, 'rank', {r}, 'sure', {s}D)" for a, k, p, r, s in rules()) + ")"
-    walk = """aggregate(zip_with(slice(split(n, r.rx, -1), 1, size(regexp_extract_all(n, r.rx, 0))), regexp_extract_all(n, r.rx, 0), (p, m) -> named_struct('p', length(p), 'm', length(m))),
-        named_struct('at', 0, 'out', cast(array() as array<struct<start:int,back:int,rank:int,label:string,sure:double,stop:int>>)),
-        (a, x) -> named_struct('at', a.at + x.p + x.m, 'out', concat(a.out, array(named_struct('start', a.at + x.p, 'back', -(a.at + x.p + x.m), 'rank', -r.rank, 'label', r.label, 'sure', r.sure, 'stop', a.at + x.p + x.m)))), a -> a.out)"""
-    own = "exists(r.keys, k -> contains(n, k)) and " if gated else ""
-    found = f"if(size(w) = 0, cast(array() as array<struct<start:int,back:int,rank:int,label:string,sure:double,stop:int>>), array_sort(flatten(transform(filter({table}, r -> {own}n rlike r.rx), r -> {walk}))))"
-    second = first.select("doc_id", "n_words", F.expr(places).alias("b"), F.expr("if(size(w) = 0, '', concat(' ', array_join(w, ' '), ' '))").alias("n"), "w")
-    second = second.select("doc_id", "n_words", "b", F.expr(found).alias("all_found"))
-    kept = """aggregate(all_found, named_struct('far', -1, 'out', cast(array() as array<struct<start:int,back:int,rank:int,label:string,sure:double,stop:int>>)),
-        (a, x) -> if(x.stop <= a.far, a, named_struct('far', greatest(a.far, x.stop), 'out', concat(a.out, array(x)))), a -> a.out)"""
-    third = second.select("doc_id", "n_words", "b", F.expr(f"transform({kept}, x -> named_struct('start', x.start, 'stop', x.stop, 'label', x.label, 'sure', x.sure))").alias("detections"))
+        test = " and ".join(f"get(v, i + {k}) = {_q(x)}" for k, x in enumerate(phrase.split()))
+        return f"transform(filter(sequence(0, size(v) - 1), i -> {test}), i -> named_struct('i', i, 'label', {_q(label)}))"
+
+    # the words are bound once as `v`
+    places = f"element_at(transform(array(split(trim(n), ' ')), v -> concat({', '.join(starts(*p) for p in PHRASES)})), 1)"
+    scanned = table.filter("n is not null").select("rid", "doc_id", "n_words", F.expr(places).alias("b")).join(found, "rid", "left")
     base = "array_sort(array_distinct(transform(b, x -> x.label)))"
-    return third.select(
+    own = "coalesce(transform(detections, x -> x.label), cast(array() as array<string>))"
+    rows = scanned.select(
         "doc_id", "n_words", F.expr("cast(size(b) as bigint)").alias("n_base"), F.expr("cast(array_min(transform(b, x -> x.i)) as bigint)").alias("first_word"), F.expr("cast(array_max(transform(b, x -> x.i)) as bigint)").alias("last_word"),
-        F.expr(f"array_join({base}, ',')").alias("base_labels"), F.expr(f"array_join(array_sort(array_union({base}, transform(detections, x -> x.label))), ',')").alias("labels"),
-        F.expr("greatest(coalesce(array_max(transform(detections, x -> x.sure)), 0D), if(size(b) > 0, 0.5D, 0D))").alias("score"), "detections",
+        F.expr(f"array_join({base}, ',')").alias("base_labels"), F.expr(f"array_join(array_sort(array_union({base}, {own})), ',')").alias("labels"),
+        F.expr("greatest(coalesce(sure, 0D), if(size(b) > 0, 0.5D, 0D))").alias("score"), "detections",
     )
+    empty = F.lit(None).cast(rows.schema["detections"].dataType)
+    rest = table.filter("n is null").select("doc_id", "n_words", F.lit(0).cast("bigint").alias("n_base"), *(F.lit(None).cast("bigint").alias(c) for c in ("first_word", "last_word")), F.lit("").alias("base_labels"), F.lit("").alias("labels"), F.lit(0.0).alias("score"), empty.alias("detections"))
+    return rows.unionByName(rest).withColumn("detections", F.coalesce("detections", F.array().cast(rows.schema["detections"].dataType)))
