@@ -68,19 +68,20 @@ def _strings(words) -> str:
 
 
 def scan(docs: DataFrame, gated: bool = True) -> DataFrame:
-    """(rid, doc_id, n_words, n): a row for each row of docs; n holds the words of those that pass the gate, each between spaces, else null."""
-    # lower() may change letters that are not ASCII, but neither the bounds of words nor ASCII words; it serves the count and the gate only
+    """(rid, doc_id, n_words, n, held): a row for each row of docs; of those that pass the gate, n is the words, each between spaces, and held which of the rules' words it has; else both are null."""
     first = docs.select(F.monotonically_increasing_id().alias("rid"), "doc_id", F.coalesce("text", F.lit("")).alias("t"))
-    first = first.withColumn("w", F.expr(f"regexp_extract_all(lower(t), {_q(WORD)}, 0)"))
-    folded = f"concat(' ', array_join(regexp_extract_all(translate(t, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), {_q(WORD)}, 0), ' '), ' ')"
-    gate = f"arrays_overlap(w, {_strings(stems())})" if gated else "size(w) > 0"
-    return written(first.select("rid", "doc_id", F.size("w").cast("bigint").alias("n_words"), F.expr(f"case when {gate} then {folded} end").alias("n")), "license_words")
+    # lower() takes letters beyond ASCII too, which no rule names; two of them become ASCII letters, so texts that have these are folded letter by letter
+    first = first.withColumn("w", F.expr(f"regexp_extract_all(lower(t), {_q(WORD)}, 0)")).withColumn("held", F.expr(f"array_intersect(w, {_strings(stems())})"))
+    folded = f"case when t rlike '[\\u0130\\u212A]' then regexp_extract_all(translate(t, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), {_q(WORD)}, 0) else w end"
+    passes = "size(held) > 0" if gated else "size(w) > 0"
+    columns = [F.size("w").cast("bigint").alias("n_words"), F.expr(f"case when {passes} then concat(' ', array_join({folded}, ' '), ' ') end").alias("n"), F.expr(f"case when {passes} then held end").alias("held")]
+    return written(first.select("rid", "doc_id", *columns), "license_words")
 
 
 def detections(scanned: DataFrame, gated: bool = True) -> DataFrame:
     """(rid, start, stop, label, priority, sure, rank) of all matches, places in the folded text; rank: the rule's place in the order."""
-    table = "array(" + ", ".join(f"named_struct('rank', {i}, 'key', {_q(k)}, 'rx', {_q(p)}, 'label', {_q(a)}, 'priority', {r}, 'sure', {s}D)" for i, (a, k, _, p, r, s) in enumerate(rules())) + ")"
-    tried = f"filter({table}, r -> contains(n, r.key))" if gated else table
+    table = "array(" + ", ".join(f"named_struct('rank', {i}, 'words', {_strings(w)}, 'key', {_q(k)}, 'rx', {_q(p)}, 'label', {_q(a)}, 'priority', {r}, 'sure', {s}D)" for i, (a, k, w, p, r, s) in enumerate(rules())) + ")"
+    tried = f"filter({table}, r -> arrays_overlap(held, r.words) and contains(n, r.key))" if gated else table
     rows = scanned.filter("n is not null").select("rid", "n", F.explode(F.expr(tried)).alias("r"))
     # pieces and matches alternate; the piece behind the last match has no match
     pairs = "filter(zip_with(split(n, r.rx, -1), regexp_extract_all(n, r.rx, 0), (p, m) -> named_struct('p', length(p), 'm', length(m))), x -> x.m is not null)"
