@@ -67,15 +67,27 @@ def _strings(words) -> str:
     return f"array({', '.join(map(_q, words))})"
 
 
+def _places() -> str:
+    """SQL: the starts of the base phrases in the array of words `v`, with their labels."""
+
+    def starts(phrase: str, label: str) -> str:
+        test = " and ".join(f"get(v, i + {k}) = {_q(x)}" for k, x in enumerate(phrase.split()))
+        return f"transform(filter(sequence(0, size(v) - 1), i -> {test}), i -> named_struct('i', i, 'label', {_q(label)}))"
+
+    return f"concat({', '.join(starts(*p) for p in PHRASES)})"
+
+
 def scan(docs: DataFrame, gated: bool = True) -> DataFrame:
-    """(rid, doc_id, n_words, n, held): a row for each row of docs; of those that pass the gate, n is the words, each between spaces, and held which of the rules' words it has; else both are null."""
+    """(rid, doc_id, n_words, n, held, b): a row for each row of docs; of those that pass the gate, n is the words, each between spaces, held which of the rules' words it has and b the places of base phrases; else they are null."""
     first = docs.select(F.monotonically_increasing_id().alias("rid"), "doc_id", F.coalesce("text", F.lit("")).alias("t"))
     # lower() takes letters beyond ASCII too, which no rule names; two of them become ASCII letters, so texts that have these are folded letter by letter
     first = first.withColumn("w", F.expr(f"regexp_extract_all(lower(t), {_q(WORD)}, 0)")).withColumn("held", F.expr(f"array_intersect(w, {_strings(stems())})"))
     folded = f"case when t rlike '[\\u0130\\u212A]' then regexp_extract_all(translate(t, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), {_q(WORD)}, 0) else w end"
     passes = "size(held) > 0" if gated else "size(w) > 0"
-    columns = [F.size("w").cast("bigint").alias("n_words"), F.expr(f"case when {passes} then concat(' ', array_join({folded}, ' '), ' ') end").alias("n"), F.expr(f"case when {passes} then held end").alias("held")]
-    return written(first.select("rid", "doc_id", *columns), "license_words")
+    # the words are bound once as `v`
+    read = f"case when {passes} then element_at(transform(array({folded}), v -> named_struct('n', concat(' ', array_join(v, ' '), ' '), 'held', held, 'b', {_places()})), 1) end"
+    first = first.select("rid", "doc_id", F.size("w").cast("bigint").alias("n_words"), F.expr(read).alias("x"))
+    return written(first.select("rid", "doc_id", "n_words", "x.n", "x.held", "x.b"), "license_words")
 
 
 def detections(scanned: DataFrame, gated: bool = True) -> DataFrame:
@@ -114,21 +126,12 @@ def detect(docs: DataFrame, gated: bool = True) -> DataFrame:
     """The columns of the query for each row of docs, and `detections`: what stands after suppression. gated: False tries every rule on every text, with the same result."""
     table = scan(docs, gated)
     found = suppressed(detections(table, gated)).groupBy("rid").agg(F.array_sort(F.collect_list(F.struct("start", "stop", "label", "sure"))).alias("detections"), F.max("sure").alias("sure"))
-
-    def starts(phrase: str, label: str) -> str:
-        test = " and ".join(f"get(v, i + {k}) = {_q(x)}" for k, x in enumerate(phrase.split()))
-        return f"transform(filter(sequence(0, size(v) - 1), i -> {test}), i -> named_struct('i', i, 'label', {_q(label)}))"
-
-    # the words are bound once as `v`
-    places = f"element_at(transform(array(split(trim(n), ' ')), v -> concat({', '.join(starts(*p) for p in PHRASES)})), 1)"
-    scanned = table.filter("n is not null").select("rid", "doc_id", "n_words", F.expr(places).alias("b")).join(found, "rid", "left")
+    rows = table.select("rid", "doc_id", "n_words", "b").join(found, "rid", "left")
     base = "array_sort(array_distinct(transform(b, x -> x.label)))"
-    own = "coalesce(transform(detections, x -> x.label), cast(array() as array<string>))"
-    rows = scanned.select(
-        "doc_id", "n_words", F.expr("cast(size(b) as bigint)").alias("n_base"), F.expr("cast(array_min(transform(b, x -> x.i)) as bigint)").alias("first_word"), F.expr("cast(array_max(transform(b, x -> x.i)) as bigint)").alias("last_word"),
-        F.expr(f"array_join({base}, ',')").alias("base_labels"), F.expr(f"array_join(array_sort(array_union({base}, {own})), ',')").alias("labels"),
-        F.expr("greatest(coalesce(sure, 0D), if(size(b) > 0, 0.5D, 0D))").alias("score"), "detections",
+    some = lambda x: f"coalesce({x}, cast(array() as array<string>))"
+    none = rows.schema["detections"].dataType.simpleString()
+    return rows.select(
+        "doc_id", "n_words", F.expr("cast(coalesce(size(b), 0) as bigint)").alias("n_base"), F.expr("cast(array_min(transform(b, x -> x.i)) as bigint)").alias("first_word"), F.expr("cast(array_max(transform(b, x -> x.i)) as bigint)").alias("last_word"),
+        F.expr(f"array_join({some(base)}, ',')").alias("base_labels"), F.expr(f"array_join(array_sort(array_union({some(base)}, {some('transform(detections, x -> x.label)')})), ',')").alias("labels"),
+        F.expr("greatest(coalesce(sure, 0D), if(coalesce(size(b), 0) > 0, 0.5D, 0D))").alias("score"), F.expr(f"coalesce(detections, cast(array() as {none}))").alias("detections"),
     )
-    empty = F.lit(None).cast(rows.schema["detections"].dataType)
-    rest = table.filter("n is null").select("doc_id", "n_words", F.lit(0).cast("bigint").alias("n_base"), *(F.lit(None).cast("bigint").alias(c) for c in ("first_word", "last_word")), F.lit("").alias("base_labels"), F.lit("").alias("labels"), F.lit(0.0).alias("score"), empty.alias("detections"))
-    return rows.unionByName(rest).withColumn("detections", F.coalesce("detections", F.array().cast(rows.schema["detections"].dataType)))
