@@ -284,13 +284,19 @@ def test_decontamination_by_window(spark):
     assert (got[3]["n_hit"], got[3]["items_sha256"]) == (4, sha("10,2")) and (got[4]["n_hit"], got[4]["n_items"]) == (2, 0) and got[5]["n_words"] == 0
 
 
-def test_decontamination_in_blocks(spark):
+def test_decontamination_in_blocks(spark, odd):
     docs, bench = spark.read.parquet(f"{D}/documents.parquet"), spark.read.parquet(f"{D}/benchmark.parquet")
-    blocks = decontam.pattern_blocks(bench, block=100)
-    assert len(blocks) > 3
-    one, many = decontam._scanner(decontam.pattern_blocks(bench)), decontam._scanner(blocks)
-    for r in docs.collect():
-        assert one(r["text"].encode()) == many(r["text"].encode())
+    assert 1 < decontam.pattern_table(bench, block=400)[1] < 8
+    one, many = decontam.overlaps(docs, bench), decontam.overlaps(docs, bench, block=400)
+    assert one.columns == many.columns and sorted(map(tuple, one.collect())) == sorted(map(tuple, many.collect()))
+    clean = {r["doc_id"] for r in one.collect() if not r["contaminated"]}
+    assert {r["doc_id"] for r in decontam.drop_contaminated(docs, bench, block=400).collect()} == clean and len(clean) < docs.count()
+    items = spark.createDataFrame([(1, "same text second line"), (2, "SAME text, second line"), (None, "Größe Größe")], "item_id int, text string")
+    for block in (1, 100):
+        got = sorted((r["doc_id"], r["n_hit"], r["n_items"]) for r in decontam.overlaps(odd, items, block=block).collect() if r["contaminated"])
+        assert got == [(4, 4, 2), (4, 4, 2), (5, 4, 2), (7, 3000, 0)]
+        left = decontam.drop_contaminated(odd, items, block=block)
+        assert left.columns == odd.columns and sorted((r["doc_id"] or 0) for r in left.collect()) == [0, 1, 3, 6, 8, 9, 10, 11]
 
 
 def greedy(pieces, word):
