@@ -1,7 +1,8 @@
 """Operator 3: lexical retrieval packing.
 
-Documents become token ids (16 bits each) with an end id and are dealt to shards of about SHARD_TOKENS tokens. Leading
-whole windows of a long document are sequences of their own. The rest of a shard's documents form an inverted BM25
+Documents become token ids (16 bits each) with an end id. They are dealt by their rarest ids, so that documents with
+rare words in common meet in a shard: ranges of these are partitions (many documents with the same ones are divided by
+a hash), and a partition in that order is cut into shards of about SHARD_TOKENS tokens. Leading whole windows of a long document are sequences of their own. The rest of a shard's documents form an inverted BM25
 index over token ids, weighted by document frequencies over the whole corpus; the table of those frequencies is bounded
 by the vocabulary. Each seed takes its best unused neighbours in turn; the one that overflows is cut at the window's end
 and its tail stays in the pool. What is left at the end of a shard is cut at powers of two, so nothing is padded.
@@ -17,7 +18,6 @@ import re
 import zlib
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -27,6 +27,8 @@ from .store import written
 WINDOW = 4096
 END = 2
 SHARD_TOKENS = 1_000_000
+#: Shards in a partition.
+PART_SHARDS = 2
 K1, B = 1.2, 0.75
 #: Words whose ids a worker remembers; it keeps them from task to task.
 MEMORY = 350_000
@@ -79,35 +81,44 @@ def _ids_of(path: str) -> Ids:
     return Ids(path)
 
 
+def rare_ids(distinct: np.ndarray) -> int:
+    """The three largest of a document's distinct ids in one number, the largest first. A tokenizer joins frequent pairs first, so larger ids are rarer."""
+    top = distinct[:-4:-1].tolist() + [0] * 3
+    return top[0] << 32 | top[1] << 16 | top[2]
+
+
+_TERMS = 65536
+
+
 def tokenised(docs: DataFrame, tokenizer: str) -> DataFrame:
-    """(doc_id, n_tokens, ids): ids with the end id, 16 bits each."""
+    """(doc_id, n_tokens, ids, rare) of each document, ids with the end id, 16 bits each; and rows (term, n) with how many documents of a task hold a term, _TERMS and _TERMS + 1 standing for all documents and for tokens."""
+    names = ["doc_id", "n_tokens", "ids", "rare", "term", "n"]
 
     def run(batches):
-        table, end = _ids_of(tokenizer), np.array([END], dtype="<u2").tobytes()
+        table, end, held = _ids_of(tokenizer), np.array([END], dtype="<u2").tobytes(), np.zeros(_TERMS + 2, dtype=np.int64)
         for b in batches:
             ids = [table.of(t) + end for t in b.column("text").to_pylist()]
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([len(x) // 2 for x in ids], pa.int64()), pa.array(ids, pa.binary())], ["doc_id", "n_tokens", "ids"])
+            rare = []
+            for x in ids:
+                distinct = np.unique(np.frombuffer(x, "<u2"))
+                held[distinct] += 1
+                rare.append(rare_ids(distinct))
+            held[_TERMS:] += len(ids), sum(map(len, ids)) // 2
+            none = pa.nulls(len(ids), pa.int32()), pa.nulls(len(ids), pa.int64())
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([len(x) // 2 for x in ids], pa.int64()), pa.array(ids, pa.binary()), pa.array(rare, pa.int64()), *none], names)
+        at = np.flatnonzero(held)
+        none = [pa.nulls(len(at), t) for t in (pa.int64(), pa.int64(), pa.binary(), pa.int64())]
+        yield pa.RecordBatch.from_arrays([*none, pa.array(at.astype(np.int32)), pa.array(held[at])], names)
 
-    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(run, "doc_id bigint, n_tokens bigint, ids binary")
+    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(run, "doc_id bigint, n_tokens bigint, ids binary, rare bigint, term int, n bigint")
 
 
 def frequencies(table: DataFrame) -> tuple[int, int, np.ndarray]:
     """Documents, tokens, and in how many documents each id occurs, over all of the corpus."""
-
-    def run(batches):
-        total = np.zeros(65536 + 2, dtype=np.int64)
-        for b in batches:
-            for x in b.column("ids").to_pylist():
-                total[np.unique(np.frombuffer(x, "<u2"))] += 1
-                total[65536] += 1
-                total[65537] += len(x) // 2
-        at = np.flatnonzero(total)
-        yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(total[at])], ["id", "n"])
-
-    got = table.select("ids").mapInArrow(run, "id int, n bigint").groupBy("id").agg(F.sum("n").alias("n")).toPandas()
-    total = np.zeros(65536 + 2, dtype=np.int64)
-    total[got["id"].to_numpy(dtype=np.int64)] = got["n"].to_numpy(dtype=np.int64)
-    return int(total[65536]), int(total[65537]), total[:65536]
+    got = table.filter("term is not null").groupBy("term").agg(F.sum("n").alias("n")).toPandas()
+    total = np.zeros(_TERMS + 2, dtype=np.int64)
+    total[got["term"].to_numpy(dtype=np.int64)] = got["n"].to_numpy(dtype=np.int64)
+    return int(total[_TERMS]), int(total[_TERMS + 1]), total[:_TERMS]
 
 
 def _index(tails: list[np.ndarray], idf: np.ndarray, mean: float):
@@ -188,19 +199,34 @@ def pack(docs: DataFrame, tokenizer: str, window: int = WINDOW, shard_tokens: in
     n_docs, n_tokens, df = frequencies(table)
     idf = np.log1p((n_docs - df + 0.5) / (df + 0.5))
     stats = spark.sparkContext.broadcast((idf, n_tokens / max(n_docs, 1)))
-    shards = max(1, -(-n_tokens // shard_tokens))
+    names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "ids"]
 
-    def run(frame: pd.DataFrame) -> pd.DataFrame:
+    def shard(held: list[tuple], first: int) -> tuple[pa.RecordBatch, int]:
         idf, mean = stats.value
-        frame = frame.sort_values(["doc_id", "ids"], kind="stable", na_position="first").reset_index(drop=True)
-        ids = [np.frombuffer(x, "<u2") for x in frame["ids"]]
-        pieces = pack_shard(ids, idf, mean, window)
-        raw = [ids[d][s : s + n].astype("<u4").tobytes() for d, s, n, _, _ in pieces]
+        pieces = pack_shard([x for _, x in held], idf, mean, window)
+        raw = [held[d][1][s : s + n].astype("<u4").tobytes() for d, s, n, _, _ in pieces]
         d, s, n, q, o = (np.array(c, dtype=np.int64) for c in zip(*pieces))
-        out = pd.DataFrame({"doc_id": frame["doc_id"].to_numpy()[d], "start": s, "length": n, "ids_crc32": [zlib.crc32(r) for r in raw], "doc_tokens": frame["n_tokens"].to_numpy()[d], "sequence_id": (int(frame["shard"].iloc[0]) << 32) + q, "offset": o})
-        return out.assign(ids=raw) if with_ids else out
+        tokens = np.array([len(x) for _, x in held], dtype=np.int64)[d]
+        columns = [pa.array([held[i][0] for i in d.tolist()], pa.int64()), pa.array(s), pa.array(n), pa.array([zlib.crc32(r) for r in raw], pa.int64()), pa.array(tokens), pa.array(first + q), pa.array(o)]
+        columns += [pa.array(raw, pa.binary())] if with_ids else []
+        return pa.RecordBatch.from_arrays(columns, names[: len(columns)]), first + int(q.max()) + 1
 
-    no_id = -(2**63)  # pandas has no null among integers
-    dealt = table.withColumn("shard", F.pmod(F.xxhash64("doc_id", "ids"), F.lit(shards))).fillna({"doc_id": no_id})
+    def run(batches):
+        held, size, seq = [], 0, None
+        for b in batches:
+            for i, x, part in zip(b.column("doc_id").to_pylist(), b.column("ids").to_pylist(), b.column("part").to_pylist()):
+                seq = part << 32 if seq is None else seq
+                held.append((i, np.frombuffer(x, "<u2")))
+                size += len(x) // 2
+                if size >= shard_tokens:
+                    out, seq = shard(held, seq)
+                    held, size = [], 0
+                    yield out
+        if held:
+            yield shard(held, seq)[0]
+
+    parts = max(1, n_tokens // (PART_SHARDS * shard_tokens))
+    order = ["rare", F.xxhash64("doc_id", "ids")]
+    dealt = table.filter("term is null").select("doc_id", "ids", "rare").repartitionByRange(parts, *order).sortWithinPartitions(*order, "doc_id", "ids")
     schema = "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint" + ", ids binary" * with_ids
-    return dealt.groupBy("shard").applyInPandas(run, schema).withColumn("doc_id", F.nullif("doc_id", F.lit(no_id)))
+    return dealt.select("doc_id", "ids", F.spark_partition_id().cast("bigint").alias("part")).mapInArrow(run, schema)
