@@ -134,6 +134,18 @@ def _index(tails: list[np.ndarray], idf: np.ndarray, mean: float):
     return bounds, doc[order], weight[order], terms
 
 
+def _best_first(score: np.ndarray, few: int = 32):
+    """Places by falling score, equal ones in order; the best few are sorted first, the others only if they are asked for."""
+    if len(score) > 4 * few:
+        least = np.partition(score, len(score) - few)[len(score) - few]
+        first = np.flatnonzero(score >= least)
+        yield from first[np.argsort(-score[first], kind="stable")].tolist()
+        rest = np.flatnonzero(score < least)
+        yield from rest[np.argsort(-score[rest], kind="stable")].tolist()
+    else:
+        yield from np.argsort(-score, kind="stable").tolist()
+
+
 def pack_shard(ids: list[np.ndarray], idf: np.ndarray, mean: float, window: int = WINDOW) -> list[tuple[int, int, int, int, int]]:
     """(document, start, length, sequence, offset) of each piece."""
     out, seq, pool = [], 0, []
@@ -154,15 +166,17 @@ def pack_shard(ids: list[np.ndarray], idf: np.ndarray, mean: float, window: int
     for seed in range(len(pool)):
         while open_[seed]:
             current, room = [], window
-            runs = [slice(bounds[t], bounds[t + 1]) for t in terms[seed].tolist()]
-            score = np.bincount(np.concatenate([postings[r] for r in runs]), weights=np.concatenate([weights[r] for r in runs]), minlength=len(pool))
+            begin = bounds[terms[seed]]
+            size = bounds[terms[seed] + 1] - begin
+            run = np.repeat(begin - np.cumsum(size) + size, size) + np.arange(size.sum())
+            score = np.bincount(postings[run], weights=weights[run], minlength=len(pool))
             score[~open_] = -1.0
             score[seed] = np.inf
-            for near in np.argsort(-score, kind="stable"):
+            for near in _best_first(score):
                 if not room or score[near] < 0:
                     break
                 take = min(room, ends[near] - starts[near])
-                current.append((int(near), starts[near], take))
+                current.append((near, starts[near], take))
                 starts[near] += take
                 room -= take
                 if starts[near] == ends[near]:
