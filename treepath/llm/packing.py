@@ -27,8 +27,8 @@ from .store import written
 WINDOW = 4096
 END = 2
 SHARD_TOKENS = 1_000_000
-#: Shards in a partition.
-PART_SHARDS = 2
+#: Shards in a partition, unless that leaves cores without one.
+PART_SHARDS = 8
 K1, B = 1.2, 0.75
 #: Words whose ids a worker remembers; it keeps them from task to task.
 MEMORY = 350_000
@@ -239,7 +239,8 @@ def pack(docs: DataFrame, tokenizer: str, window: int = WINDOW, shard_tokens: in
         if held:
             yield shard(held, seq)[0]
 
-    parts = max(1, n_tokens // (PART_SHARDS * shard_tokens))
+    shards = n_tokens // shard_tokens
+    parts = max(1, shards // PART_SHARDS, min(shards, spark.sparkContext.defaultParallelism))
     order = ["rare", F.xxhash64("doc_id", "ids")]
     dealt = table.filter("term is null").select("doc_id", "ids", "rare").repartitionByRange(parts, *order).sortWithinPartitions(*order, "doc_id", "ids")
     schema = "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint" + ", ids binary" * with_ids
