@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from treepath.functions import hashing
 from treepath.functions import steps as S
 from treepath.operators import paths, relax, summaries, topk, units, updates
-from treepath.plans import catalog, experiments, relational, variants
+from treepath.plans import catalog, experiments, relational, variants, workload
 from treepath.sources.corpus import html_nodes, publish, quota_corpus
 from treepath.streaming import streams
 
@@ -168,6 +168,17 @@ def test_degrees_by_counts_equal_those_of_lists(spark):
     assert counts == lists and any(lists.values())
 
 
+def test_zipf_shares(spark):
+    n, draws = 1500, 60_000
+    table = spark.createDataFrame([(f"p{i:04}", 10_000 - i) for i in range(n)], "path string, freq bigint")
+    got = {r["path"]: r["count"] for r in workload.draw_zipf(table, draws).groupBy("path").count().collect()}
+    harmonic = sum(1 / r for r in range(1, n + 1))
+    for low, high in ((1, 2), (2, 5), (5, 20), (20, 42), (42, 200), (200, 700), (700, n + 1)):
+        share, want = sum(got.get(f"p{r - 1:04}", 0) for r in range(low, high)) / draws, sum(1 / r for r in range(low, high)) / harmonic
+        assert abs(share - want) < 5 * (want * (1 - want) / draws) ** 0.5, (low, high, share, want)
+    assert sum(got.values()) == draws and max(int(p[1:]) for p in got) > 1400
+
+
 def test_anchored_matches_are_all_matches(spark, roots):
     asked = spark.createDataFrame([(e,) for e in ("//line/r", "//*/f", "//order//f", "//*", "/account/*", "//place/*/nation_12", "//no_such_tag")], "expr string")
     every = asked.withColumn("rx", S.pattern(F.col("expr"))).join(F.broadcast(roots), F.expr("path rlike rx")).select("expr", "path", "freq")
@@ -212,7 +223,7 @@ def test_unit_state_is_the_sum_of_changes(spark, tmp_path):
 def test_answers_pay_their_own_gap(spark):
     roots = spark.createDataFrame([("a/b", 1), ("a/x/b", 10), ("a/x/y/b", 100)], "path string, freq bigint")
     q = spark.createDataFrame([(1, "//a/b")], "qid int, expr string")
-    dist = {g: {r["path"]: r["dist"] for r in paths.match_roots(every, roots).join(every, "expr").groupBy("path").agg(F.min("dist").alias("dist")).collect()} for g in ("fixed", "per_match") for every in [relax.lattice(q.withColumn("x", F.lit(0)), 2, gap_mode=g)]}
+    dist = {g: {r["path"]: r["dist"] for r in paths.match_roots(every, roots).join(every, "expr").groupBy("path").agg(F.min("dist").alias("dist")).collect()} for g in ("fixed", "per_match") for every in [relax.lattice(q.withColumn("x", F.lit(0)), gap_mode=g, deepest=4)]}
     assert dist["fixed"] == {"a/b": 0, "a/x/b": 1, "a/x/y/b": 1}
     assert dist["per_match"]["a/b"] == 0 and dist["per_match"]["a/x/b"] == 1
 

@@ -11,6 +11,11 @@ def md5_word(text: Column, word: int = 0) -> Column:
     return F.conv(F.substring(F.md5(text), 8 * word + 1, 8), 16, 10).cast("bigint")
 
 
+def md5_long(text: Column) -> Column:
+    """The first 60 bits of the md5 digest."""
+    return F.conv(F.substring(F.md5(text), 1, 15), 16, 10).cast("bigint")
+
+
 def positions(path: Column, m: int, h: int, fast: bool = False) -> Column:
     """h positions below m by double hashing; fast: from one xxhash64 instead of md5."""
     a, c = (F.pmod(F.xxhash64(path), F.lit(1 << 31)), F.pmod(F.shiftrightunsigned(F.xxhash64(path), 32), F.lit(1 << 31))) if fast else (md5_word(path, 0), md5_word(path, 1))

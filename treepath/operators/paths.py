@@ -41,13 +41,17 @@ def central_index(nodes: DataFrame, peers: int = PEERS, levels: int = LEVELS) ->
     return held.groupBy("path").agg(F.sum("freq").alias("freq"), F.sort_array(F.collect_set("peer_id")).alias("peer_ids"))
 
 
-def match_roots(asked: DataFrame, roots: DataFrame, *by: str) -> DataFrame:
-    """(expr, by..., path, freq): the root paths that each distinct expression reaches. Expressions meet the paths that hold their anchor by equality, so patterns
-    are tried on few of them; a path is tried once and not once for each owner. roots is a table of the size of the schema times the owners."""
-    held = roots.groupBy("path").agg(F.collect_list(F.struct(*by, "freq")).alias("held"))
-    keyed = held.withColumn("anchor", F.explode(F.array_append(F.array_distinct(F.split("path", "/")), F.lit(S.WILD))))
+def match_paths(asked: DataFrame, found: DataFrame) -> DataFrame:
+    """(expr, path): which of the distinct root paths each distinct expression reaches. Expressions meet the paths that hold their anchor by equality, so patterns are
+    tried on few of them. found: path, a table of the size of the schema."""
+    keyed = found.select("path", F.explode(F.array_append(F.array_distinct(F.split("path", "/")), F.lit(S.WILD))).alias("anchor"))
     rows = asked.select("expr").distinct().select("expr", S.pattern(F.col("expr")).alias("rx"), S.anchor(F.col("expr")).alias("anchor"))
-    return rows.join(F.broadcast(keyed), (rows["anchor"] == keyed["anchor"]) & F.expr("path rlike rx")).select("expr", "path", F.inline("held"))
+    return rows.join(keyed, (rows["anchor"] == keyed["anchor"]) & F.expr("path rlike rx")).select("expr", "path")
+
+
+def match_roots(asked: DataFrame, roots: DataFrame, *by: str) -> DataFrame:
+    """(expr, by..., path, freq): the root paths that each distinct expression reaches. A path is tried once and not once for each owner; owners are joined by equality."""
+    return match_paths(asked, roots.select("path").distinct()).join(roots.select(*by, "path", "freq"), "path").select("expr", *by, "path", "freq")
 
 
 def exact_matches(queries: DataFrame, roots: DataFrame, *by: str) -> DataFrame:
@@ -71,4 +75,4 @@ def route_peers(queries: DataFrame, index: DataFrame) -> DataFrame:
 def matching_docs(queries: DataFrame, nodes: DataFrame) -> DataFrame:
     """(qid, category, docs): documents with at least one answer, by way of the matching root paths."""
     paths = queries.select("qid", "expr").join(match_roots(queries, root_counts(nodes)), "expr").select("qid", "path")
-    return nodes.join(F.broadcast(paths), "path").select("qid", "category", "doc_id").distinct().groupBy("qid", "category").agg(F.count(F.lit(1)).alias("docs"))
+    return nodes.select("category", "doc_id", "path").join(paths, "path").select("qid", "category", "doc_id").distinct().groupBy("qid", "category").agg(F.count(F.lit(1)).alias("docs"))

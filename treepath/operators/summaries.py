@@ -14,8 +14,6 @@ from pyspark.sql import functions as F
 from ..functions.hashing import positions
 
 BUCKETS, BITS, HASHES = 4, 1024, 4
-#: Frequencies are rounded on a log scale above so many distinct ones, before boundaries are optimised.
-MAX_DISTINCT = 4096
 #: log2 policy: bits of frequency per bucket, the same for every summary, so that such summaries merge by adding.
 LOG_STEP = 5
 
@@ -28,33 +26,33 @@ def shape(sp: DataFrame, kind: str) -> tuple[DataFrame, list[str]]:
 
 
 def v_optimal(freq: np.ndarray, count: np.ndarray, b: int) -> np.ndarray:
-    """Bucket of each distinct frequency (ascending) so that the squared deviation from bucket means is least."""
+    """Bucket of each distinct frequency (ascending) so that the squared deviation from bucket means is least, by divide and conquer: the best last cut never goes back as more
+    frequencies come in, so the middle one halves the search of the others. Exact at every size; of equally good cuts the lowest."""
     n = len(freq)
     w, s, q = (np.append(0.0, np.cumsum(x)) for x in (count, count * freq, count * freq * freq))
-
-    def cost(i, j):  # of frequencies i .. j - 1
-        return (q[j] - q[i]) - (s[j] - s[i]) ** 2 / (w[j] - w[i])
-
-    best, cuts = np.array([0.0] + [cost(0, j) for j in range(1, n + 1)]), []
-    for _ in range(1, min(b, n)):
+    cost = lambda i, j: (q[j] - q[i]) - (s[j] - s[i]) ** 2 / (w[j] - w[i])  # noqa: E731  of frequencies i .. j - 1
+    best, cuts, most = np.append(0.0, cost(np.zeros(n, dtype=int), np.arange(1, n + 1))), [], min(b, n)
+    for r in range(2, most + 1):
         new, at = np.full(n + 1, np.inf), np.zeros(n + 1, dtype=int)
-        for j in range(1, n + 1):
-            i = np.arange(0 if j == 0 else 1, j) if j > 1 else np.arange(0, 1)
-            c = best[i] + np.where(i < j, (q[j] - q[i]) - (s[j] - s[i]) ** 2 / np.maximum(w[j] - w[i], 1e-300), np.inf)
-            k = int(np.argmin(c))
-            new[j], at[j] = c[k], i[k]
+        todo = [(r, n, r - 1, n - 1)]
+        while todo:
+            low, high, first, last = todo.pop()
+            j = (low + high) // 2
+            i = np.arange(first, min(j - 1, last) + 1)
+            c = best[i] + cost(i, j)
+            at[j], new[j] = i[(k := int(np.argmin(c)))], c[k]
+            todo += [(low, j - 1, first, at[j])] * (low < j) + [(j + 1, high, at[j], last)] * (j < high)
         cuts.append(at)
         best = new
     edge, bounds = n, [n]
     for at in reversed(cuts):
         edge = int(at[edge])
         bounds.append(edge)
-    bounds = sorted(set(bounds) - {0})
-    ascending = np.searchsorted(bounds, np.arange(n), side="right")
-    return len(bounds) - 1 - ascending  # bucket 0 has the largest frequencies
+    ascending = np.searchsorted(sorted(bounds), np.arange(n), side="right")
+    return most - 1 - ascending  # bucket 0 has the largest frequencies
 
 
-def assign_buckets(sp: DataFrame, policy: str = "equi_depth", b: int = BUCKETS, kind: str = "lhf") -> DataFrame:
+def assign_buckets(sp: DataFrame, policy: str = "v_optimal", b: int = BUCKETS, kind: str = "lhf") -> DataFrame:
     """Adds bucket; 0 holds the largest frequencies (but under log2, whose buckets are fixed ranges)."""
     rows, by = shape(sp, kind)
     w = Window.partitionBy(*by)
@@ -67,16 +65,16 @@ def assign_buckets(sp: DataFrame, policy: str = "equi_depth", b: int = BUCKETS,
         return rows.withColumn("bucket", F.least(F.lit(b - 1), F.floor((F.length(F.bin("freq")) - 1) / LOG_STEP)).cast("int"))
     if policy == "v_optimal":
         tally = rows.groupBy(*by, "freq").agg(F.count(F.lit(1)).alias("c"))
+        tally = tally.withColumn("r", F.row_number().over(w.orderBy(F.col("freq").desc()))).withColumn("of", F.count(F.lit(1)).over(w))
 
         def run(pdf: pd.DataFrame) -> pd.DataFrame:
-            f = pdf["freq"].to_numpy(dtype=np.float64)
-            if len(f) > MAX_DISTINCT:
-                f = np.exp2(np.round(np.log2(f) * 64) / 64)
-            distinct, at = np.unique(f, return_inverse=True)
-            return pdf.drop(columns="c").assign(bucket=v_optimal(distinct, np.bincount(at, weights=pdf["c"]), b)[at].astype("int32"))
+            pdf = pdf.sort_values("freq", kind="stable")
+            return pdf[[*by, "freq"]].assign(bucket=v_optimal(pdf["freq"].to_numpy(dtype=np.float64), pdf["c"].to_numpy(dtype=np.float64), b).astype("int32"))
 
         fields = ", ".join(f"{c} {rows.schema[c].dataType.simpleString()}" for c in (*by, "freq"))
-        bounds = tally.groupBy(*by).applyInPandas(run, f"{fields}, bucket int")
+        # most documents have no more frequencies than buckets: each is a bucket then
+        few = tally.filter(F.col("of") <= b).select(*by, "freq", (F.col("r") - 1).cast("int").alias("bucket"))
+        bounds = few.unionByName(tally.filter(F.col("of") > b).select(*by, "freq", "c").groupBy(*by).applyInPandas(run, f"{fields}, bucket int"))
         return rows.join(bounds, [*by, "freq"])
     raise ValueError(policy)
 
@@ -102,7 +100,7 @@ def words(cells_: DataFrame) -> DataFrame:
     return cells_.filter("cnt > 0").groupBy("owner", "level", "bucket", F.floor(F.col("pos") / 64).cast("int").alias("word")).agg(F.bit_or(bit).alias("bits"))
 
 
-def build(sp: DataFrame, kind: str = "lhf", policy: str = "equi_depth", b: int = BUCKETS, m: int = BITS, h: int = HASHES, value: str = "mean") -> tuple[DataFrame, DataFrame]:
+def build(sp: DataFrame, kind: str = "lhf", policy: str = "v_optimal", b: int = BUCKETS, m: int = BITS, h: int = HASHES, value: str = "mean") -> tuple[DataFrame, DataFrame]:
     """(cells, values) of a summary: kind 'fhf' flat, 'lhf' by length, 'blf' buckets first."""
     assigned = assign_buckets(sp, policy, b, kind)
     return cells(assigned, m, h), values(assigned, value, kind)
@@ -172,12 +170,13 @@ def estimate(queries: DataFrame, summary: tuple[DataFrame, DataFrame], kind: str
     else:
         asked = query_subpaths(queries, levels)
     need = asked.groupBy("qid").agg(F.count(F.lit(1)).alias("need"))
-    hits = probe(asked, cells_, m, h).join(vals, ["owner", "level", "bucket"])
+    # queries share many subpaths: each is probed once
+    hits = probe(asked.select(F.lit(0).alias("qid"), "level", "path").distinct(), cells_, m, h).drop("qid").join(vals, ["owner", "level", "bucket"])
     if kind == "blf":
-        whole = hits.groupBy("qid", "owner", "bucket").agg(F.count(F.lit(1)).alias("got"), F.min("value").alias("value")).join(need, "qid").filter("got = need")
+        whole = asked.join(hits, ["level", "path"]).groupBy("qid", "owner", "bucket").agg(F.count(F.lit(1)).alias("got"), F.min("value").alias("value")).join(need, "qid").filter("got = need")
         found = whole.groupBy("qid", "owner").agg(F.avg("value").alias("est"))
     else:
-        each = hits.groupBy("qid", "owner", "level", "path").agg(F.avg("value").alias("v"))
+        each = asked.join(hits.groupBy("owner", "level", "path").agg(F.avg("value").alias("v")), ["level", "path"])
         found = each.groupBy("qid", "owner").agg(F.count(F.lit(1)).alias("got"), F.min("v").alias("est")).join(need, "qid").filter("got = need").select("qid", "owner", "est")
     wild = queries.join(need, "qid", "left_anti").select("qid")
     total = vals.filter(F.col("level") == (F.lit(-1) if kind == "fhf" else F.lit(0))).groupBy("owner").agg(F.sum(F.col("value") * F.col("n_paths")).alias("est"))

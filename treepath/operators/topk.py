@@ -11,26 +11,32 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..sources.storage import stored
 from .paths import match_roots
-from .relax import MAX_DIST, lattice, relax, relax_on_filter, with_estimates
+from .relax import explore_roots, relax, relax_on_filter
 
 K = 20
 ENTRY = ("category", "doc_id", "path")
 
 
-def path_distances(queries: DataFrame, roots: DataFrame, k: int, by: str, max_dist: int = MAX_DIST, **options) -> DataFrame:
+def path_distances(queries: DataFrame, roots: DataFrame, k: int, by: str, **options) -> DataFrame:
     """(qid, by, path, dist): root paths within what each unit's relaxation selects."""
+    roots = stored(roots, "roots")
     summary = options.pop("summary", None)
-    chosen = relax_on_filter(queries, summary, k, by, max_dist, **options) if summary else relax(queries, roots, k, by, max_dist=max_dist, **options)
+    chosen = relax_on_filter(queries, summary, k, by, **options) if summary else relax(queries, roots, k, by, **options)
     return chosen.select("qid", by, "expr", "dist").join(match_roots(chosen, roots, by), ["expr", by]).groupBy("qid", by, "path").agg(F.min("dist").alias("dist"))
 
 
-def local_lists(queries: DataFrame, nodes: DataFrame, k: int = K, by: str = "unit_id", max_dist: int = MAX_DIST, **options) -> DataFrame:
-    """(qid, by, category, doc_id, path, n, dist, cum_n): each unit's k best, the last entry cut at k by multiplicity only in the sum. nodes carry column `by`."""
-    roots = nodes.groupBy(by, "path").agg(F.sum("n").alias("freq"))
-    near = path_distances(queries, roots, k, by, max_dist, **options)
+def local_lists(queries: DataFrame, nodes: DataFrame, k: int = K, by: str = "unit_id", **options) -> DataFrame:
+    """(qid, by, category, doc_id, path, n, dist, cum_n): each unit's k best, the last entry cut at k by multiplicity only in the sum. nodes carry column `by`.
+    Counts by path say at which distance a unit's list is full; only paths up to there are joined to the nodes."""
+    roots = stored(nodes.groupBy(by, "path").agg(F.sum("n").alias("freq")), "roots")
+    near = path_distances(queries, roots, k, by, **options).join(roots, [by, "path"])
+    reach = Window.partitionBy("qid", by).orderBy("dist")
+    before = F.sum("freq").over(reach.rangeBetween(Window.unboundedPreceding, -1))
+    near = near.withColumn("before", F.coalesce(before, F.lit(0))).filter(F.col("before") < k).select("qid", by, "path", "dist")
     w = Window.partitionBy("qid", by).orderBy("dist", *ENTRY)
-    entries = nodes.join(F.broadcast(near), [by, "path"]).withColumn("rn", F.row_number().over(w)).filter(F.col("rn") <= k)
+    entries = nodes.join(near, [by, "path"]).withColumn("rn", F.row_number().over(w)).filter(F.col("rn") <= k)
     listed = entries.withColumn("cum_n", F.sum("n").over(w.rowsBetween(Window.unboundedPreceding, 0)))
     return listed.filter(F.col("cum_n") - F.col("n") < k).select("qid", by, *ENTRY, "n", "dist", "cum_n")
 
@@ -123,25 +129,29 @@ def peer_topk(queries: DataFrame, nodes_with_peer: DataFrame, k: int = K, **opti
     return final_topk(local_lists(queries, nodes_with_peer, k, "peer_id", **options), k)
 
 
-def broadcast_relax_cost(queries: DataFrame, roots: DataFrame, peers: int, k: int = K, max_dist: int = MAX_DIST) -> DataFrame:
+def broadcast_relax_cost(queries: DataFrame, roots: DataFrame, peers: int, k: int = K) -> DataFrame:
     """(qid, rounds, messages): without an index every expression is sent to all peers, in text order within a cost, until k answers came; each sending is answered."""
-    every = lattice(queries, max_dist)
-    est = every.select("qid", "expr", "dist").join(with_estimates(every, roots).select("qid", "expr", "est"), ["qid", "expr"], "left").fillna({"est": 0})
+    every, found = explore_roots(queries, roots, k)
+    est = every.join(found.select("qid", "expr", "est"), ["qid", "expr"], "left").fillna({"est": 0})
     w = Window.partitionBy("qid").orderBy("dist", "expr")
     sent = est.withColumn("before", F.coalesce(F.sum("est").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).filter(F.col("before") < k)
     return sent.groupBy("qid").agg(F.count(F.lit(1)).alias("rounds"), (F.count(F.lit(1)) * 2 * peers).alias("messages"))
 
 
-def incremental(partials: DataFrame, by: str = "unit_id") -> DataFrame:
-    """Adds unit_rank: the order in which units answer, best (least k-th distance, then most answers) first."""
+def incremental(partials: DataFrame, k: int = K, by: str = "unit_id", home: DataFrame | None = None) -> DataFrame:
+    """Adds unit_rank: the order in which units answer, best (full lists, least k-th distance, then most answers) first. home (qid, by): the unit that got the query answers before all others."""
     per = partials.groupBy("qid", by).agg(F.max("dist").alias("kth"), F.max("cum_n").alias("got"))
-    rank = per.withColumn("unit_rank", F.row_number().over(Window.partitionBy("qid").orderBy((F.col("got") < K), "kth", F.col("got").desc(), by))).select("qid", by, "unit_rank")
+    order = [F.col("got") < k, F.col("kth"), F.col("got").desc(), F.col(by)]
+    if home is not None:
+        per = per.join(home.select("qid", by, F.lit(True).alias("own")), ["qid", by], "left")
+        order = [F.col("own").isNull(), *order]
+    rank = per.withColumn("unit_rank", F.row_number().over(Window.partitionBy("qid").orderBy(*order))).select("qid", by, "unit_rank")
     return partials.join(rank, ["qid", by])
 
 
-def incremental_overlap(partials: DataFrame, final: DataFrame, by: str = "unit_id") -> DataFrame:
+def incremental_overlap(partials: DataFrame, final: DataFrame, k: int = K, by: str = "unit_id", home: DataFrame | None = None) -> DataFrame:
     """(qid, share): of the first unit's entries, those that are among the best k of all."""
-    first = incremental(partials, by).filter("unit_rank = 1").select("qid", *ENTRY)
+    first = incremental(partials, k, by, home).filter("unit_rank = 1").select("qid", *ENTRY)
     hit = final.select("qid", *ENTRY, F.lit(1).alias("hit"))
     return first.join(hit, ["qid", *ENTRY], "left").groupBy("qid").agg(F.round(F.avg(F.coalesce("hit", F.lit(0))), 6).alias("share"))
 

@@ -85,9 +85,10 @@ _SUCC = """list_concat(CASE WHEN len(steps) > 1 THEN [{'kind': 'drop_tail', 'at'
     list_transform(list_filter(range(2, len(steps) + 1), lambda i: NOT starts_with(steps[i], '//')), lambda i: {'kind': 'loosen_axis', 'at': i - 1, 'steps': list_transform(steps, lambda s, j: CASE WHEN j = i THEN '/' || s ELSE s END)}))"""
 
 
-def lattice_sql(most: int = 3) -> str:
-    return f"""lat AS (SELECT qid, regexp_extract_all(expr, '//?[^/]+') AS steps, 0 AS dist FROM q
-  UNION SELECT qid, m.steps, dist + 1 FROM (SELECT qid, dist, unnest({_SUCC}) AS m FROM lat WHERE dist < {most})),
+def lattice_sql(moves: str = _SUCC, fits: str = "true") -> str:
+    """Every expression that moves lead to, at its least cost; tails go before any other move, which is no loss and ends the recursion. fits: a condition on the new steps m.steps."""
+    return f"""lat AS (SELECT qid, regexp_extract_all(expr, '//?[^/]+') AS steps, 0 AS dist, false AS changed FROM q
+  UNION SELECT qid, m.steps, dist + 1, m.kind <> 'drop_tail' FROM (SELECT qid, dist, changed, unnest({moves}) AS m FROM lat) WHERE NOT (changed AND m.kind = 'drop_tail') AND {fits}),
 cand AS (SELECT qid, array_to_string(steps, '') AS expr, min(dist)::INTEGER AS dist FROM lat GROUP BY 1, 2)"""
 
 
@@ -313,10 +314,28 @@ def containment_violations(spark, d):
 
 _POS = "(('0x' || substr(md5(path), 1, 8))::BIGINT + i * ('0x' || substr(md5(path), 9, 8))::BIGINT) % 1024"
 _OWN = f"{NODES}, cat AS ({cut_sql('nodes', 'category')}), sp AS (SELECT category AS owner, level, path, freq FROM cat)"
+_EQUI_DEPTH = "b AS (SELECT *, (ntile(4) OVER (PARTITION BY owner, level ORDER BY freq DESC, path) - 1)::INTEGER AS bucket FROM sp)"
+
+
+def vopt_sql(rows: str, keys: str) -> str:
+    """Rows (owner, level, path, freq) with the bucket of the least squared deviation within `keys`: costs of all runs of distinct frequencies, the best last cut for two, three and four buckets, and the cuts walked back."""
+    on = lambda x, y: " AND ".join(f"{x}.{k} = {y}.{k}" for k in keys.split(", "))
+    of = lambda x: ", ".join(f"{x}.{k}" for k in keys.split(", "))
+    best = lambda r: f"v{r} AS (SELECT {of('c')}, c.j, c.i, p.x + c.x AS x FROM vcost c JOIN v{r - 1} p ON {on('c', 'p')} AND p.j = c.i WHERE c.i >= {r - 1} QUALIFY row_number() OVER (PARTITION BY {of('c')}, c.j ORDER BY p.x + c.x, c.i) = 1)"
+    back = lambda r, old: f"vb{r} AS (SELECT o.*, a.i AS c{r} FROM {old} o LEFT JOIN v{r} a ON {on('o', 'a')} AND a.j = CASE WHEN n = {r} THEN n WHEN n > {r} THEN {'n' if r == 4 else f'o.c{r + 1}'} END)"
+    return f"""vin AS ({rows}), vf AS (SELECT {keys}, freq, count(*) AS c FROM vin GROUP BY ALL),
+vt AS (SELECT {keys}, freq, row_number() OVER w AS j, sum(c) OVER w AS w, sum(c * freq) OVER w AS s, sum(c::HUGEINT * freq * freq) OVER w AS q FROM vf WINDOW w AS (PARTITION BY {keys} ORDER BY freq)),
+vp AS (SELECT {keys}, j, w::DOUBLE AS w, s::DOUBLE AS s, q::DOUBLE AS q FROM vt UNION ALL SELECT DISTINCT {keys}, 0, 0.0::DOUBLE, 0.0::DOUBLE, 0.0::DOUBLE FROM vt),
+vcost AS (SELECT {of('x')}, x.j AS i, y.j AS j, (y.q - x.q) - ((y.s - x.s) * (y.s - x.s)) / (y.w - x.w) AS x FROM vp x JOIN vp y ON {on('x', 'y')} AND x.j < y.j),
+v1 AS (SELECT {keys}, j, i, x FROM vcost WHERE i = 0), {best(2)}, {best(3)}, {best(4)},
+vn AS (SELECT {keys}, max(j) AS n FROM vt GROUP BY ALL), {back(4, 'vn')}, {back(3, 'vb4')}, {back(2, 'vb3')},
+b AS (SELECT vin.*, (least(n, 4) - 1 - coalesce((c2 < j)::INTEGER, 0) - coalesce((c3 < j)::INTEGER, 0) - coalesce((c4 < j)::INTEGER, 0))::INTEGER AS bucket FROM vin JOIN vt ON {on('vin', 'vt')} AND vin.freq = vt.freq JOIN vb2 ON {on('vin', 'vb2')})"""
+
+
 _BUCKETED = {
-    "lhf": "b AS (SELECT *, (ntile(4) OVER (PARTITION BY owner, level ORDER BY freq DESC, path) - 1)::INTEGER AS bucket FROM sp)",
-    "fhf": "b AS (SELECT owner, -1 AS level, path, freq, (ntile(4) OVER (PARTITION BY owner ORDER BY freq DESC, path) - 1)::INTEGER AS bucket FROM sp)",
-    "blf": "b AS (SELECT *, (ntile(4) OVER (PARTITION BY owner ORDER BY freq DESC, path) - 1)::INTEGER AS bucket FROM sp)",
+    "lhf": vopt_sql("SELECT owner, level, path, freq FROM sp", "owner, level"),
+    "fhf": vopt_sql("SELECT owner, -1 AS level, path, freq FROM sp", "owner"),
+    "blf": vopt_sql("SELECT owner, level, path, freq FROM sp", "owner"),
 }
 _CELLS = f"pos AS (SELECT DISTINCT owner, level, bucket, path, ({_POS})::INTEGER AS pos FROM b, range(4) AS r(i)), cells AS (SELECT owner, level, bucket, pos, count(*) AS cnt FROM pos GROUP BY ALL)"
 _VALUES = "vals AS (SELECT owner, level, bucket, avg(freq) AS value, count(*) AS n_paths FROM b GROUP BY ALL)"
@@ -365,10 +384,10 @@ def level_filter_breadth(spark, d):
 
 
 _POLICY = {
-    "equi_depth": _BUCKETED["lhf"],
+    "equi_depth": _EQUI_DEPTH,
     "equi_width": "b AS (SELECT *, (3 - floor((freq - min(freq) OVER w) * 4 / (max(freq) OVER w - min(freq) OVER w + 1)))::INTEGER AS bucket FROM sp WINDOW w AS (PARTITION BY owner, level))",
     "log2": "b AS (SELECT *, least(3, floor((length(bin(freq)) - 1) / 5))::INTEGER AS bucket FROM sp)",
-    "v_optimal": None,
+    "v_optimal": _BUCKETED["lhf"],
 }
 for _p, _sql in _POLICY.items():
     register(f"buckets_{_p}", _sql and f"WITH {_OWN}, {_sql} SELECT owner, level, path, freq, bucket FROM b")(lambda spark, d, p=_p: summaries.assign_buckets(owned(spark, d), p).select("owner", "level", "path", "freq", "bucket"))
@@ -584,7 +603,7 @@ def update_bytes(spark, d):
 
 # workload and experiments --------------------------------------------------------------------------------------------
 
-_W = f"{NODES}, {SUB}, rk AS (SELECT path, freq, row_number() OVER (ORDER BY freq DESC, path) AS rank FROM sub WHERE level > 0), wt AS (SELECT *, 1000000000 // rank AS w FROM rk), tb AS (SELECT *, sum(w) OVER (ORDER BY rank) AS hi, sum(w) OVER () AS total FROM wt), dr AS (SELECT qid, ('0x' || substr(md5('q0:' || qid), 1, 8))::BIGINT AS u FROM range(1000) AS t(qid)), drawn AS (SELECT qid, path FROM dr JOIN tb ON u % total >= hi - w AND u % total < hi)"
+_W = f"{NODES}, {SUB}, rk AS (SELECT path, freq, row_number() OVER (ORDER BY freq DESC, path) AS rank FROM sub WHERE level > 0), wt AS (SELECT *, 1000000000000 // rank AS w FROM rk), tb AS (SELECT *, sum(w) OVER (ORDER BY rank) AS hi, sum(w) OVER () AS total FROM wt), dr AS (SELECT qid, ('0x' || substr(md5('q0:' || qid), 1, 15))::BIGINT AS u FROM range(1000) AS t(qid)), drawn AS (SELECT qid, path FROM dr JOIN tb ON u % total >= hi - w AND u % total < hi)"
 
 
 def _drawn(spark, d) -> DataFrame:
@@ -600,7 +619,7 @@ def altered_queries(spark, d):
     return workload.alter(_drawn(spark, d))
 
 
-@register("construction_cost", f"WITH {_DOCS}, {_BUCKETED['lhf']}, {_VALUES}, grid AS (SELECT unnest([4, 8, 12, 16, 20, 24]) AS units), s AS (SELECT 'lhf' AS index, owner, count(*) * 136 AS bytes FROM vals GROUP BY owner UNION ALL SELECT 'pct', owner, sum(strlen(path) + 8) FROM sp GROUP BY owner) SELECT units, index, (sum(bytes) * units + count(*) * 8 * units)::BIGINT AS bytes FROM s, grid GROUP BY units, index")
+@register("construction_cost", f"WITH {_DOCS}, grid AS (SELECT unnest([4, 8, 12, 16, 20, 24]) AS units), s AS (SELECT 'lhf' AS index, owner, sum(d) * 136 AS bytes FROM (SELECT owner, least(count(DISTINCT freq), 4) AS d FROM sp GROUP BY owner, level) GROUP BY owner UNION ALL SELECT 'pct', owner, sum(strlen(path) + 8) FROM sp GROUP BY owner) SELECT units, index, (sum(bytes) * units + count(*) * 8 * units)::BIGINT AS bytes FROM s, grid GROUP BY units, index")
 def construction_cost(spark, d):
     return experiments.construction_cost(spark, d)
 

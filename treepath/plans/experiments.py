@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from ..operators import metrics, paths, relax, summaries, topk, units
 from ..operators.updates import update_bytes
 from ..sources.corpus import publish, quota_corpus
+from ..sources.storage import stored
 from .workload import DEFAULTS, alter, as_queries, draw_zipf
 
 SYSTEMS = (("pct", "random"), ("lhf", "random"), ("pct", "clustered"), ("lhf", "clustered"))
@@ -78,7 +79,7 @@ class Collection:
         options = {}
         if index == "lhf":
             options["summary"] = tuple(t.cache() for t in summaries.build(paths.subpath_counts(held.withColumn("owner", F.col("unit_id")), "owner")))
-        partials = topk.local_lists(self.queries, held, k, max_dist=2, **options).cache()
+        partials = topk.local_lists(self.queries, held, k, **options).cache()
         return partials, topk.eliminate(partials, k)
 
     def degrees(self, grid, systems=SYSTEMS, ks=(DEFAULTS.k,)) -> DataFrame:
@@ -89,17 +90,25 @@ class Collection:
         rows = [tuple(r) for f in placed for r in f.collect()]
         held = _settled(self.nodes.join(F.broadcast(self.spark.createDataFrame(rows, placed[0].schema)), "owner").groupBy(*by, "path").agg(F.sum("n").alias("freq")))
         asked = _settled(self.queries.groupBy("expr").agg(F.count(F.lit(1)).alias("weight"), F.min("qid").alias("qid")))
-        every = _settled(relax.lattice(asked, 2).select("qid", "expr", "dist"))
-        hits = paths.match_roots(every, held, *by).cache()
-        est = hits.filter("index = 'pct'").groupBy("expr", *by).agg(F.sum("freq").cast("double").alias("est"))
-        if any(i == "lhf" for i, _ in systems):
+        use_filters = any(i == "lhf" for i, _ in systems)
+        if use_filters:
             counts = paths.subpath_counts(held.filter("index = 'lhf'").select(F.concat_ws(" ", *by).alias("owner"), "path", F.col("freq").alias("n")), "owner")
-            guess = summaries.estimate(every.select(F.col("expr").alias("qid"), "expr").distinct(), tuple(_settled(t) for t in summaries.build(counts)))
-            key = F.split("owner", " ")
-            est = est.unionByName(guess.select(F.col("qid").alias("expr"), *(key[j].cast(held.schema[c].dataType).alias(c) for j, c in enumerate(by)), "est"))
-        chosen = relax.select(every.join(est, "expr"), max(ks), *by)
-        each_k = chosen.withColumn("k", F.explode(F.lit(list(ks)))).filter("cum_est - est < k")
-        near = each_k.select("qid", "k", *by, "expr", "dist").join(hits, ["expr", *by]).groupBy("qid", "k", *by, "path").agg(F.min("dist").alias("dist"), F.first("freq").alias("n"))
+            filters = tuple(_settled(t) for t in summaries.build(counts))
+        exact = held.filter("index = 'pct'")
+
+        def estimates(level: DataFrame) -> DataFrame:
+            est = paths.match_roots(level, exact, *by).groupBy("expr", *by).agg(F.sum("freq").cast("double").alias("est"))
+            if use_filters:
+                guess, key = summaries.estimate(level.select(F.col("expr").alias("qid"), "expr").distinct(), filters), F.split("owner", " ")
+                est = est.unionByName(guess.select(F.col("qid").alias("expr"), *(key[j].cast(held.schema[c].dataType).alias(c) for j, c in enumerate(by)), "est"))
+            return level.select("qid", "expr", "dist").join(est, "expr")
+
+        _, found = relax.explore(asked, max(ks), tuple(by), held.select(*by).distinct().count(), estimates)
+        chosen = stored(relax.select(found, max(ks), *by), "chosen")
+        hits = stored(paths.match_paths(chosen, held.select("path").distinct()), "hits")
+        near = chosen.select("qid", *by, "expr", "dist", "cum_est", "est").join(hits, "expr").join(held, [*by, "path"])
+        each_k = near.withColumn("k", F.explode(F.lit(list(ks)))).filter("cum_est - est < k")
+        near = each_k.groupBy("qid", "k", *by, "path").agg(F.min("dist").alias("dist"), F.first("freq").alias("n"))
         dropped = topk.degrees_by_counts(near, "k", "k", "index", "part", "units")
         total = self.queries.count()
         mean = F.sum(F.col("dropped") * F.col("weight")) / (F.col("units") * F.col("k") * F.lit(total))
@@ -145,7 +154,10 @@ def construction_cost(spark: SparkSession, sf_dir: str, grid=(4, 8, 12, 16, 20,
     """Bytes to build the clustered index from filters and from path tables, over all documents."""
     nodes = publish(spark, sf_dir).withColumn("owner", F.concat_ws(":", "category", "doc_id"))
     by_doc = paths.subpath_counts(nodes, "owner")
-    size = {"lhf": summaries.summary_bytes(summaries.values(summaries.assign_buckets(by_doc))), "pct": metrics.path_table_bytes(by_doc)}
+    # a level has a bucket for each of its distinct frequencies, up to BUCKETS
+    buckets = by_doc.groupBy("owner", "level").agg(F.least(F.count_distinct("freq"), F.lit(summaries.BUCKETS)).alias("buckets"))
+    filters = buckets.groupBy("owner").agg((F.sum("buckets") * (summaries.BITS // 8 + 8)).alias("bytes"))
+    size = {"lhf": filters, "pct": metrics.path_table_bytes(by_doc)}
     total = [t.agg(F.sum("bytes").alias("b"), F.count(F.lit(1)).alias("n")).withColumn("index", F.lit(i)) for i, t in size.items()]
     by_grid = total[0].unionByName(total[1]).withColumn("units", F.explode(F.lit(list(grid))))
     return by_grid.select("units", "index", (F.col("b") * F.col("units") + F.col("n") * 8 * F.col("units")).alias("bytes"))
@@ -209,7 +221,7 @@ def ideal_pruning(spark: SparkSession, sf_dir: str, k: int = DEFAULTS.k) -> Data
     out = []
     for part, place in (("category", units.assign_by_category(nodes, 4)), ("random", units.assign_random(nodes, 4))):
         held = nodes.join(F.broadcast(place), ["category", "doc_id"])
-        partials = topk.local_lists(q, held, k, max_dist=2)
+        partials = topk.local_lists(q, held, k)
         deg = topk.pruning_degree(partials, topk.eliminate(partials, k), 4, k)
         out.append(deg.agg(F.round(F.avg("degree"), 4).alias("degree"), F.round(F.max("degree"), 4).alias("best")).select(F.lit(part).alias("part"), "degree", "best"))
     return _union(out)
@@ -224,7 +236,7 @@ def retrieval_cost(spark: SparkSession, sf_dir: str, queries: int = 100) -> Data
     roots = paths.root_counts(nodes)
     blind = topk.broadcast_relax_cost(q, roots, p, k).agg(F.round(F.avg("messages"), 4).alias("messages"))
     by_unit = nodes.join(F.broadcast(units.assign_by_category(nodes).select("category", "unit_id").distinct()), "category")
-    partials = topk.local_lists(q, by_unit, k, max_dist=2)
+    partials = topk.local_lists(q, by_unit, k)
     costs = topk.retrieval_cost(partials, topk.eliminate(partials, k), n).agg(F.round(F.avg(F.col("forwards") + F.col("scores") + F.lit(n)), 4).alias("messages"))
     flat = lambda x: spark.range(1).select(F.lit(float(x)).alias("messages"))
     return _union([f.select(F.lit(name).alias("strategy"), "messages") for name, f in (("central", flat(2)), ("peers", flat(2 * p)), ("blind", blind), ("units", costs))])

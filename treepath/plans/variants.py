@@ -30,7 +30,9 @@ def register(name: str, sql: str | None = None):
 # relaxation ----------------------------------------------------------------------------------------------------------
 
 _BLANKS = C._SUCC.replace("'loosen_axis'", "'insert_blank'").replace("list_transform(steps, lambda s, j: CASE WHEN j = i THEN '/' || s ELSE s END)", "list_concat(steps[1:i - 1], ['/*'], steps[i:])")
-_GAP_BASE = f"{C.R}{C.NODES}, {C.ROOTS}, {C.ASKED_SQL}, {C.lattice_sql().replace(C._SUCC, _BLANKS)}, {C.est_sql()}"
+#: No answer is deeper than the deepest path.
+_ROOM = "len(m.steps) <= (SELECT max(len(string_split(path, '/'))) FROM roots)"
+_GAP_BASE = f"{C.R}{C.NODES}, {C.ROOTS}, {C.ASKED_SQL}, {C.lattice_sql(_BLANKS, _ROOM)}, {C.est_sql()}"
 
 
 @register("relax_per_match_gap", f"{_GAP_BASE}, {C.rank_sql(2000)} SELECT * FROM chosen")
@@ -73,7 +75,7 @@ def _rules_sql() -> str:
         gain, order = ("sum(est)" if a == "sum" else "max(est)"), ("dist, est DESC, expr" if t == "estimate" else "dist, expr")
         w = f"OVER (PARTITION BY qid ORDER BY {order} ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)"
         parts.append(f"SELECT '{g}' AS gap_mode, '{a}' AS accumulate, '{t}' AS tie, count(*) AS selected, max(dist)::INTEGER AS farthest, sum(est)::BIGINT AS answers FROM (SELECT *, coalesce({gain} {w}, 0) AS before FROM {'est' if g == 'fixed' else 'est_gap'}) WHERE before < 2000")
-    cand = C.lattice_sql().replace(C._SUCC, _BLANKS).replace("lat AS", "lat_gap AS", 1).replace("FROM lat ", "FROM lat_gap ").replace("cand AS", "cand_gap AS")
+    cand = C.lattice_sql(_BLANKS, _ROOM).replace("lat AS", "lat_gap AS", 1).replace("FROM lat)", "FROM lat_gap)").replace("FROM lat ", "FROM lat_gap ").replace("cand AS", "cand_gap AS")
     est = C.est_sql().replace("est AS", "est_gap AS", 1).replace("FROM cand ", "FROM cand_gap ")
     return f"{C._BASE}, {cand}, {est} " + " UNION ALL ".join(parts)
 
@@ -82,7 +84,8 @@ def _rules_sql() -> str:
 def ablation_rules(spark, d):
     """What each stop rule, tie rule and price of an axis selects, with one matching for each price."""
     roots = paths.root_counts(publish(spark, d))
-    est = reduce(DataFrame.unionByName, [relax.with_estimates(relax.lattice(C.asked(spark), gap_mode=g), roots).withColumn("gap_mode", F.lit(g)) for g in ("fixed", "per_match")])
+    deepest = relax.deepest_path(roots)
+    est = reduce(DataFrame.unionByName, [relax.with_estimates(relax.lattice(C.asked(spark), gap_mode=g, deepest=deepest), roots).withColumn("gap_mode", F.lit(g)) for g in ("fixed", "per_match")])
     total = lambda t: t.groupBy("gap_mode").agg(F.count(F.lit(1)).alias("selected"), F.max("dist").alias("farthest"), F.sum("est").alias("answers"))
     runs = [total(relax.select(est, 2000, "gap_mode", accumulate=a, tie=t)).select("gap_mode", F.lit(a).alias("accumulate"), F.lit(t).alias("tie"), "selected", "farthest", "answers") for a in ("sum", "last") for t in ("estimate", "lexical")]
     return reduce(DataFrame.unionByName, runs)
@@ -139,8 +142,8 @@ def _filters_by_unit(held: DataFrame) -> tuple[DataFrame, DataFrame]:
 def precision_at_k(spark, d):
     """Lists driven by filters against those driven by exact counts."""
     held = C.by_category(spark, d)
-    by_filter = topk.local_lists(C.asked(spark), held, max_dist=2, summary=tuple(t.persist() for t in _filters_by_unit(held)))
-    return metrics.precision_at_k(topk.final_topk(by_filter), topk.final_topk(topk.local_lists(C.asked(spark), held, max_dist=2)))
+    by_filter = topk.local_lists(C.asked(spark), held, summary=tuple(t.persist() for t in _filters_by_unit(held)))
+    return metrics.precision_at_k(topk.final_topk(by_filter), topk.final_topk(topk.local_lists(C.asked(spark), held)))
 
 
 @register("misled_steps")
@@ -148,7 +151,7 @@ def misled_steps(spark, d):
     """Expressions that a central filter selects though it counts too much there."""
     nodes = publish(spark, d)
     one = summaries.build(paths.subpath_counts(nodes).withColumn("owner", F.lit(0)))
-    chosen = relax.relax_on_filter(C.asked(spark), tuple(t.persist() for t in one), 2000, max_dist=2)
+    chosen = relax.relax_on_filter(C.asked(spark), tuple(t.persist() for t in one), 2000)
     exact = paths.match_roots(chosen, paths.root_counts(nodes)).groupBy("expr").agg(F.sum("freq").alias("freq"))
     return metrics.misled_steps(chosen, exact)
 

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import steps as S
-from ..functions.hashing import md5_word
+from ..functions.hashing import md5_long, md5_word
 
 
 @dataclass(frozen=True)
@@ -27,13 +27,13 @@ DEFAULTS = Defaults()
 
 
 def draw_zipf(paths: DataFrame, n: int = DEFAULTS.queries, exponent: int = 1, seed: int = 0) -> DataFrame:
-    """(qid, path): n draws from paths (path, freq), those of a frequency rank r with the integer weight 10**9 div r**exponent. The table of paths is of the size of the schema."""
+    """(qid, path): n draws from paths (path, freq), those of a frequency rank r with the integer weight 10**12 div r**exponent, by 60-bit words, which no total of weights comes near. The draws, n rows, are what is broadcast."""
     rank = F.row_number().over(Window.orderBy(F.col("freq").desc(), "path"))
-    ranked = paths.select("path", "freq").withColumn("rank", rank).withColumn("w", F.expr(f"1000000000 div cast(pow(rank, {exponent}) as bigint)"))
+    ranked = paths.select("path", "freq").withColumn("rank", rank).withColumn("w", F.expr(f"1000000000000 div cast(pow(rank, {exponent}) as bigint)"))
     run = Window.orderBy("rank").rowsBetween(Window.unboundedPreceding, 0)
     table = ranked.withColumn("hi", F.sum("w").over(run)).withColumn("lo", F.col("hi") - F.col("w")).withColumn("total", F.sum("w").over(Window.partitionBy()))
-    draws = paths.sparkSession.range(n).select(F.col("id").alias("qid"), md5_word(F.concat(F.lit(f"q{seed}:"), "id")).alias("u"))
-    return draws.join(F.broadcast(table), F.expr("u % total >= lo and u % total < hi")).select("qid", "path")
+    draws = paths.sparkSession.range(n).select(F.col("id").alias("qid"), md5_long(F.concat(F.lit(f"q{seed}:"), "id")).alias("u"))
+    return table.join(F.broadcast(draws), F.expr("u % total >= lo and u % total < hi")).select("qid", "path")
 
 
 def as_queries(drawn: DataFrame) -> DataFrame:

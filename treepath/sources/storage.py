@@ -22,6 +22,16 @@ def _path(spark: SparkSession, name: str) -> str:
     return f"{shared_folder(spark)}/treepath-{uuid.uuid4().hex}/{name}"
 
 
+def stored(df: DataFrame, name: str) -> DataFrame:
+    """Written to the shared folder and read back: plans over it do not carry how it came about, and lost executors cost nothing before it. Deleted when the driver ends."""
+    spark = df.sparkSession
+    path = _path(spark, name)
+    df.write.option("compression", "zstd").parquet(path)
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path.rsplit("/", 1)[0])
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(where)
+    return spark.read.schema(df.schema).parquet(path)
+
+
 def roundtrip(df: DataFrame, fmt: str) -> DataFrame:
     """Written and read again with the schema given."""
     path = _path(df.sparkSession, fmt)
