@@ -82,10 +82,12 @@ def lattice(queries: DataFrame, gap: int = 1, gap_mode: str = "fixed", deepest:
     return reduce(DataFrame.unionByName, front.waiting).select("qid", "expr", "steps", "dist")
 
 
-def explore(queries: DataFrame, k: int, by: tuple[str, ...], owners: int, estimates: Callable[[DataFrame], DataFrame], accumulate: str = "sum", **costs) -> tuple[DataFrame, DataFrame]:
+def explore(queries: DataFrame, k: int, by: tuple[str, ...], owners: int, estimates: Callable[[DataFrame], DataFrame], accumulate: str = "sum", lists: bool = False, **costs) -> tuple[DataFrame, DataFrame]:
     """Rounds of relaxation until each of so many owners (column values of `by`) has k answers of each query, or no move is left. estimates(level) gives (qid, expr, dist, by..., est) of what matches, and
-    `fresh` for the rule 'union'. Returns the expressions that came up (qid, expr, dist) and the estimates of those that match, for owners not yet done."""
+    `fresh` for the rule 'union'. Returns the expressions that came up (qid, expr, dist) and the estimates of those that match, for owners not yet done.
+    lists: only the least cost at which each path is reached counts. A query that may start anywhere has reached every path at the cost of its number of steps, where one blank step is left, and ends there."""
     front, levels, found = Frontier(queries, **costs), [], []
+    steps = F.size(S.parse(F.col("expr")))
     done = finished = None
     total = {"sum": F.sum("est"), "union": F.sum("fresh") if accumulate == "union" else None, "last": F.max("est")}[accumulate]
     while True:
@@ -95,6 +97,8 @@ def explore(queries: DataFrame, k: int, by: tuple[str, ...], owners: int, estima
         found.append(stored(est if done is None else est.join(done, ["qid", *by], "left_anti"), "estimates"))
         done = reduce(DataFrame.unionByName, found).groupBy("qid", *by).agg(total.alias("total")).filter(F.col("total") >= k).select("qid", *by)
         finished = done.groupBy("qid").agg(F.count(F.lit(1)).alias("owners")).filter(F.col("owners") >= owners).select("qid")
+        if lists:
+            finished = finished.union(queries.filter(F.col("expr").startswith("//") & (steps <= front.dist)).select("qid")).distinct()
         if not front.advance(finished):
             return reduce(DataFrame.unionByName, levels), reduce(DataFrame.unionByName, found)
 
@@ -117,7 +121,7 @@ def select(estimated: DataFrame, k: int, *by: str, accumulate: str = "sum", tie:
     return ranked.filter(F.col("before") < k).select("qid", *by, "rank", "expr", "dist", "est", "cum_est")
 
 
-def relax_on_filter(queries: DataFrame, summary: tuple[DataFrame, DataFrame], k: int, by: str = "unit_id", kind: str = "lhf", m: int = 1024, accumulate: str = "sum", tie: str = "estimate") -> DataFrame:
+def relax_on_filter(queries: DataFrame, summary: tuple[DataFrame, DataFrame], k: int, by: str = "unit_id", kind: str = "lhf", m: int = 1024, accumulate: str = "sum", tie: str = "estimate", lists: bool = False) -> DataFrame:
     """As relax, with the estimates of a filter summary whose owners are the units."""
     from .summaries import estimate
 
@@ -127,7 +131,7 @@ def relax_on_filter(queries: DataFrame, summary: tuple[DataFrame, DataFrame], k:
         est = estimate(level.select(F.col("expr").alias("qid"), "expr").distinct(), held, kind, m=m).select(F.col("qid").alias("expr"), F.col("owner").alias(by), "est")
         return level.select("qid", "expr", "dist").join(est, "expr").select("qid", "expr", "dist", by, "est")
 
-    _, found = explore(queries, k, (by,), held[1].select("owner").distinct().count(), estimates, accumulate)
+    _, found = explore(queries, k, (by,), held[1].select("owner").distinct().count(), estimates, accumulate, lists)
     return select(found, k, by, accumulate=accumulate, tie=tie)
 
 
@@ -135,7 +139,7 @@ def deepest_path(roots: DataFrame) -> int:
     return roots.agg(F.max(F.size(F.split("path", "/")))).first()[0] or 0
 
 
-def explore_roots(queries: DataFrame, roots: DataFrame, k: int, *by: str, gap: int = 1, accumulate: str = "sum", gap_mode: str = "fixed") -> tuple[DataFrame, DataFrame]:
+def explore_roots(queries: DataFrame, roots: DataFrame, k: int, *by: str, gap: int = 1, accumulate: str = "sum", gap_mode: str = "fixed", lists: bool = False) -> tuple[DataFrame, DataFrame]:
     """explore with exact root-path counts (by..., path, freq), a table of the size of the schema times the owners."""
     roots = stored(roots.select(*by, "path", "freq"), "roots")
     costs = {"gap": gap, "gap_mode": gap_mode}
@@ -153,12 +157,12 @@ def explore_roots(queries: DataFrame, roots: DataFrame, k: int, *by: str, gap: i
         return est
 
     owners = roots.select(*by).distinct().count() if by else 1
-    return explore(queries, k, by, owners, estimates, accumulate, **costs)
+    return explore(queries, k, by, owners, estimates, accumulate, lists and gap == 1 and gap_mode == "fixed", **costs)
 
 
-def relax(queries: DataFrame, roots: DataFrame, k: int, *by: str, gap: int = 1, accumulate: str = "sum", tie: str = "estimate", gap_mode: str = "fixed") -> DataFrame:
-    """(qid, by..., rank, expr, dist, est, cum_est)."""
-    _, found = explore_roots(queries, roots, k, *by, gap=gap, accumulate=accumulate, gap_mode=gap_mode)
+def relax(queries: DataFrame, roots: DataFrame, k: int, *by: str, gap: int = 1, accumulate: str = "sum", tie: str = "estimate", gap_mode: str = "fixed", lists: bool = False) -> DataFrame:
+    """(qid, by..., rank, expr, dist, est, cum_est). lists: as in explore."""
+    _, found = explore_roots(queries, roots, k, *by, gap=gap, accumulate=accumulate, gap_mode=gap_mode, lists=lists)
     return select(found, k, *by, accumulate=accumulate, tie=tie, covered="fresh" if accumulate == "union" else "est")
 
 

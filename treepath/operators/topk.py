@@ -16,6 +16,8 @@ from .paths import match_roots
 from .relax import explore_roots, relax, relax_on_filter
 
 K = 20
+#: Mean divergence of result lists beyond which a summary is built anew.
+MOST_DIVERGENCE = 0.2
 ENTRY = ("category", "doc_id", "path")
 
 
@@ -23,7 +25,7 @@ def path_distances(queries: DataFrame, roots: DataFrame, k: int, by: str, **opti
     """(qid, by, path, dist): root paths within what each unit's relaxation selects."""
     roots = stored(roots, "roots")
     summary = options.pop("summary", None)
-    chosen = relax_on_filter(queries, summary, k, by, **options) if summary else relax(queries, roots, k, by, **options)
+    chosen = relax_on_filter(queries, summary, k, by, lists=True, **options) if summary else relax(queries, roots, k, by, lists=True, **options)
     return chosen.select("qid", by, "expr", "dist").join(match_roots(chosen, roots, by), ["expr", by]).groupBy("qid", by, "path").agg(F.min("dist").alias("dist"))
 
 
@@ -174,6 +176,6 @@ def list_divergence(a: DataFrame, b: DataFrame, k: int = K) -> DataFrame:
     return one.groupBy("qid").agg(F.round(1 - F.sum(F.when(F.col("x").isNotNull() & F.col("y").isNotNull(), 1).otherwise(0)) / F.greatest(F.count("x"), F.count("y")), 6).alias("divergence"))
 
 
-def rebuild_needed(a: DataFrame, b: DataFrame, k: int = K, max_divergence: float = 0.2) -> bool:
+def rebuild_needed(a: DataFrame, b: DataFrame, k: int = K, max_divergence: float = MOST_DIVERGENCE) -> bool:
     """Whether two summaries' results have drifted too far apart on average."""
     return (list_divergence(a, b, k).agg(F.avg("divergence")).first()[0] or 0.0) > max_divergence

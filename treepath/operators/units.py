@@ -137,6 +137,18 @@ class Summary:
                 self._bits.setdefault(level, set()).update(p for p, c in doc.counters[level, bucket].items() if c > 0)
         return took
 
+    def bucket_map(self, doc: Summary) -> dict:
+        """(level, bucket) of doc to the bucket here whose value is nearest, the lower one of two."""
+        return {(level, b): min((abs(v - w), x) for (lv, x), w in self.value.items() if lv == level)[1] for (level, b), v in doc.value.items() if any(lv == level for lv, _ in self.value)}
+
+    def absorb(self, doc: Summary, took: dict) -> None:
+        """Adds the counters of doc under the buckets that `took` names; values stay."""
+        self._bits = None
+        for (level, bucket), cells in doc.counters.items():
+            held = self.counters.setdefault((level, took.get((level, bucket), bucket)), {})
+            for p, c in cells.items():
+                held[p] = held.get(p, 0) + c
+
     def subtract(self, doc: Summary, took: dict) -> None:
         self._bits = None
         for (level, bucket), cells in doc.counters.items():

@@ -624,10 +624,14 @@ def construction_cost(spark, d):
     return experiments.construction_cost(spark, d)
 
 
-register("accuracy_by_size")(lambda spark, d: experiments.accuracy(spark, d, (5, 40)))
-register("pruning_by_k")(lambda spark, d: experiments.pruning_by_k(spark, d, queries=100))
-register("pruning_by_units")(lambda spark, d: experiments.pruning_by_units(spark, d, (4, 8, 16), queries=100))
+register("accuracy_by_size")(experiments.accuracy)
+register("pruning_by_k")(experiments.pruning_by_k)
+register("pruning_by_units")(experiments.pruning_by_units)
+register("pruning_by_docs")(experiments.pruning_by_docs)
+register("construction_by_docs")(experiments.construction_by_docs)
+register("incremental_overlap")(experiments.incremental_overlap)
 register("ideal_pruning")(experiments.ideal_pruning)
 register("retrieval_cost")(experiments.retrieval_cost)
-register("updates_unrelated")(lambda spark, d: experiments.update_accuracy(spark, d, "unrelated", (0, 100)))
-register("updates_same_category")(lambda spark, d: experiments.update_accuracy(spark, d, "same", (0, 100)))
+register("rebuild_decision")(experiments.rebuild_decision)
+register("updates_unrelated")(experiments.update_accuracy)
+register("updates_same_category")(lambda spark, d: experiments.update_accuracy(spark, d, "same"))

@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+import hashlib
+from concurrent.futures import ThreadPoolExecutor
+
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..functions.hashing import md5_word
 from ..operators import metrics, paths, relax, summaries, topk, units
 from ..operators.updates import update_bytes
 from ..sources.corpus import publish, quota_corpus
@@ -15,8 +19,9 @@ SYSTEMS = (("pct", "random"), ("lhf", "random"), ("pct", "clustered"), ("lhf", "
 
 
 def _union(frames: list[DataFrame]) -> DataFrame:
-    """Measures of each setting, a row or two, taken one setting after the other: one plan for all of a grid would not end planning."""
-    rows = [r for f in frames for r in f.collect()]
+    """Measures of each setting, a row or two, taken four settings at a time: one plan for all of a grid would not end planning."""
+    with ThreadPoolExecutor(4) as pool:
+        rows = [r for got in pool.map(DataFrame.collect, frames) for r in got]
     return frames[0].sparkSession.createDataFrame(rows, frames[0].schema)
 
 
@@ -78,8 +83,10 @@ class Collection:
         held = self.nodes.join(F.broadcast(self.place(index, part, n)), "owner").drop("owner")
         options = {}
         if index == "lhf":
-            options["summary"] = tuple(t.cache() for t in summaries.build(paths.subpath_counts(held.withColumn("owner", F.col("unit_id")), "owner")))
-        partials = topk.local_lists(self.queries, held, k, **options).cache()
+            options["summary"] = summaries.build(paths.subpath_counts(held.withColumn("owner", F.col("unit_id")), "owner"))
+        # equal queries have equal lists: the first of them stands for all
+        asked = _settled(self.queries.groupBy("expr").agg(F.min("qid").alias("qid")))
+        partials = topk.local_lists(asked, held, k, **options)
         return partials, topk.eliminate(partials, k)
 
     def degrees(self, grid, systems=SYSTEMS, ks=(DEFAULTS.k,)) -> DataFrame:
@@ -103,7 +110,7 @@ class Collection:
                 est = est.unionByName(guess.select(F.col("qid").alias("expr"), *(key[j].cast(held.schema[c].dataType).alias(c) for j, c in enumerate(by)), "est"))
             return level.select("qid", "expr", "dist").join(est, "expr")
 
-        _, found = relax.explore(asked, max(ks), tuple(by), held.select(*by).distinct().count(), estimates)
+        _, found = relax.explore(asked, max(ks), tuple(by), held.select(*by).distinct().count(), estimates, lists=True)
         chosen = stored(relax.select(found, max(ks), *by), "chosen")
         hits = stored(paths.match_paths(chosen, held.select("path").distinct()), "hits")
         near = chosen.select("qid", *by, "expr", "dist", "cum_est", "est").join(hits, "expr").join(held, [*by, "path"])
@@ -115,8 +122,10 @@ class Collection:
         return dropped.join(F.broadcast(asked.select("qid", "weight")), "qid").groupBy("units", "index", "part", "k").agg(F.round(mean, 4).alias("degree"))
 
 
-def accuracy(spark: SparkSession, sf_dir: str, sizes=(5, 10, 20, 40, 80, 160)) -> DataFrame:
-    """False positives and estimation error by size and structure, unaltered queries; negatives are paths of documents outside the collection."""
+def accuracy(spark: SparkSession, sf_dir: str, sizes=(0.25, 0.5, 1.0, 2.0, 5.0, 10.0, 20.0, 40.0, 80.0, 160.0)) -> DataFrame:
+    """False positives and estimation error by size and structure, unaltered queries; negatives are paths of documents outside the collection.
+    The published sizes are 5 KB and more; the collections here have few hundred paths, which collide in smaller filters only, so smaller sizes come before them. lvf is the filter by length without a
+    histogram: its errors are not defined."""
     c = Collection(spark, sf_dir, altered=False)
     whole = c.subpaths.withColumn("owner", F.lit(0)).cache()
     exact = c.drawn.join(whole, "path").select("qid", "freq")
@@ -125,9 +134,14 @@ def accuracy(spark: SparkSession, sf_dir: str, sizes=(5, 10, 20, 40, 80, 160)) -
     negatives = outside.unionByName(foreign).select(F.col("path").alias("qid"), F.concat(F.lit("//"), "path").alias("expr")).cache()
     out = []
     for kb in sizes:
+        # levels without buckets: one filter for each length takes the whole budget
+        plain = summaries.bits_for_budget(int(kb * 1024), "fhf", buckets=3)
+        hit = summaries.matches_level_filter(negatives, summaries.level_filter(whole, m=plain), m=plain)
+        none = F.lit(None).cast("double")
+        out.append(metrics.false_positive_ratio(negatives, hit).select(F.lit(kb).alias("size_kb"), F.lit("lvf").alias("structure"), "fpr", none.alias("mae"), none.alias("q_error")))
         for kind in ("fhf", "lhf", "blf"):
-            m = summaries.bits_for_budget(kb * 1024, kind)
-            s = tuple(t.cache() for t in summaries.build(whole, kind, m=m))
+            m = summaries.bits_for_budget(int(kb * 1024), kind)
+            s = tuple(_settled(t) for t in summaries.build(whole, kind, m=m))
             fpr = metrics.false_positive_ratio(negatives, summaries.estimate(negatives, s, kind, m=m))
             err = metrics.estimation_error(c.queries, exact, summaries.estimate(c.queries, s, kind, m=m))
             out.append(fpr.crossJoin(err).select(F.lit(kb).alias("size_kb"), F.lit(kind).alias("structure"), "fpr", "mae", "q_error"))
@@ -140,8 +154,12 @@ def pruning_by_units(spark: SparkSession, sf_dir: str, grid=(4, 8, 12, 16, 20, 2
 
 
 def pruning_by_k(spark: SparkSession, sf_dir: str, grid=(10, 20, 30, 40, 50), systems=SYSTEMS, queries: int = DEFAULTS.queries) -> DataFrame:
-    """E5: (k, index, part, degree). Relaxation for the largest k holds that for the others, which are cut from it."""
-    return Collection(spark, sf_dir, queries=queries).degrees((DEFAULTS.units,), systems, grid).drop("units")
+    """E5: (k, index, part, degree, answers, enough): beside the degree the mean number of exact answers of a query, and the share of queries that have k of them, which is what the fall with k hangs on.
+    Relaxation for the largest k holds that for the others, which are cut from it."""
+    c = Collection(spark, sf_dir, queries=queries)
+    exact = c.queries.join(paths.exact_matches(c.queries, paths.root_counts(c.nodes)), "qid", "left").select(F.coalesce("freq", F.lit(0)).alias("freq"))
+    true = exact.withColumn("k", F.explode(F.lit(list(grid)))).groupBy("k").agg(F.round(F.avg("freq"), 4).alias("answers"), F.round(F.avg((F.col("freq") >= F.col("k")).cast("int")), 4).alias("enough"))
+    return c.degrees((DEFAULTS.units,), systems, grid).drop("units").join(true, "k")
 
 
 def pruning_by_docs(spark: SparkSession, sf_dir: str, grid=(250, 500, 1000), systems=SYSTEMS, queries: int = DEFAULTS.queries) -> DataFrame:
@@ -163,11 +181,27 @@ def construction_cost(spark: SparkSession, sf_dir: str, grid=(4, 8, 12, 16, 20,
     return by_grid.select("units", "index", (F.col("b") * F.col("units") + F.col("n") * 8 * F.col("units")).alias("bytes"))
 
 
+def construction_by_docs(spark: SparkSession, sf_dir: str, grid=(250, 500, 1000), units_: int = DEFAULTS.units) -> DataFrame:
+    """E4 by documents: (docs, index, bytes) at a fixed number of units, over collections of the lowest ids."""
+    nodes, out = publish(spark, sf_dir), []
+    for docs in grid:
+        held = paths.subpath_counts(quota_corpus(nodes, docs).withColumn("owner", F.concat_ws(":", "category", "doc_id")), "owner")
+        buckets = held.groupBy("owner", "level").agg(F.least(F.count_distinct("freq"), F.lit(summaries.BUCKETS)).alias("b")).groupBy("owner").agg((F.sum("b") * (summaries.BITS // 8 + 8)).alias("bytes"))
+        out += [metrics.construction_bytes(t, units_).select(F.lit(docs).alias("docs"), F.lit(i).alias("index"), "bytes") for i, t in (("lhf", buckets), ("pct", metrics.path_table_bytes(held)))]
+    return _union(out)
+
+
 def incremental_overlap(spark: SparkSession, sf_dir: str, queries: int = DEFAULTS.queries) -> DataFrame:
-    """Share of the first unit's answers in the global list, clustered filters."""
+    """(first, share): how much of the first unit's list is in the global list, clustered filters. first: the best unit, or the home unit, a random one that got the query."""
     c = Collection(spark, sf_dir, queries=queries)
     partials, left = c.run("lhf", "clustered", DEFAULTS.units, DEFAULTS.k)
-    return topk.incremental_overlap(partials, topk.final_topk(left)).agg(F.round(F.avg("share"), 4).alias("share"))
+    partials = stored(partials, "partials")
+    final = stored(topk.final_topk(left), "final")
+    weight = c.queries.groupBy("expr").agg(F.count(F.lit(1)).alias("weight"), F.min("qid").alias("qid")).select("qid", "weight")
+    home = c.queries.select("qid", F.pmod(md5_word(F.concat(F.lit("home:"), "qid")), F.lit(DEFAULTS.units)).cast("int").alias("unit_id"))
+    mean = F.round(F.sum(F.col("share") * F.col("weight")) / F.sum("weight"), 4).alias("share")
+    each = [topk.incremental_overlap(partials, final, home=h).join(weight, "qid").agg(mean).select(F.lit(name).alias("first"), "share") for name, h in (("best", None), ("home", home))]
+    return _union(each)
 
 
 def update_accuracy(spark: SparkSession, sf_dir: str, kind: str = "unrelated", steps=(0, 20, 40, 60, 80, 100), m: int = summaries.BITS) -> DataFrame:
@@ -183,30 +217,69 @@ def update_accuracy(spark: SparkSession, sf_dir: str, kind: str = "unrelated", s
     have = inside.select("owner").distinct()
     gone = [r["owner"] for r in inside.filter(F.col("category").isin(*old)).select("doc_id", "owner").distinct().orderBy("doc_id", "owner").limit(max(steps)).collect()]
     come = [r["owner"] for r in fresh.join(have, "owner", "left_anti").select("doc_id", "owner").distinct().orderBy("doc_id", "owner").limit(len(gone)).collect()]
-    used = nodes.filter(F.col("owner").isin(*come)).unionByName(inside).cache()
-    by_doc = paths.subpath_counts(used, "owner").cache()
-    docs = units.gather(*summaries.build(by_doc, m=m))
-    central = units.Summary()
-    took = {r["owner"]: central.merge(docs[r["owner"]]) for r in have.orderBy("owner").collect()}
-    out, present = [], {r["owner"] for r in have.collect()}
+    by_doc = _settled(paths.subpath_counts(nodes.filter(F.col("owner").isin(*come)).unionByName(inside), "owner"))
+    present = {r["owner"] for r in have.collect()}
+    # the index is built on the collection, its counters by document, so that a document can go again
+    whole = _settled(by_doc.filter(F.col("owner").isin(*present)).groupBy("level", "path").agg(F.sum("freq").alias("freq")).withColumn("owner", F.lit(0)))
+    bucket = {(r["level"], r["path"]): r["bucket"] for r in summaries.assign_buckets(whole).collect()}
+    central = units.Summary(value={(r["level"], r["bucket"]): r["value"] for r in summaries.build(whole, m=m)[1].collect()})
+    first: dict[str, units.Summary] = {}
+    for r in by_doc.filter(F.col("owner").isin(*present)).collect():
+        cells = first.setdefault(r["owner"], units.Summary()).counters.setdefault((r["level"], bucket[r["level"], r["path"]]), {})
+        for p in _positions(r["path"], m):
+            cells[p] = cells.get(p, 0) + 1
+    for doc in first.values():
+        central.absorb(doc, {k: k[1] for k in doc.counters})
+    docs = units.gather(*(_settled(t) for t in summaries.build(by_doc, m=m)))
+    out = []
     for u in range(max(steps) + 1):
         if u and u <= min(len(gone), len(come)):
             o, n = gone[u - 1], come[u - 1]
-            central.subtract(docs[o], took[o])
-            took[n] = central.merge(docs[n])
+            central.subtract(first[o], {})
+            central.absorb(docs[n], central.bucket_map(docs[n]))
             present = present - {o} | {n}
         if u in steps:
-            now = by_doc.filter(F.col("owner").isin(*present)).groupBy("level", "path").agg(F.sum("freq").alias("freq")).cache()
+            now = _settled(by_doc.filter(F.col("owner").isin(*present)).groupBy("level", "path").agg(F.sum("freq").alias("freq")))
             cells = spark.createDataFrame([(0, lv, b, p, c) for (lv, b), x in central.counters.items() for p, c in x.items() if c > 0], "owner int, level int, bucket int, pos int, cnt bigint")
             vals = spark.createDataFrame([(0, lv, b, float(v), 0) for (lv, b), v in central.value.items()], "owner int, level int, bucket int, value double, n_paths bigint")
-            q = as_queries(draw_zipf(now.filter("level > 0")))
-            exact = draw_zipf(now.filter("level > 0")).join(now, "path").select("qid", "freq")
+            drawn = _settled(draw_zipf(now.filter("level > 0")).join(now, "path").groupBy("path").agg(F.count(F.lit(1)).alias("weight"), F.first("freq").alias("freq")))
+            q = as_queries(drawn.withColumnRenamed("path", "p").select(F.col("p").alias("qid"), F.col("p").alias("path")))
             neg = now.filter("level > 0").select(F.concat(F.lit("x"), "path").alias("qid"), F.concat(F.lit("//"), "path", F.lit("/no_such_tag")).alias("expr"))
-            est = summaries.estimate(q, (cells, vals), m=m)
-            fresh_est = summaries.estimate(q, summaries.build(now.withColumn("owner", F.lit(0)), m=m), m=m)
-            rebuilt = metrics.estimation_error(q, exact, fresh_est).select(F.col("mae").alias("mae_rebuilt"))
-            row = metrics.false_positive_ratio(neg, summaries.estimate(neg, (cells, vals), m=m)).crossJoin(metrics.estimation_error(q, exact, est).drop("q_error")).crossJoin(rebuilt)
-            out.append(row.select(F.lit(u).alias("updates"), "fpr", "mae", "mae_rebuilt"))
+            mean = lambda s: drawn.join(summaries.estimate(q, s, m=m).select(F.col("qid").alias("path"), "est"), "path", "left").fillna({"est": 0.0}).agg(F.round(F.sum(F.abs(F.col("freq") - F.col("est")) * F.col("weight")) / F.sum("weight"), 6).alias("mae"))  # noqa: E731, B023
+            rebuilt = mean(summaries.build(now.withColumn("owner", F.lit(0)), m=m)).select(F.col("mae").alias("mae_rebuilt"))
+            fpr = metrics.false_positive_ratio(neg, summaries.estimate(neg, (cells, vals), m=m))
+            out.append(fpr.crossJoin(mean((cells, vals))).crossJoin(rebuilt).select(F.lit(u).alias("updates"), "fpr", "mae", "mae_rebuilt"))
+    return _union(out)
+
+
+def _positions(path: str, m: int, h: int = summaries.HASHES) -> set[int]:
+    """As hashing.positions, for the experiment's own counters."""
+    digest = hashlib.md5(path.encode()).hexdigest()
+    return {(int(digest[:8], 16) + i * int(digest[8:16], 16)) % m for i in range(h)}
+
+
+def rebuild_decision(spark: SparkSession, sf_dir: str, steps=(0, 50, 100), k: int = DEFAULTS.k) -> DataFrame:
+    """(updates, divergence, rebuild): the unit's lists driven by a summary that was maintained over updates against those driven by a rebuilt one, on the asked relaxations of one category.
+    The category's documents go one by one and those of another come; bucket values stay as they were."""
+    nodes = publish(spark, sf_dir, ("order", "product"))
+    docs = _settled(quota_corpus(nodes, 2 * max(steps)).withColumn("n", F.col("n")))
+    rank = docs.select("category", "doc_id").distinct().withColumn("r", F.row_number().over(Window.partitionBy("category").orderBy("doc_id")))
+    ranked = _settled(docs.join(rank, ["category", "doc_id"]))
+    before = ranked.filter("category = 'order'")
+    old = summaries.assign_buckets(paths.subpath_counts(before).withColumn("owner", F.lit(0)))
+    stale = _settled(old.groupBy("level", "bucket").agg(F.avg("freq").alias("value"), F.min("freq").alias("low"), F.max("freq").alias("high")))
+    asked = _settled(alter(draw_zipf(paths.subpath_counts(ranked).filter("level > 0"), 100)).groupBy("expr").agg(F.min("qid").alias("qid")))
+    out = []
+    for u in steps:
+        now = _settled(ranked.filter(F.expr(f"(category = 'order' and r > {u}) or (category = 'product' and r <= {u})")).drop("r").withColumn("unit_id", F.lit(0)))
+        sub = _settled(paths.subpath_counts(now).withColumn("owner", F.lit(0)))
+        rebuilt = summaries.build(sub)
+        # a path goes to the old bucket whose value is nearest; values are those of before
+        near = sub.join(stale.select("level", "bucket", "value"), "level").groupBy("owner", "level", "path", "freq").agg(F.min(F.struct(F.abs(F.col("freq") - F.col("value")).alias("d"), "bucket", "value")).alias("x"))
+        kept = near.select("owner", "level", "path", "freq", F.col("x.bucket").alias("bucket"))
+        maintained = summaries.cells(kept), stale.select(F.lit(0).alias("owner"), "level", "bucket", "value").join(kept.groupBy("level", "bucket").agg(F.count(F.lit(1)).alias("n_paths")), ["level", "bucket"]).select("owner", "level", "bucket", "value", "n_paths")
+        a, b = (stored(topk.final_topk(topk.local_lists(asked, now, k, summary=s), k), "lists") for s in (maintained, rebuilt))
+        out.append(topk.list_divergence(a, b, k).agg(F.round(F.avg("divergence"), 6).alias("divergence")).select(F.lit(u).alias("updates"), "divergence", (F.col("divergence") > topk.MOST_DIVERGENCE).alias("rebuild")))
     return _union(out)
 
 
@@ -227,19 +300,23 @@ def ideal_pruning(spark: SparkSession, sf_dir: str, k: int = DEFAULTS.k) -> Data
     return _union(out)
 
 
-def retrieval_cost(spark: SparkSession, sf_dir: str, queries: int = 100) -> DataFrame:
-    """Messages of each strategy, averaged over altered queries on all documents."""
+def retrieval_cost(spark: SparkSession, sf_dir: str, queries: int = DEFAULTS.queries) -> DataFrame:
+    """(strategy, messages, bytes) of each strategy, averaged over altered queries on all documents; a query is sent as its text, a score as 8 bytes, an answer as its path, id and distance (12 bytes)."""
     nodes = publish(spark, sf_dir)
-    sub = paths.subpath_counts(nodes)
-    q = alter(draw_zipf(sub.filter("level > 0"), queries)).select("qid", "expr")
+    roots = stored(paths.root_counts(nodes, "category"), "roots")
+    sub = paths.subpath_counts(roots.select("path", F.col("freq").alias("n")))
+    drawn = stored(alter(draw_zipf(sub.filter("level > 0"), queries)).select("qid", "expr"), "queries")
+    q = stored(drawn.groupBy("expr").agg(F.count(F.lit(1)).alias("weight"), F.min("qid").alias("qid")), "asked")
     n, p, k = DEFAULTS.units, DEFAULTS.peers, DEFAULTS.k
-    roots = paths.root_counts(nodes)
-    blind = topk.broadcast_relax_cost(q, roots, p, k).agg(F.round(F.avg("messages"), 4).alias("messages"))
-    by_unit = nodes.join(F.broadcast(units.assign_by_category(nodes).select("category", "unit_id").distinct()), "category")
-    partials = topk.local_lists(q, by_unit, k)
-    costs = topk.retrieval_cost(partials, topk.eliminate(partials, k), n).agg(F.round(F.avg(F.col("forwards") + F.col("scores") + F.lit(n)), 4).alias("messages"))
-    flat = lambda x: spark.range(1).select(F.lit(float(x)).alias("messages"))
-    return _union([f.select(F.lit(name).alias("strategy"), "messages") for name, f in (("central", flat(2)), ("peers", flat(2 * p)), ("blind", blind), ("units", costs))])
+    blind = topk.broadcast_relax_cost(q, roots.groupBy("path").agg(F.sum("freq").alias("freq")), p, k).select("qid", "messages", F.lit(0).alias("answers"))
+    by_unit = nodes.join(F.broadcast(units.category_units(nodes)), "category")
+    partials = stored(topk.local_lists(q, by_unit, k), "partials")
+    costs = topk.retrieval_cost(partials, topk.eliminate(partials, k), n).select("qid", (F.col("forwards") + F.col("scores") + F.lit(n)).alias("messages"), F.col("shipped").alias("answers"))
+    flat = lambda x: q.select("qid", F.lit(x).alias("messages"), F.lit(k).alias("answers"))
+    size = F.col("messages") * (F.octet_length("expr") + 8) + F.col("answers") * (F.octet_length("expr") + 12)
+    mean = lambda x: F.round(F.sum(x * F.col("weight")) / F.sum("weight"), 4)
+    each = (("central", flat(2)), ("peers", flat(2 * p)), ("blind", blind), ("units", costs))
+    return _union([f.join(q, "qid").agg(mean(F.col("messages")).alias("messages"), mean(size).alias("bytes")).select(F.lit(name).alias("strategy"), "messages", "bytes") for name, f in each])
 
 
 def bootstraps(spark: SparkSession, sf_dir: str, thetas=(0.05, 0.5, 5.0, 50.0)) -> DataFrame:
