@@ -48,7 +48,7 @@ def test_exact_counts(spark, roots):
 
 
 def test_html_trees(spark):
-    pages = spark.createDataFrame([(1, "<html><body><p>a<br>b</p><ul><li>x</li><li>y</ul><script>var t='</p>';</script></body></html>"), (2, None), (3, "no tags")], "page_id bigint, html string")
+    pages = spark.createDataFrame([(1, "<html><body><p>a<br>b</p><ul><li>x</li><li>y</ul><script type=\"module\">var t='</p>';</script></body></html>"), (2, None), (3, "no tags")], "page_id bigint, html string")
     assert {(r["path"], r["n"]) for r in html_nodes(pages).collect()} == {("html", 1), ("html/body", 1), ("html/body/p", 1), ("html/body/p/br", 1), ("html/body/ul", 1), ("html/body/ul/li", 2), ("html/body/script", 1)}
 
 

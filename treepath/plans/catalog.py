@@ -290,12 +290,13 @@ def relax_by_unit(spark, d):
     return relax.relax(asked(spark), paths.root_counts(publish(spark, d), "category"), 20, "category")
 
 
-@register("monotone_violations", "SELECT 0::BIGINT AS violations")
+@register("monotone_violations", f"{R}{ASKED_SQL}, {lattice_sql()}, ahead AS (SELECT qid, dist, array_to_string(m.steps, '') AS expr FROM (SELECT qid, dist, unnest({_SUCC}) AS m FROM (SELECT qid, dist, regexp_extract_all(expr, '//?[^/]+') AS steps FROM cand))) SELECT count(*) AS moves, count(*) FILTER (c.dist <= a.dist) AS violations, max(c.dist)::INTEGER AS farthest FROM ahead a JOIN cand c ON a.qid = c.qid AND a.expr = c.expr")
 def monotone_violations(spark, d):
-    """Distances never fall along a ranked list."""
-    ranked = relax.relax(asked(spark), paths.root_counts(publish(spark, d)), 2000)
-    before = F.lag("dist").over(Window.partitionBy("qid").orderBy("rank"))
-    return ranked.withColumn("before", before).agg(F.sum(F.when(F.col("before") > F.col("dist"), 1).otherwise(0)).cast("bigint").alias("violations"))
+    """Along every move of every sequence of moves the distance from the query grows."""
+    every = relax.lattice(asked(spark))
+    ahead = every.select("qid", "dist", F.explode(S.successors(F.col("steps"))).alias("m")).select("qid", "dist", S.to_text(F.col("m.steps")).alias("expr"))
+    both = ahead.join(every.select("qid", "expr", F.col("dist").alias("after")), ["qid", "expr"])
+    return both.agg(F.count(F.lit(1)).alias("moves"), F.count(F.when(F.col("after") <= F.col("dist"), 1)).alias("violations"), F.max("after").alias("farthest"))
 
 
 @register("containment_violations", "SELECT 0::BIGINT AS violations")
@@ -578,11 +579,11 @@ def incremental_share(spark, d):
     return topk.incremental_overlap(partials, topk.final_topk(partials))
 
 
-@register("list_divergence", f"{_LISTS}, {_FINAL.format(t='partials')} SELECT DISTINCT qid, 0.0::DOUBLE AS divergence FROM final")
+@register("list_divergence", f"{_LISTS}, {_FINAL.format(t='partials')}, {_ORDERED}, own AS (SELECT p.qid, category, doc_id, path FROM partials p JOIN ur USING (qid, unit_id) WHERE unit_rank = 1), b AS (SELECT coalesce(o.qid, f.qid) AS qid, o.qid IS NOT NULL AS x, f.qid IS NOT NULL AS y FROM own o FULL JOIN final f ON o.qid = f.qid AND o.category = f.category AND o.doc_id = f.doc_id AND o.path = f.path) SELECT qid, round(1 - count(*) FILTER (x AND y) / greatest(count(*) FILTER (x), count(*) FILTER (y)), 6) AS divergence FROM b GROUP BY qid")
 def list_divergence(spark, d):
-    """Elimination loses nothing: the lists with and without it are the same."""
+    """How far the best unit's own list is from the list of all units."""
     partials = partial_lists(spark, d)
-    return topk.list_divergence(topk.final_topk(topk.eliminate(partials)), topk.final_topk(partials))
+    return topk.list_divergence(topk.incremental(partials).filter("unit_rank = 1"), topk.final_topk(partials))
 
 
 # updates -------------------------------------------------------------------------------------------------------------
@@ -601,6 +602,15 @@ def update_bytes(spark, d):
     return experiments.update_message(spark, d)
 
 
+@register("update_mapped", f"WITH {_OWN}, {_BUCKETED['lhf']}, {_CELLS}, {_VALUES}, p AS (SELECT u.level, x.bucket AS doc_bucket, u.bucket AS unit_bucket, row_number() OVER (PARTITION BY u.level, x.bucket ORDER BY abs(x.value - u.value), u.bucket) AS r FROM vals u JOIN vals x ON u.level = x.level WHERE u.owner = 'account' AND x.owner = 'vendor'), moved AS (SELECT c.level, p.unit_bucket AS bucket, c.pos, c.cnt FROM cells c JOIN p ON p.r = 1 AND p.level = c.level AND p.doc_bucket = c.bucket WHERE c.owner = 'vendor') SELECT 'account' AS owner, level, bucket, pos, sum(cnt)::BIGINT AS cnt FROM (SELECT level, bucket, pos, cnt FROM moved UNION ALL SELECT level, bucket, pos, cnt FROM cells WHERE owner = 'account') GROUP BY ALL")
+def update_mapped(spark, d):
+    """vendor comes to the unit account: its counters go under the unit's buckets of the nearest value."""
+    cells, vals = summaries.build(owned(spark, d))
+    to = units.merge_pairs(vals.filter("owner = 'account'"), vals.filter("owner = 'vendor'"))
+    come = updates.mapped(cells.filter("owner = 'vendor'"), to).withColumn("owner", F.lit("account"))
+    return updates.apply_update(cells.filter("owner = 'account'"), come.limit(0), come)
+
+
 # workload and experiments --------------------------------------------------------------------------------------------
 
 _W = f"{NODES}, {SUB}, rk AS (SELECT path, freq, row_number() OVER (ORDER BY freq DESC, path) AS rank FROM sub WHERE level > 0), wt AS (SELECT *, 1000000000000 // rank AS w FROM rk), tb AS (SELECT *, sum(w) OVER (ORDER BY rank) AS hi, sum(w) OVER () AS total FROM wt), dr AS (SELECT qid, ('0x' || substr(md5('q0:' || qid), 1, 15))::BIGINT AS u FROM range(1000) AS t(qid)), drawn AS (SELECT qid, path FROM dr JOIN tb ON u % total >= hi - w AND u % total < hi)"

@@ -180,6 +180,43 @@ for _f in ("json", "csv", "orc", "parquet"):
 rel("rel_saved_summary", f"WITH {NODES}, {CAT} SELECT * FROM cat WHERE level = 1 AND category = 'order'")(lambda s, d: storage.read_summary(storage.save_summary(paths.subpath_counts(publish(s, d), "category"), ["category", "level"]), s).filter("level = 1 and category = 'order'"))
 rel("rel_xml_roundtrip", f"WITH {NODES} SELECT doc_id, path, n FROM nodes WHERE category = 'dialog'")(lambda s, d: storage.xml_to_nodes(storage.docs_to_xml(publish(s, d, ["dialog"]))))
 
+
+
+@rel("rel_self_join", "SELECT a.o_custkey, count(*) AS pairs FROM orders a JOIN orders b ON a.o_custkey = b.o_custkey AND a.o_orderpriority = b.o_orderpriority AND a.o_orderkey < b.o_orderkey GROUP BY 1")
+def rel_self_join(s, d):
+    """Pairs of one customer's orders of the same priority."""
+    o = T(s, d, "orders", "o_custkey", "o_orderkey", "o_orderpriority")
+    both = o.alias("a").join(o.alias("b"), F.expr("a.o_custkey = b.o_custkey and a.o_orderpriority = b.o_orderpriority and a.o_orderkey < b.o_orderkey"))
+    return both.groupBy("a.o_custkey").agg(F.count(F.lit(1)).alias("pairs"))
+
+
+@rel("rel_partition_pruned", "SELECT o_orderpriority, count(*) AS n FROM orders WHERE o_orderstatus = 'F' GROUP BY 1")
+def rel_partition_pruned(s, d):
+    """Orders written by status; the filter reads one of the folders."""
+    place = storage.save_summary(T(s, d, "orders", "o_orderkey", "o_orderstatus", "o_orderpriority"), ["o_orderstatus"])
+    return storage.read_summary(place, s).filter("o_orderstatus = 'F'").groupBy("o_orderpriority").agg(F.count(F.lit(1)).alias("n"))
+
+
+@rel("html_nodes_udtf")
+def html_nodes_udtf(s, d):
+    """Tags of each page with their number, by a table function over the standard library's parser."""
+    from collections import Counter
+    from html.parser import HTMLParser
+
+    @F.udtf(returnType="tag string, n bigint")
+    class Tags:
+        def eval(self, html: str):
+            seen: Counter = Counter()
+            reader = HTMLParser()
+            reader.handle_starttag = lambda tag, _: seen.update([tag])
+            reader.handle_startendtag = lambda tag, _: seen.update([tag])
+            reader.feed(html or "")
+            yield from sorted(seen.items())
+
+    pages = T(s, d, "pages", "page_id", "html")
+    return pages.lateralJoin(Tags(F.col("html").outer())).select("page_id", "tag", "n")
+
+
 rel("stream_path_rate_batch", "SELECT date_trunc('day', ts) AS day, event_type, count(*) AS n FROM events GROUP BY ALL")(lambda s, d: streams.path_rate(T(s, d, "events")).select(F.col("window.start").alias("day"), "event_type", "n"))
 rel("stream_sessions_batch", "WITH g AS (SELECT user_id, ts, CASE WHEN lag(ts) OVER w IS NULL OR ts >= lag(ts) OVER w + INTERVAL 30 MINUTES THEN 1 ELSE 0 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), h AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM g) SELECT user_id, min(ts) AS start, count(*) AS nodes FROM h GROUP BY user_id, k")(
     lambda s, d: streams.session_docs(T(s, d, "events")).select("user_id", F.col("session_window.start").alias("start"), "nodes")

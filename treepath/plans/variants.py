@@ -164,11 +164,17 @@ def level_filter_matches(spark, d):
     return summaries.matches_level_filter(C.asked(spark), summaries.level_filter(C.owned(spark, d)))
 
 
-@register("needs_relocation", f"WITH {C._DOCS}, {C._BUCKETED['lhf']}, {C._CELLS}, {C._VALUES}, {C._UNIT_BITS}, {C._SCORE}, best AS (SELECT owner, unit_id, row_number() OVER (PARTITION BY owner ORDER BY round(score, 9) DESC, unit_id) AS r FROM score) SELECT owner, split_part(owner, ':', 1) AS unit_id, unit_id AS best_unit FROM best WHERE r = 1 AND unit_id <> split_part(owner, ':', 1)")
+_RANDOM_BITS = f"ubits AS (SELECT DISTINCT unit_id, level, ({C._POS})::INTEGER AS pos FROM ({C.cut_sql('(SELECT unit_id, path, n FROM nodes JOIN place USING (category, doc_id))', 'unit_id')}), range(4) AS r(i))"
+
+
+@register("needs_relocation", f"WITH {C._DOCS}, {C._BUCKETED['lhf']}, {C._CELLS}, {C._VALUES}, {C._RANDOM}, {_RANDOM_BITS}, {C._SCORE}, best AS (SELECT owner, unit_id, row_number() OVER (PARTITION BY owner ORDER BY round(score, 9) DESC, unit_id) AS r FROM score) SELECT b.owner, p.unit_id, b.unit_id AS best_unit FROM best b JOIN place p ON b.owner = p.category || ':' || p.doc_id WHERE r = 1 AND b.unit_id <> p.unit_id")
 def needs_relocation(spark, d):
-    """Documents that resemble another category more than their own, units being the categories."""
-    scores = C._doc_scores(spark, d)
-    return units.needs_relocation(scores, scores.select("owner", F.substring_index("owner", ":", 1).alias("unit_id")).distinct())
+    """Documents in random units that resemble another unit more than their own."""
+    nodes = publish(spark, d)
+    place = units.assign_random(nodes)
+    held = nodes.join(place, ["category", "doc_id"])
+    scores = units.lhf_similarity(summaries.build(C.doc_owned(spark, d, nodes)), _filters_by_unit(held))
+    return units.needs_relocation(scores, place.select(F.concat_ws(":", "category", "doc_id").alias("owner"), "unit_id"))
 
 
 @register("path_sketches")

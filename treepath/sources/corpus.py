@@ -96,7 +96,7 @@ VOID = ("area", "base", "br", "col", "embed", "hr", "img", "input", "link", "met
 
 def html_nodes(pages: DataFrame) -> DataFrame:
     """Tag trees of HTML pages by a fold with a stack: void tags do not nest, script and style bodies are raw, a closing tag pops to its match."""
-    bare = F.regexp_replace("html", r"(?is)<!--.*?-->|(?<=<script>)(?s:.*?)(?=</script>)|(?<=<style>)(?s:.*?)(?=</style>)", "")
+    bare = F.regexp_replace(F.regexp_replace("html", r"(?s)<!--.*?-->", ""), r"(?is)(<(script|style)\b[^>]*>).*?(</\2\s*>)", "$1$3")
     tokens = F.regexp_extract_all(bare, F.lit(r"<(/?[a-zA-Z][a-zA-Z0-9]*)[^>]*?(?:/?)>"), F.lit(1))
     fold = f"""aggregate(t, named_struct('stack', cast(array() as array<string>), 'out', cast(array() as array<string>)), (a, x) -> case
         when x like '/%' then named_struct('stack', if(array_contains(a.stack, substr(x, 2)), slice(a.stack, 1, size(a.stack) - array_position(reverse(a.stack), substr(x, 2))), a.stack), 'out', a.out)

@@ -71,11 +71,11 @@ def queries_after_update(updates: DataFrame, queries: DataFrame, within: str = "
     return u.join(q, F.expr(f"u_doc = q_doc and q_ts >= u_ts and q_ts <= u_ts + interval {within}"))
 
 
-def stream_estimate(queries: DataFrame, summary: tuple[DataFrame, DataFrame], out: list, checkpoint: str):
-    """Estimates of arriving queries against static summaries, by micro-batch; returns the started stream."""
+def stream_estimate(queries: DataFrame, summary: tuple[DataFrame, DataFrame], out: str, checkpoint: str):
+    """Estimates of arriving queries against static summaries, by micro-batch, written to a folder for each batch, which a batch that is run again replaces; returns the started stream."""
 
-    def answer(batch: DataFrame, _: int) -> None:
-        out.extend(summaries.estimate(batch, summary).collect())
+    def answer(batch: DataFrame, batch_id: int) -> None:
+        summaries.estimate(batch, summary).write.mode("overwrite").parquet(f"{out}/batch={batch_id}")
 
     return queries.writeStream.foreachBatch(answer).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
