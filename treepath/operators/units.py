@@ -35,8 +35,9 @@ def category_units(nodes: DataFrame, units: int = UNITS) -> DataFrame:
 
 
 def needs_relocation(scores: DataFrame, place: DataFrame) -> DataFrame:
-    """(owner, unit_id, best_unit): documents whose most similar unit is another than the one that holds them. scores: owner, unit_id, score; place: owner, unit_id."""
-    best = Window.partitionBy("owner").orderBy(F.round("score", 9).desc(), "unit_id")
+    """(owner, unit_id, best_unit): documents whose most similar unit is another than the one that holds them. scores: owner, unit_id, score; place: owner, unit_id.
+    Scores of many thousands that agree to three decimals are a tie, which sums taken in different orders do not break."""
+    best = Window.partitionBy("owner").orderBy(F.round("score", 3).desc(), "unit_id")
     top = scores.withColumn("r", F.row_number().over(best)).filter("r = 1").select("owner", F.col("unit_id").alias("best_unit"))
     return place.join(top, "owner").filter("best_unit <> unit_id").select("owner", "unit_id", "best_unit")
 

@@ -167,7 +167,7 @@ def level_filter_matches(spark, d):
 _RANDOM_BITS = f"ubits AS (SELECT DISTINCT unit_id, level, ({C._POS})::INTEGER AS pos FROM ({C.cut_sql('(SELECT unit_id, path, n FROM nodes JOIN place USING (category, doc_id))', 'unit_id')}), range(4) AS r(i))"
 
 
-@register("needs_relocation", f"WITH {C._DOCS}, {C._BUCKETED['lhf']}, {C._CELLS}, {C._VALUES}, {C._RANDOM}, {_RANDOM_BITS}, {C._SCORE}, best AS (SELECT owner, unit_id, row_number() OVER (PARTITION BY owner ORDER BY round(score, 9) DESC, unit_id) AS r FROM score) SELECT b.owner, p.unit_id, b.unit_id AS best_unit FROM best b JOIN place p ON b.owner = p.category || ':' || p.doc_id WHERE r = 1 AND b.unit_id <> p.unit_id")
+@register("needs_relocation", f"WITH {C._DOCS}, {C._BUCKETED['lhf']}, {C._CELLS}, {C._VALUES}, {C._RANDOM}, {_RANDOM_BITS}, {C._SCORE}, best AS (SELECT owner, unit_id, row_number() OVER (PARTITION BY owner ORDER BY round(score, 3) DESC, unit_id) AS r FROM score) SELECT b.owner, p.unit_id, b.unit_id AS best_unit FROM best b JOIN place p ON b.owner = p.category || ':' || p.doc_id WHERE r = 1 AND b.unit_id <> p.unit_id")
 def needs_relocation(spark, d):
     """Documents in random units that resemble another unit more than their own."""
     nodes = publish(spark, d)
