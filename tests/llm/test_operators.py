@@ -500,3 +500,61 @@ def test_pipeline(spark):
     got = P.run(spark, D).collect()
     check_packing(got, [(r["doc_id"], r["text"]) for r in held.collect()])
     assert sum(len(r["ids"]) // 4 for r in got) == sum(r["length"] for r in got)
+
+
+def brute_secrets(docs):
+    """doc_id to (spans, n_live, n_copied) of (doc_id, text, source), by plain loops over all kinds."""
+    found, owners = {}, defaultdict(set)
+    for i, t, source in docs:
+        spans = []
+        for kind, (_, rx, group, least, _) in enumerate(secret_scan.KINDS):
+            spans += [(m.start(), kind, m.end(), m[group]) for m in re.finditer(rx, t, re.A) if len(m[group]) >= least]
+        found[i] = sorted(spans)
+        for s in spans:
+            owners[s[3]].add((source or "").split("/")[0])
+    out = {}
+    for i, spans in found.items():
+        live = [s for s in spans if len(owners[s[3]]) < secret_scan.COPIED and not re.search(secret_scan.PLACEHOLDER, s[3])]
+        kept = [s for s in spans if s[1] < len(secret_scan.BASE) or s in live]
+        out[i] = (",".join(f"{secret_scan.KINDS[k][0]}:{a}:{b}" for a, k, b, _ in kept), len(live), sum(len(owners[s[3]]) >= secret_scan.COPIED for s in spans))
+    return out
+
+
+def test_secrets_by_ownership(spark, texts):
+    rng = np.random.default_rng(6)
+    forms = ["-----BEGIN RSA PRIVATE KEY-----", "ghp_{}" + "a1B2" * 9, "xoxb-{}123456789012", "AIza{}" + "k" * 34, "sk_live_{}abcdefgh12345678", "eyJ{}hbGciOiJI.eyJzdWIiOiIx.SflKxwRJSMeK", "ftp://user:pw{}x9@host", "token = {}abcdef", "AKIA{}ABCDEFGHIJKLMNOP", "{}deadbeef0123456789abcdef", "password: example{}", "sk_live_{}testtest12345678"]
+    docs = [(i, t, s) for i, t, s in texts]
+    for k in range(300):
+        parts = [forms[j].format(k if k % 3 == 0 else int(rng.integers(0, 6))) for j in rng.integers(0, len(forms), 3)]
+        docs.append((10_000 + k, f"text {parts[0]} and\n{parts[1]} \U0001f600 {parts[2]}", f"owner{k % 5}/repo{k % 7}" if k % 9 else None))
+    docs.append((20_000, "-----BEGIN EC PRIVATE KEY-----", "owner9/only"))
+    got = rows(secret_scan.secrets(spark.createDataFrame(docs, "doc_id bigint, text string, source string")))
+    want = brute_secrets(docs)
+    assert {i: (r["spans"], r["n_live"], r["n_copied"]) for i, r in got.items()} == want
+    kinds = Counter(x.split(":")[0] for s, _, _ in want.values() for x in s.split(",") if x)
+    assert set(kinds) == {k[0] for k in secret_scan.KINDS} and any(c for _, _, c in want.values())
+
+
+def test_long_texts_take_time_in_proportion(spark):
+    n = 100_000
+    text = "\n".join(f"the line {k} under the MIT License, password = hunter{k}x" for k in range(n))
+    docs = spark.createDataFrame([(1, text, "a/b"), (2, text, "c/d")], "doc_id bigint, text string, source string")
+    # with work by the square of the lines each of these would take an hour
+    assert {i: r["n"] for i, r in rows(line_dedup.dedup_lines(docs).selectExpr("doc_id", "length(text) as n")).items()} == {1: len(text), 2: 0}
+    assert [(r["n_assign"], r["n_copied"], r["s"]) for r in secret_scan.secrets(docs).selectExpr("n_assign", "n_copied", "size(split(spans, ',')) as s").collect()] == [(n, n, n)] * 2
+    assert [(r["n_base"], r["labels"], r["s"]) for r in license_scan.detect(docs).selectExpr("n_base", "labels", "size(detections) as s").collect()] == [(n, "mit", n)] * 2
+
+
+def test_clashing_names(spark, texts):
+    """Columns named as what the operators call their own pass through every operator that gives documents back."""
+    names = "rid row id cut at d h p x n left_id left_row id_of_cut row_of_cut cut_of_cut row_key key node root kept hashes block pattern item places items Doc_Id2 TERM part rare".split()
+    docs = spark.createDataFrame([(i, t, *(f"{i}-{c}" for c in names)) for i, t, _ in texts], ", ".join(["doc_id bigint, text string", *(f"{c} string" for c in names)]))
+    bench = spark.createDataFrame([(1, " ".join(texts[0][1].split()[:12]), "x")], "item_id int, text string, rid string")
+    for out in (line_dedup.dedup_lines(docs), quality_rules.clean(docs), simhash.drop_near_duplicates(docs), decontam.drop_contaminated(docs, bench), decontam.drop_contaminated(docs, bench, block=1)):
+        assert out.columns == docs.columns
+        kept = out.collect()
+        assert kept and all(r[c] == f"{r['doc_id']}-{c}" for r in kept for c in names)
+    small = docs.limit(20)
+    for out in (quality_rules.judge(small), secret_scan.secrets(small, None), license_scan.detect(small), wordpiece.token_counts(small, [b"a"]), suffix_dedup.remove_repeats(small), simhash.near_duplicates(small), decontam.overlaps(small, bench)):
+        assert out.count() == 20
+    assert packing.pack(small, queries.tokenizer_file()).select("doc_id").distinct().count() == 20
