@@ -52,20 +52,25 @@ class Ids(dict):
         from tokenizers import Tokenizer
 
         tokenizer = Tokenizer.from_file(path)
-        self.encode, self.merge, self.letters, self.table = tokenizer.encode, tokenizer.model.tokenize, {}, _stand_ins()
+        self.encode, self.merge, self.marks, self.table = tokenizer.encode, tokenizer.model.tokenize, {}, _stand_ins()
 
-    def _piece(self, piece: str) -> bytes:
-        ids = self.letters.get(piece)
+    def _merged(self, piece: str) -> bytes:
+        shown = piece if piece.isascii() else piece.encode().decode("latin-1").translate(self.table)
+        return np.array([t.id for t in self.merge(shown)], dtype="<u2").tobytes()
+
+    def _marks(self, piece: str) -> bytes:
+        ids = self.marks.get(piece)
         if ids is None:
-            shown = piece if piece.isascii() else piece.encode().decode("latin-1").translate(self.table)
-            ids = np.array([t.id for t in self.merge(shown)], dtype="<u2").tobytes()
-            if len(self.letters) < MEMORY and len(piece) <= 48:
-                self.letters[piece] = ids
+            ids = self._merged(piece)
+            if len(self.marks) < MEMORY // 10 and len(piece) <= 48:
+                self.marks[piece] = ids
         return ids
 
     def __missing__(self, word: str) -> bytes:
         if plain := _PLAIN(word):
-            ids = self._piece(plain[1].lower()) + (self._piece(plain[2]) if plain[2] else b"")
+            # the letters alone are a word too, remembered once
+            low = plain[1].lower()
+            ids = self._merged(low) if low == word else self[low] + (self._marks(plain[2]) if plain[2] else b"")
         else:
             ids = np.array(self.encode(word, add_special_tokens=False).ids, dtype="<u2").tobytes() if word else b""
         if len(self) < MEMORY and len(word) <= 48:
