@@ -474,4 +474,4 @@ def drop_near_duplicates(docs: DataFrame, similar: tuple[int, int] = SIMILAR, sh
     named = written(named, "named")
     stays = named.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "key")).alias("kept"), F.count(F.lit(1)).alias("n")).filter("n > 1")
     gone = named.join(stays.select("root", F.col("kept.key").alias("kept")), "root").filter("key <> kept").select(F.col("key").alias(key))
-    return keyed.join(written(gone, "gone"), key, "left_anti").select(*docs.columns)
+    return keyed.join(gone, key, "left_anti").select(*docs.columns)
