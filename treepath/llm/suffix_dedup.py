@@ -1,17 +1,15 @@
 """Operator 8: repeated byte strings by a depth-limited most-significant-digit sort of suffixes.
 
 Only the first LIMIT bytes of a suffix are ordered, and only equality of that depth matters: equal groups are exactly
-the repeated windows. The digits, from the most significant, are functions of the window alone:
-  1. its least GRAM-byte hash (so equal windows always fall into one group; consecutive windows with one least hash form
-     a run, and only runs are moved);
-  2. the run with the bytes that its windows cover: if a smaller document has the same run, all its windows repeat;
-  3. the LIMIT-byte window, for the runs of a group that digit 2 leaves apart: their bytes meet by digit 1 and are
-     cut into windows there; windows of crowded groups are dealt by their own hashes instead.
-Groups of one document end after digit 1, so that most text is never ordered further. Hashes travel in packed blocks by
-hash bucket; each map batch first settles its own repeats and sends a run once, so a passage that very many documents
-share reaches a bucket once per batch. Verdicts go back in packed blocks to the text, which is moved once.
-
-Digits 1 and 2 compare 40 + 40 bits within a bucket; digit 3 compares 128 bits, for crowded groups 88 within a bucket.
+the repeated windows. No suffix becomes a row; they meet and are sorted in packed blocks:
+  1. The first deal: windows go by their least GRAM-byte hash, so equal windows always come together. Consecutive windows
+     with one least hash form a run, and only hashes of runs are moved. Groups of one document end here.
+  2. The bytes of the runs that are left move to their group, and there the suffixes of all their windows are sorted by
+     eight bytes a pass, from the first to the LIMIT-th. After each pass, groups of one document are dropped.
+Every verdict comes from compared bytes; hashes only bring windows together. A group with very many different runs is
+dealt anew, window by window, so that it is not one task's work. Each map batch settles its own repeats first, by
+bytes too, and sends a run once, so a passage that very many documents share reaches a bucket once per batch. Verdicts
+go back in packed blocks to the text, which is moved once.
 
 Edge cases: a null or empty text has no bytes; texts shorter than LIMIT keep all; rows without an id neither remove nor
 are removed from; rows that share an id are no smaller than one another and keep what they share; an empty table gives
@@ -34,10 +32,12 @@ from .store import utf8, written
 LIMIT = 50
 GRAM = 24
 #: Bytes of text handled at once by a map batch, and in one stretch of array arithmetic.
-BATCH, STRETCH = 16_000_000, 1_000_000
+BATCH, STRETCH = 8_000_000, 1_000_000
+#: Windows that are sorted at once, as long as no group is larger.
+SLICE = 500_000
 #: Bytes of text that a bucket stands for: least and most.
 BUCKET = (12_000_000, 192_000_000)
-#: Different runs of one digit-1 group that a batch sends on; the rest go straight to digit 3.
+#: Different runs of one group that a batch sends on; the rest go straight to the deal by windows.
 RUNS = 8
 #: Different runs of one group beyond which their windows are dealt by hash.
 CROWD = 1000
@@ -89,7 +89,7 @@ def _sliding_min(x: np.ndarray, width: int) -> np.ndarray:
 
 
 def runs_of(texts: list[bytes], limit: int = LIMIT, gram: int = GRAM):
-    """(g, e, d, lo, n): of each run its digits 1 and 2, text number, first window, number of windows (255 at most)."""
+    """(g, e, d, lo, n): of each run its least hash and a hash of its bytes, text number, first window, number of windows (255 at most)."""
     out = []
     pending, size = [], 0
 
@@ -198,7 +198,7 @@ def _deal(bucket: np.ndarray, make):
 
 
 COVERED, OPEN, CROWDED = 1, 2, 3
-#: What a packed row holds: something to compare, bytes of runs, or verdicts that are settled.
+#: What a packed row holds: keys of runs, bytes of runs, or verdicts that are settled.
 KEYS, BYTES, SETTLED = 0, 1, 2
 
 
@@ -231,13 +231,74 @@ def _apart(frame: pd.DataFrame) -> tuple[pd.DataFrame, pd.DataFrame]:
     return frame[frame["form"] != SETTLED], frame.loc[frame["form"] == SETTLED, ["bucket", "block"]]
 
 
-def _settle_batch(key: np.ndarray, d: np.ndarray) -> np.ndarray:
-    """Which rows have an equal key in an earlier document of the batch; d is in ascending order of documents."""
+def _spread(lo: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """lo, lo + 1 ... lo + n - 1 for each pair."""
+    return np.repeat(lo, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+
+
+def _equal_bytes(raw: np.ndarray, a: np.ndarray, b: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """Whether `size` bytes from a and from b are the same, for each pair."""
+    out = np.zeros(len(a), dtype=bool)
+    part = np.cumsum(size) // STRETCH
+    edges = np.flatnonzero(np.append(True, part[1:] != part[:-1])).tolist() if len(a) else []
+    for x, y in zip(edges, [*edges[1:], len(a)]):
+        same = raw[_spread(a[x:y], size[x:y])] == raw[_spread(b[x:y], size[x:y])]
+        out[x:y] = np.logical_and.reduceat(same, np.cumsum(size[x:y]) - size[x:y])
+    return out
+
+
+def _settle_batch(key: np.ndarray, d: np.ndarray, raw: np.ndarray, at: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """Which runs have an equal run in an earlier document of the batch, by key and then by bytes; d is in ascending order of documents."""
     order = np.argsort(key, kind="stable")
     k = key[order]
     start = np.maximum.accumulate(np.where(np.append(True, k[1:] != k[:-1]), np.arange(len(k)), 0)) if len(k) else np.zeros(0, int)
+    least = order[start]
+    met = (d[order] > d[least]) & (size[order] == size[least])
+    rows, least = order[met], least[met]
     out = np.zeros(len(key), dtype=bool)
-    out[order] = d[order] > d[order[start]]
+    out[rows] = _equal_bytes(raw, at[rows], at[least], size[rows])
+    return out
+
+
+def _digits(raw: np.ndarray, width: int = 8) -> np.ndarray:
+    """At each byte, it and those that follow as one big-endian number."""
+    padded = np.concatenate((raw, np.zeros(2 * width, dtype=np.uint8)))
+    out = np.zeros(len(raw) + width, dtype=np.uint64)
+    for k in range(width):
+        part = padded[k : k + (len(padded) - k) // width * width].view(">u8")
+        out[k::width] = part[: len(out[k::width])]
+    return out
+
+
+def repeated(raw: np.ndarray, p: np.ndarray, ids: np.ndarray, limit: int = LIMIT, width: int = 8) -> np.ndarray:
+    """Which of the windows raw[p : p + limit] a document with a smaller id has too: passes over digits of `width` bytes, the first bytes first."""
+    digit = _digits(raw, width)
+    live, group = np.arange(len(p)), np.zeros(len(p), dtype=np.int64)
+    for k in range(0, limit, width):
+        if not len(live):
+            break
+        w = digit[p[live] + k] >> _U(8 * max(0, k + width - limit))
+        first = np.flatnonzero(np.append(True, group[1:] != group[:-1]))
+        mixed = np.minimum.reduceat(w, first) != np.maximum.reduceat(w, first)
+        if len(first) == 1:
+            order = np.argsort(w)
+            live, w = live[order], w[order]
+        elif mixed.any():
+            rows = np.flatnonzero(mixed[group])
+            order = rows[np.lexsort((w[rows], group[rows]))]
+            live[rows], w[rows] = live[order], w[order]
+        new = np.append(True, (w[1:] != w[:-1]) | (group[1:] != group[:-1]))
+        first = np.flatnonzero(new)
+        own = ids[live]
+        several = np.minimum.reduceat(own, first) != np.maximum.reduceat(own, first)
+        stay = several[np.cumsum(new) - 1]
+        live = live[stay]
+        group = np.cumsum(new[stay]) - 1
+    out = np.zeros(len(p), dtype=bool)
+    if len(live):
+        own = ids[live]
+        least = np.minimum.reduceat(own, np.flatnonzero(np.append(True, group[1:] != group[:-1])))
+        out[live] = own > least[group]
     return out
 
 
@@ -267,7 +328,9 @@ def _map_runs(buckets: int):
         for ids, tags, texts in _units(batches):
             rank = _ranks(ids)
             g, e, d, lo, n = runs_of(texts)
-            covered = _settle_batch(_mix(g ^ (e * _U(0x9E3779B97F4A7C15))), rank[d])
+            raw = np.frombuffer(b"".join(texts), np.uint8)
+            begin = np.cumsum([0, *map(len, texts)])
+            covered = _settle_batch(_mix(g ^ (e * _U(0x9E3779B97F4A7C15))), rank[d], raw, begin[d] + lo, n + LIMIT - 1)
             left = np.flatnonzero(~covered)
             order = left[np.argsort(g[left], kind="stable")]
             gs, ds = g[order], rank[d[order]]
@@ -312,17 +375,14 @@ def _reduce_runs(buckets: int):
         g, e, ids, tags, lo, n, known = _joined(frame["block"], (5, 5))
         order = np.lexsort((ids, e, g))
         g, e, ids, tags, lo, n, known = (x[order] for x in (g, e, ids, tags, lo, n, known))
-        at = np.arange(len(g))
         new_g = np.append(True, g[1:] != g[:-1])
         new_e = new_g | np.append(True, e[1:] != e[:-1])
-        covered = ids > ids[np.maximum.accumulate(np.where(new_e, at, 0))]
         group = np.cumsum(new_g) - 1
         starts = np.flatnonzero(new_g)
-        several = (np.minimum.reduceat(ids, starts) != np.maximum.reduceat(ids, starts)) & (np.add.reduceat(new_e.astype(int), starts) > 1)
+        several = np.minimum.reduceat(ids, starts) != np.maximum.reduceat(ids, starts)
         crowded = (np.maximum.reduceat(known, starts) > 0) | (np.add.reduceat(new_e.astype(int), starts) > CROWD)
-        open_ = ~covered & (several | crowded)[group]
-        rows = np.flatnonzero(covered | open_)
-        kind = np.where(covered, COVERED, np.where(crowded[group], CROWDED, OPEN))[rows]
+        rows = np.flatnonzero((several | crowded)[group])
+        kind = np.where(crowded[group], CROWDED, OPEN)[rows]
         return pd.concat([done, _frame(_verdicts(ids[rows], tags[rows], lo[rows], n[rows], kind, buckets))])
 
     return run
@@ -339,11 +399,6 @@ def _by_doc(verdicts: pd.DataFrame) -> dict:
     return {(int(ids[a]), int(tags[a])): (lo[a:b], n[a:b], kind[a:b]) for a, b in zip(edges, [*edges[1:], len(ids)])}
 
 
-def _spread(lo: np.ndarray, n: np.ndarray) -> np.ndarray:
-    """lo, lo + 1 ... lo + n - 1 for each pair."""
-    return np.repeat(lo, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-
-
 def _stretches(raw: np.ndarray, starts: np.ndarray, reach: int):
     """(part of raw, where it begins, which starts lie in it); starts ascend, a part holds `reach` bytes from each."""
     for a in range(0, len(raw), STRETCH // 2):
@@ -352,18 +407,17 @@ def _stretches(raw: np.ndarray, starts: np.ndarray, reach: int):
             yield raw[a : a + STRETCH // 2 + reach], a, slice(i, j)
 
 
-def _window_hashes(raw: np.ndarray, p: np.ndarray, limit: int) -> tuple[np.ndarray, np.ndarray]:
-    """Two hashes of the windows that start at p (ascending)."""
-    out = [np.zeros(len(p), dtype=np.uint64) for _ in range(2)]
+def _window_hashes(raw: np.ndarray, p: np.ndarray, limit: int) -> np.ndarray:
+    """A hash of each of the windows that start at p (ascending)."""
+    out = np.zeros(len(p), dtype=np.uint64)
     for part, a, rows in _stretches(raw, p, limit):
+        c, r = _prefix(part, 1)
         q = p[rows] - a
-        for kind in range(2):
-            c, r = _prefix(part, kind)
-            out[kind][rows] = _mix((c[q + limit] - c[q]) * r[q])
-    return tuple(out)
+        out[rows] = _mix((c[q + limit] - c[q]) * r[q])
+    return out
 
 
-def _digit_one(raw: np.ndarray, lo: np.ndarray, limit: int, gram: int) -> np.ndarray:
+def _least_hash(raw: np.ndarray, lo: np.ndarray, limit: int, gram: int) -> np.ndarray:
     """The least gram hash of the windows that start at lo (ascending)."""
     out = np.zeros(len(lo), dtype=np.uint64)
     for part, a, rows in _stretches(raw, lo, limit):
@@ -375,41 +429,36 @@ def _digit_one(raw: np.ndarray, lo: np.ndarray, limit: int, gram: int) -> np.nda
 
 def _windows(buckets: int, limit: int = LIMIT, gram: int = GRAM):
     def run(texts: pd.DataFrame, verdicts: pd.DataFrame) -> pd.DataFrame:
-        of, crowds, opens, held = _by_doc(verdicts), [], [], []
+        of, crowds, opens, held, size = _by_doc(verdicts), [], [], [], 0
         texts = texts.drop_duplicates(["id", "tag"]).sort_values(["id", "tag"], kind="stable")
         ids, tags = texts["id"].to_numpy(dtype=np.int64), texts["tag"].to_numpy(dtype=np.int64)
         for d, (i, t, text) in enumerate(zip(ids.tolist(), tags.tolist(), texts["text"])):
-            if (i, t) not in of:
+            lo, n, kind = of.get((i, t), (None, None, None))
+            if lo is None or (kind == COVERED).all():
                 continue
-            lo, n, kind = of[i, t]
             raw = np.frombuffer(text, np.uint8)
             if len(at := lo[kind == OPEN]):
-                size = n[kind == OPEN]
-                opens.append((_digit_one(raw, at, limit, gram), np.full(len(at), d), at, size))
-                held += [text[a : a + k + limit - 1] for a, k in zip(at.tolist(), size.tolist())]
+                opens.append((_least_hash(raw, at, limit, gram), np.full(len(at), d), at, n[kind == OPEN], at + size))
             if len(at := lo[kind == CROWDED]):
                 p = np.unique(_spread(at, n[kind == CROWDED]))
-                crowds.append((*_window_hashes(raw, p, limit), np.full(len(p), d), p))
-        out = []
-        if opens:
-            g, d, lo, n = (np.concatenate(x) for x in zip(*opens))
+                crowds.append((_window_hashes(raw, p, limit), np.full(len(p), d), p, np.ones(len(p), dtype=np.int64), p + size))
+            held.append(text)
+            size += len(text)
+        raw, out = np.frombuffer(b"".join(held), np.uint8), []
 
+        def sent(g, d, lo, n, at):
             def runs(r):
-                head = _block([], d[r], ids, tags, lo[r], n[r], n[r] * 0)
-                return len(head).to_bytes(4, "little") + head + zlib.compress(b"".join([held[j] for j in r.tolist()]), 1)
+                head = _block([], d[r], ids, tags, lo[r], n[r], (g[r] // _U(buckets)) & _U(255))
+                return len(head).to_bytes(4, "little") + head + zlib.compress(raw[_spread(at[r], n[r] + limit - 1)].tobytes(), 1)
 
-            out += [(b, BYTES, x) for b, x in _deal((g % _U(buckets)).astype(np.int64), runs)]
-        if crowds:
-            h, k, d, p = (np.concatenate(x) for x in zip(*crowds))
-            covered = _settle_batch(_mix(h ^ (k * _U(0x9E3779B97F4A7C15))), _ranks(ids)[d])
-            one, high = np.ones(len(p), dtype=np.int64), h // _U(buckets)
-            rows = np.flatnonzero(~covered)
-
-            def keys(r):
-                r = rows[r]
-                return _block([(high[r], 5), (k[r], 6)], d[r], ids, tags, p[r], one[r], one[r] * 0)
+            return [(b, BYTES, x) for b, x in _deal((g % _U(buckets)).astype(np.int64), runs)]
 
-            out += [(b, KEYS, x) for b, x in _deal((h[rows] % _U(buckets)).astype(np.int64), keys)]
+        if opens:
+            out += sent(*(np.concatenate(x) for x in zip(*opens)))
+        if crowds:
+            h, d, p, one, at = (np.concatenate(x) for x in zip(*crowds))
+            covered = _settle_batch(h, _ranks(ids)[d], raw, at, one * limit)
+            out += sent(*(x[~covered] for x in (h, d, p, one, at)))
             rest = np.flatnonzero(covered)
             out += [(b, SETTLED, x) for b, x in _verdicts(ids[d[rest]], tags[d[rest]], p[rest], one[rest], one[rest] * COVERED, buckets)]
         return _sent(out)
@@ -417,31 +466,36 @@ def _windows(buckets: int, limit: int = LIMIT, gram: int = GRAM):
     return run
 
 
-def _repeated(h, k, ids, tags, p, buckets: int):
-    """Verdicts on the windows that a smaller document has too."""
-    order = np.lexsort((ids, k, h))
-    h, k, ids, tags, p = (x[order] for x in (h, k, ids, tags, p))
-    new = np.append(True, (h[1:] != h[:-1]) | (k[1:] != k[:-1]))
-    rows = np.flatnonzero(ids > ids[np.maximum.accumulate(np.where(new, np.arange(len(h)), 0))])
-    one = np.ones(len(rows), dtype=np.int64)
-    return _frame(_verdicts(ids[rows], tags[rows], p[rows], one, one * COVERED, buckets))
+def _covered_runs(lo: np.ndarray, n: np.ndarray, covered: np.ndarray):
+    """(run, first window, number of windows) of the maximal stretches of covered windows within the runs."""
+    which = np.repeat(np.arange(len(n)), n)
+    inner = which[1:] == which[:-1]
+    first = np.flatnonzero(covered & np.append(True, ~(inner & covered[:-1])))
+    last = np.flatnonzero(covered & np.append(~(inner & covered[1:]), True))
+    return which[first], _spread(lo, n)[first], last - first + 1
 
 
 def _reduce_windows(buckets: int, limit: int = LIMIT):
     def run(frame: pd.DataFrame) -> pd.DataFrame:
         frame, done = _apart(frame)
-        out = [done]
-        if len(blocks := frame.loc[frame["form"] == KEYS, "block"]):
-            h, k, ids, tags, p, _, _ = _joined(blocks, (5, 6))
-            out.append(_repeated(h, k, ids, tags, p, buckets))
-        if len(blocks := frame.loc[frame["form"] == BYTES, "block"]):
-            sizes = [int.from_bytes(x[:4], "little") for x in blocks]
-            ids, tags, lo, n, _ = _joined([x[4 : 4 + s] for x, s in zip(blocks, sizes)], ())
-            raw = np.frombuffer(b"".join([zlib.decompress(x[4 + s :]) for x, s in zip(blocks, sizes)]), np.uint8)
-            at = np.cumsum(n + limit - 1) - (n + limit - 1)
-            h, k = _window_hashes(raw, _spread(at, n), limit)
-            out.append(_repeated(h, k, np.repeat(ids, n), np.repeat(tags, n), _spread(lo, n), buckets))
-        return pd.concat(out)
+        if not len(frame):
+            return done
+        blocks = frame["block"].tolist()
+        sizes = [int.from_bytes(x[:4], "little") for x in blocks]
+        ids, tags, lo, n, part = _joined([x[4 : 4 + s] for x, s in zip(blocks, sizes)], ())
+        raw = np.frombuffer(b"".join([zlib.decompress(x[4 + s :]) for x, s in zip(blocks, sizes)]), np.uint8)
+        at = np.cumsum(n + limit - 1) - (n + limit - 1)
+        # equal windows have one part; parts are sorted some at a time
+        turn = np.cumsum(np.bincount(part, weights=n, minlength=256)).astype(np.int64)[part] // SLICE
+        found = []
+        for k in np.unique(turn).tolist():
+            rows = np.flatnonzero(turn == k)
+            few, wide = n[rows], n[rows] + limit - 1
+            here = repeated(raw[_spread(at[rows], wide)], _spread(np.cumsum(wide) - wide, few), np.repeat(ids[rows], few), limit)
+            which, first, count = _covered_runs(lo[rows], few, here)
+            found.append((rows[which], first, count))
+        rows, first, count = (np.concatenate(x) for x in zip(*found))
+        return pd.concat([done, _frame(_verdicts(ids[rows], tags[rows], first, count, np.full(len(rows), COVERED), buckets))])
 
     return run
 
