@@ -321,7 +321,7 @@ def _slices(batches, rows: int = 256):
 
 
 def shingle_sets(rows: DataFrame, shingle: int = STAGE_SHINGLE) -> DataFrame:
-    """(key, doc_id, node, n, p0 to p3, hashes) of (key, doc_id, text): node stands for the set, p are parities of its hashes in 256 cells."""
+    """(key, doc_id, node, n, p0 to p3, hashes) of (key, doc_id, text), key a digest of the text: node stands for the set, p are parities of its hashes in 256 cells."""
 
     def run(batches):
         for b in _slices(batches):
@@ -332,7 +332,7 @@ def shingle_sets(rows: DataFrame, shingle: int = STAGE_SHINGLE) -> DataFrame:
             parity = [pa.array(c) for c in np.ascontiguousarray(odd).view(np.int64).T.copy()]
             yield pa.RecordBatch.from_arrays([b.column("key"), b.column("doc_id"), pa.array(node), pa.array([len(s) for s in sets], pa.int32()), *parity, pa.array(raw, pa.binary())], [*_SET_COLUMNS, "hashes"])
 
-    return rows.mapInArrow(run, "key bigint, doc_id bigint, node bigint, n int, p0 bigint, p1 bigint, p2 bigint, p3 bigint, hashes binary")
+    return rows.mapInArrow(run, "key binary, doc_id bigint, node bigint, n int, p0 bigint, p1 bigint, p2 bigint, p3 bigint, hashes binary")
 
 
 def common_shingles(sets: DataFrame, sample: int = 4_000, most: int = 100_000) -> tuple[np.ndarray, np.ndarray]:
@@ -465,13 +465,23 @@ def similar_links(sets: DataFrame, similar: tuple[int, int] = SIMILAR) -> DataFr
 
 def drop_near_duplicates(docs: DataFrame, similar: tuple[int, int] = SIMILAR, shingle: int = STAGE_SHINGLE) -> DataFrame:
     """One row of each group that pairs of at least that Jaccard similarity of word shingles join: that of the least doc_id (null last), and of rows with one id any one; the columns of docs."""
-    key = fresh_name(docs.columns, "row_key")
-    keyed = written(docs.withColumn(key, F.monotonically_increasing_id()), "keyed")
-    with short_batches(docs.sparkSession, SET_ROWS):
-        sets = written(shingle_sets(keyed.select(F.col(key).alias("key"), F.col("doc_id").cast("bigint").alias("doc_id"), "text"), shingle), "sets")
-        roots = components(settled(docs.sparkSession, lambda: similar_links(sets, similar), "near_links"))
-    named = sets.select("key", "doc_id", "node").join(roots, "node", "left").select("key", "doc_id", F.coalesce("root", "node").alias("root"))
-    named = written(named, "named")
-    stays = named.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "key")).alias("kept"), F.count(F.lit(1)).alias("n")).filter("n > 1")
-    gone = named.join(stays.select("root", F.col("kept.key").alias("kept")), "root").filter("key <> kept").select(F.col("key").alias(key))
-    return keyed.join(gone, key, "left_anti").select(*docs.columns)
+    spark, digest = docs.sparkSession, F.unhex(F.md5(F.coalesce("text", F.lit("")).cast("binary")))
+    with short_batches(spark, SET_ROWS):
+        sets = written(shingle_sets(docs.select(digest.alias("key"), F.col("doc_id").cast("bigint").alias("doc_id"), "text"), shingle), "sets")
+        roots = components(settled(spark, lambda: similar_links(sets, similar), "near_links"))
+    # rows go by id and digest of the text, so that no copy of docs with numbered rows has to be stored
+    named = sets.groupBy("key", "doc_id").agg(F.min("node").alias("node"), F.count(F.lit(1)).alias("n"))
+    named = written(named.join(roots, "node", "left").select("key", "doc_id", "n", F.coalesce("root", "node").alias("root")), "named")
+    stays = named.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "key")).alias("kept"), F.count(F.lit(1)).alias("m")).filter("m > 1")
+    gone = named.join(stays.select("root", "kept"), "root").filter("not (doc_id <=> kept.doc_id and key = kept.key)").select("key", "doc_id")
+    again = named.filter("n > 1").select("key", "doc_id").subtract(gone)
+    key, own, met_key, met_id = (fresh_name(docs.columns, x) for x in ("text_key", "own_id", "met_key", "met_id"))
+    keyed = docs.withColumn(key, digest).withColumn(own, F.col("doc_id").cast("bigint"))
+
+    def met(rows: DataFrame, how: str) -> DataFrame:
+        return keyed.join(rows.toDF(met_key, met_id), (F.col(key) == F.col(met_key)) & F.col(own).eqNullSafe(F.col(met_id)), how)
+
+    if again.isEmpty():
+        return met(gone, "left_anti").select(*docs.columns)
+    one = met(again, "left_semi").dropDuplicates([key, own])
+    return met(gone.unionByName(again), "left_anti").unionByName(one).select(*docs.columns)
