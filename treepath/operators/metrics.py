@@ -38,6 +38,11 @@ def path_table_bytes(paths: DataFrame) -> DataFrame:
     return paths.groupBy("owner").agg(F.sum(F.octet_length("path") + 8).alias("bytes"))
 
 
+def path_table_lookups(paths: DataFrame) -> DataFrame:
+    """(owner, entries): what one unit looks up in its path table to score the owner's document, an entry for each subpath; times the units for all of them."""
+    return paths.groupBy("owner").agg(F.count(F.lit(1)).alias("entries"))
+
+
 def misled_steps(selected: DataFrame, exact: DataFrame) -> DataFrame:
     """Selected expressions whose true count is none or below the estimate. exact: expr, freq."""
     both = selected.join(exact, "expr", "left").fillna({"freq": 0})

@@ -384,6 +384,16 @@ def level_filter_breadth(spark, d):
     return summaries.level_filter(summaries.depth_tags(publish(spark, d), "category").withColumnRenamed("category", "owner"))
 
 
+_BREADTH = f"{NODES}, sp AS (SELECT category AS owner, (len(string_split(path, '/')) - 1)::INTEGER AS level, string_split(path, '/')[-1] AS path, sum(n)::BIGINT AS freq FROM nodes GROUP BY ALL)"
+
+
+@register("lhf_breadth", f"WITH {_BREADTH}, {_BUCKETED['lhf']}, {_CELLS}, {_VALUES} SELECT c.owner, c.level, c.bucket, pos, cnt, round(value, 6) AS value, n_paths FROM cells c JOIN vals v ON c.owner = v.owner AND c.level = v.level AND c.bucket = v.bucket")
+def lhf_breadth(spark, d):
+    """The levelled histogram filter over the breadth split: single tags, a level for each depth of the tree."""
+    cells, vals = summaries.build(summaries.depth_tags(publish(spark, d), "category").withColumnRenamed("category", "owner"))
+    return cells.join(vals.withColumn("value", F.round("value", 6)), ["owner", "level", "bucket"])
+
+
 _POLICY = {
     "equi_depth": _EQUI_DEPTH,
     "equi_width": "b AS (SELECT *, (3 - floor((freq - min(freq) OVER w) * 4 / (max(freq) OVER w - min(freq) OVER w + 1)))::INTEGER AS bucket FROM sp WINDOW w AS (PARTITION BY owner, level))",
@@ -458,6 +468,13 @@ def _doc_scores(spark, d) -> DataFrame:
     return units.lhf_similarity(summaries.build(doc_owned(spark, d)), unit)
 
 
+@register("pct_lookups", f"WITH {_DOCS} SELECT units, (count(*) * units)::BIGINT AS lookups FROM sp, (SELECT unnest([4, 8, 12, 16, 20, 24]) AS units) AS grid GROUP BY units")
+def pct_lookups(spark, d):
+    """Work of placing all documents by path tables, for each number of units."""
+    each = metrics.path_table_lookups(doc_owned(spark, d)).agg(F.sum("entries").alias("e"))
+    return each.select(F.explode(F.lit([4, 8, 12, 16, 20, 24])).alias("units"), "e").select("units", (F.col("e") * F.col("units")).alias("lookups"))
+
+
 @register("lhf_similarity", f"WITH {_DOCS}, {_BUCKETED['lhf']}, {_CELLS}, {_VALUES}, {_UNIT_BITS}, {_SCORE} SELECT owner, unit_id, round(score + 1e-9, 6) AS score FROM score")
 def lhf_similarity(spark, d):
     return _doc_scores(spark, d).withColumn("score", F.round(F.col("score") + 1e-9, 6))
