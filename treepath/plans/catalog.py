@@ -614,6 +614,15 @@ def update_cells(spark, d):
     return updates.apply_update(one("owner <> 'webaddr'"), one("owner = 'vendor'"), one("owner = 'webaddr'"))
 
 
+@register("owner_update", f"WITH {NODES}, changed AS (SELECT category, path, CASE WHEN length(path) % 3 = 1 THEN 2 * n ELSE n END AS n FROM nodes WHERE length(path) % 3 > 0), cat AS ({cut_sql('changed', 'category')}), sp AS (SELECT category AS owner, level, path, freq FROM cat), {_BUCKETED['lhf']}, {_CELLS} SELECT * FROM cells")
+def owner_update(spark, d):
+    """In every category some nodes go and as many others come once more; the summaries are built from the counts brought up to date."""
+    nodes = publish(spark, d).withColumnRenamed("category", "owner")
+    turn = F.length("path") % 3
+    change = nodes.filter(turn < 2).select("owner", "path", F.when(turn == 0, -F.col("n")).otherwise(F.col("n")).alias("n"))
+    return updates.local_update(owned(spark, d), change)[1][0]
+
+
 @register("update_bytes", f"WITH {_OWN}, {_BUCKETED['lhf']}, {_VALUES} SELECT owner, count(*) * 136 * 2 + 48 AS bytes FROM vals GROUP BY owner")
 def update_bytes(spark, d):
     return experiments.update_message(spark, d)
