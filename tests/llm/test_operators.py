@@ -430,6 +430,27 @@ def test_repeats_with_crowds_and_periods(spark):
         assert big[203][2] == 0 and (big[204][2], big[204][3]) == (700_000, 1)
 
 
+@pytest.mark.parametrize("limit", [5, 8, 13, 50])
+def test_passes_over_bytes_equal_brute_force(limit):
+    rng = np.random.default_rng(limit)
+    for _ in range(20):
+        raw = rng.integers(0, 2, 600).astype(np.uint8)
+        raw[300:420] = raw[50:170]
+        p, ids = rng.permutation(600 - limit)[:400], rng.integers(-5, 5, 400)
+        first = {}
+        for a, i in zip(p, ids):
+            w = raw[a : a + limit].tobytes()
+            first[w] = min(first.get(w, 9), i)
+        want = [i > first[raw[a : a + limit].tobytes()] for a, i in zip(p, ids)]
+        assert suffix_dedup.repeated(raw, p, ids, limit).tolist() == want and any(want)
+
+
+def test_equal_keys_with_other_bytes_are_no_repeats():
+    raw = np.frombuffer(b"abcdabcdabceab", np.uint8)
+    got = suffix_dedup._settle_batch(np.zeros(4, np.uint64), np.arange(4), raw, np.array([0, 4, 8, 12]), np.array([4, 4, 4, 2]))
+    assert got.tolist() == [False, True, False, False]
+
+
 def test_line_dedup_rules(spark):
     docs = spark.createDataFrame([(1, "a\nb\nc\n\nd"), (2, "x\na\nb\ny"), (3, "a\n\nb\nq\nq\nq"), (4, None), (5, "a\nz\nb")], "doc_id bigint, text string")
     got = rows(line_dedup.dedup_lines(docs))
