@@ -247,3 +247,22 @@ def test_elimination_by_settings_equals_eliminate(spark):
 def test_plans_have_no_cartesian_product_of_large_sides(spark, nodes):
     plan = topk.local_lists(catalog.asked(spark), nodes.withColumn("unit_id", F.lit(0)))._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan
+
+
+def test_scores_by_shape_are_those_of_documents(spark, nodes):
+    s = catalog.shaped(spark, D)
+    assert s.docs.count() == 2145 and s.shapes.count() < 1500 and s.shapes.agg(F.sum("docs")).first()[0] == 2145
+    held = paths.subpath_counts(nodes.withColumn("owner", F.concat_ws(":", "category", "doc_id")), "owner")
+    unit = summaries.build(paths.subpath_counts(nodes, "category").withColumnRenamed("category", "owner"))
+    want = {(r[0], r[1]): r[2] for r in units.lhf_similarity(summaries.build(held), unit).collect()}
+    got = {(r["owner"], r["unit_id"]): r["score"] for r in catalog.lhf_similarity(spark, D).collect()}
+    assert got.keys() == want.keys() and all(abs(got[k] - want[k]) < 1e-5 for k in want)
+
+
+def test_a_summary_that_stands_for_several_documents(spark):
+    rows = [("a", 0, "x", 3), ("b", 0, "x", 3), ("c", 0, "y", 40)]
+    build = lambda r: summaries.build(spark.createDataFrame(r, "owner string, level int, path string, freq bigint"), policy="log2")
+    each = units.merge_fixed(*build(rows), spark.createDataFrame([("a", 0), ("b", 0), ("c", 0)], "owner string, unit_id int"))
+    once = units.merge_fixed(*build(rows[1:]), spark.createDataFrame([("b", 0, 2), ("c", 0, 1)], "owner string, unit_id int, docs bigint"))
+    for x, y in zip(each, once):
+        assert sorted(map(tuple, x.collect())) == sorted(map(tuple, y.collect()))
