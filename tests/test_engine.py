@@ -266,3 +266,9 @@ def test_a_summary_that_stands_for_several_documents(spark):
     once = units.merge_fixed(*build(rows[1:]), spark.createDataFrame([("b", 0, 2), ("c", 0, 1)], "owner string, unit_id int, docs bigint"))
     for x, y in zip(each, once):
         assert sorted(map(tuple, x.collect())) == sorted(map(tuple, y.collect()))
+
+
+@pytest.mark.parametrize("name", ["moves_blank_tag", "moves_drop_tail", "moves_loosen_axis", "one_step_expansion", "reachable_pairs", "rel_arrays", "rel_recursive_lattice", "rel_udtf_parse", "sequence_costs", "topology_hops"])
+def test_tables_are_read(spark, name):
+    plan = (catalog.QUERIES | variants.QUERIES | relational.QUERIES)[name](spark, D)._jdf.queryExecution().optimizedPlan().toString()
+    assert "parquet" in plan
