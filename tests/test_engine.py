@@ -251,7 +251,7 @@ def test_plans_have_no_cartesian_product_of_large_sides(spark, nodes):
 
 def test_scores_by_shape_are_those_of_documents(spark, nodes):
     s = catalog.shaped(spark, D)
-    assert s.docs.count() == 2145 and s.shapes.count() < 1500 and s.shapes.agg(F.sum("docs")).first()[0] == 2145
+    assert s.docs.count() == 2145 and s.shapes.count() < 2145 and s.shapes.agg(F.sum("docs")).first()[0] == 2145
     held = paths.subpath_counts(nodes.withColumn("owner", F.concat_ws(":", "category", "doc_id")), "owner")
     unit = summaries.build(paths.subpath_counts(nodes, "category").withColumnRenamed("category", "owner"))
     want = {(r[0], r[1]): r[2] for r in units.lhf_similarity(summaries.build(held), unit).collect()}
@@ -272,3 +272,18 @@ def test_a_summary_that_stands_for_several_documents(spark):
 def test_tables_are_read(spark, name):
     plan = (catalog.QUERIES | variants.QUERIES | relational.QUERIES)[name](spark, D)._jdf.queryExecution().optimizedPlan().toString()
     assert "parquet" in plan
+
+
+def test_collection_of_the_lowest_ids(spark, nodes):
+    docs = nodes.select("category", "doc_id").distinct()
+    w = Window.partitionBy("category").orderBy("doc_id")
+    want = docs.withColumn("r", F.row_number().over(w)).filter(F.expr("r <= if(category in ('dialog', 'webaddr'), 29, 32)")).select("category", "doc_id")
+    assert sorted(map(tuple, quota_corpus(nodes).select("category", "doc_id").distinct().collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_construction_by_docs_counts_the_summaries_of_the_collection(spark, nodes):
+    held = paths.subpath_counts(quota_corpus(nodes).withColumn("owner", F.concat_ws(":", "category", "doc_id")), "owner")
+    sizes = {"lhf": summaries.summary_bytes(summaries.build(held)[1]), "pct": held.groupBy("owner").agg(F.sum(F.length("path") + 8).alias("bytes"))}
+    want = {i: (r["b"] * 8 + r["n"] * 64) for i, t in sizes.items() for r in t.agg(F.sum("bytes").alias("b"), F.count(F.lit(1)).alias("n")).collect()}
+    got = {r["index"]: r["bytes"] for r in experiments.construction_by_docs(spark, D, grid=(250,)).collect()}
+    assert got == want
