@@ -12,9 +12,10 @@ from alternating star contraction over written tables.
 Edge cases: a null or empty text has the fingerprint zero, which links like any other; a null doc_id gets a fingerprint
 and no component; rows with one id and different texts are linked through that id; empty tables give empty results.
 
-The pipeline's stage (drop_near_duplicates) has settings of its own and needs no fingerprints: at a Jaccard similarity of
-0.8 fingerprints differ in about ten of 64 bits, where unrelated ones begin to meet. Sets of five-word shingles are
-searched by their rarest shingles, which no pair of that similarity can all lack, and each candidate is counted exactly.
+The pipeline's stage (drop_near_duplicates) links sets of five-word shingles at a Jaccard similarity of 0.8. Fingerprints of
+the sets go through the same probing first, and what they propose is counted exactly. At that similarity fingerprints may
+differ in about ten of 64 bits, where unrelated ones begin to meet; so what they do not join is then searched by its rarest
+shingles, which no pair of that similarity can all lack, and counted exactly too.
 """
 
 from __future__ import annotations
@@ -40,8 +41,8 @@ SET_ROWS = 256
 #: The pipeline's stage: words in a shingle, and the least Jaccard similarity as a fraction.
 STAGE_SHINGLE = 5
 SIMILAR = (4, 5)
-_MIX = np.uint64(0x9E3779B97F4A7C15)
-_SET_COLUMNS = ["key", "doc_id", "node", "n", "p0", "p1", "p2", "p3"]
+_MIX, _SPREAD = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9)
+_SET_COLUMNS = ["key", "doc_id", "node", "n", "fp", "p0", "p1", "p2", "p3"]
 
 
 def fingerprint(raw: bytes, shingle: int = SHINGLE) -> int:
@@ -271,21 +272,25 @@ def components(edges: DataFrame, limit: int = 60) -> DataFrame:
     raise RuntimeError("components did not settle")
 
 
+def fingerprint_links(distinct: DataFrame, tau: int = TAU) -> DataFrame:
+    """(a, b): links among fingerprints, given by what represents them, that join what all links would join. distinct: (fp, rep), each fingerprint once."""
+    n, both = bit_statistics(distinct)
+    layout = plan(n, both, tau)
+    probed = probes(distinct, layout)
+    near = written(links(refined(probed, layout, tau), tau).distinct(), "links")
+    a = near.join(distinct.select(F.col("fp").alias("a"), F.col("rep").alias("x")), "a")
+    return a.join(distinct.select(F.col("fp").alias("b"), F.col("rep").alias("y")), "b").select(F.col("x").alias("a"), F.col("y").alias("b"))
+
+
 def near_duplicates(docs: DataFrame, tau: int = TAU, shingle: int = SHINGLE) -> DataFrame:
     """(doc_id, fp, component_id) for each row of docs."""
     prints = written(fingerprints(docs, shingle), "fingerprints")
     known = prints.filter("doc_id is not null")
     distinct = written(known.groupBy("fp").agg(F.min("doc_id").alias("rep")), "distinct")
-    n, both = bit_statistics(distinct)
-    layout = plan(n, both, tau)
-    probed = probes(distinct, layout)
-    near = written(links(refined(probed, layout, tau), tau).distinct(), "links")
-    reps = distinct.select(F.col("fp"), F.col("rep"))
-    a = near.join(reps.select(F.col("fp").alias("a"), F.col("rep").alias("x")), "a")
-    edges = a.join(reps.select(F.col("fp").alias("b"), F.col("rep").alias("y")), "b").select(F.col("x").alias("a"), F.col("y").alias("b"))
+    edges = fingerprint_links(distinct, tau)
     # one id on several texts ties their fingerprints together
     again = known.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("doc_id")
-    ties = known.join(again, "doc_id", "left_semi").join(reps, "fp").filter("doc_id <> rep").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
+    ties = known.join(again, "doc_id", "left_semi").join(distinct, "fp").filter("doc_id <> rep").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
     roots = components(edges.unionByName(ties))
     named = distinct.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("fp", F.coalesce("root", "rep").alias("component_id"))
     merged = known.join(named, "fp").select("doc_id", "fp", "component_id")
@@ -303,6 +308,15 @@ def shingle_set(raw: bytes, shingle: int = STAGE_SHINGLE) -> np.ndarray:
     return np.unique(mixed >> np.uint64(16))
 
 
+def set_fingerprint(hashes: np.ndarray) -> int:
+    """The bits that over half of a set's hashes have, each hash spread to 64 bits first."""
+    spread = hashes * _MIX
+    spread = (spread ^ spread >> np.uint64(29)) * _SPREAD
+    spread ^= spread >> np.uint64(32)
+    ones = np.unpackbits(spread.astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return int.from_bytes(np.packbits(2 * ones > len(hashes), bitorder="little").tobytes(), "little")
+
+
 def _packed(hashes: np.ndarray) -> bytes:
     return hashes.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes()
 
@@ -321,18 +335,19 @@ def _slices(batches, rows: int = 256):
 
 
 def shingle_sets(rows: DataFrame, shingle: int = STAGE_SHINGLE) -> DataFrame:
-    """(key, doc_id, node, n, p0 to p3, hashes) of (key, doc_id, text), key a digest of the text: node stands for the set, p are parities of its hashes in 256 cells."""
+    """(key, doc_id, node, n, fp, p0 to p3, hashes) of (key, doc_id, text), key a digest of the text: node stands for the set, fp is its fingerprint, p are parities of its hashes in 256 cells."""
 
     def run(batches):
         for b in _slices(batches):
             sets = [shingle_set(x, shingle) for x in utf8(b.column("text"))]
             raw = [_packed(s) for s in sets]
             node = np.array([xxhash.xxh3_64_intdigest(r) for r in raw], dtype=np.uint64).astype(np.int64)
+            fps = np.array([set_fingerprint(s) for s in sets], dtype=np.uint64).astype(np.int64)
             odd = np.array([np.packbits(np.bincount(s.view(np.uint8)[::8], minlength=256) & 1) for s in sets]).reshape(-1, 32)
             parity = [pa.array(c) for c in np.ascontiguousarray(odd).view(np.int64).T.copy()]
-            yield pa.RecordBatch.from_arrays([b.column("key"), b.column("doc_id"), pa.array(node), pa.array([len(s) for s in sets], pa.int32()), *parity, pa.array(raw, pa.binary())], [*_SET_COLUMNS, "hashes"])
+            yield pa.RecordBatch.from_arrays([b.column("key"), b.column("doc_id"), pa.array(node), pa.array([len(s) for s in sets], pa.int32()), pa.array(fps), *parity, pa.array(raw, pa.binary())], [*_SET_COLUMNS, "hashes"])
 
-    return rows.mapInArrow(run, "key binary, doc_id bigint, node bigint, n int, p0 bigint, p1 bigint, p2 bigint, p3 bigint, hashes binary")
+    return rows.mapInArrow(run, "key binary, doc_id bigint, node bigint, n int, fp bigint, p0 bigint, p1 bigint, p2 bigint, p3 bigint, hashes binary")
 
 
 def common_shingles(sets: DataFrame, sample: int = 4_000, most: int = 100_000) -> tuple[np.ndarray, np.ndarray]:
@@ -437,9 +452,17 @@ def similar_pairs(pairs: DataFrame, sets: DataFrame, similar: tuple[int, int] =
     return met.select("a", "b", "x", "y").mapInArrow(run, "a bigint, b bigint")
 
 
+def proposed_pairs(sets: DataFrame, tau: int = TAU) -> DataFrame:
+    """(a, b): nodes whose fingerprints are equal, a being the least of them, or linked by the pigeonhole rule."""
+    nodes = sets.select("node", "fp").distinct()
+    distinct = written(nodes.groupBy("fp").agg(F.min("node").alias("rep")), "distinct")
+    same = nodes.join(distinct, "fp").filter("node <> rep").select(F.col("rep").alias("a"), F.col("node").alias("b"))
+    return same.unionByName(fingerprint_links(distinct, tau))
+
+
 def similar_links(sets: DataFrame, similar: tuple[int, int] = SIMILAR) -> DataFrame:
-    """(a, b): links that join the nodes that all pairs of at least that Jaccard similarity join. Sets that share a prefix shingle are first
-    held against the least of them; then all pairs that are not yet joined are, so that a crowd of copies costs no square."""
+    """(a, b): links that join the nodes that all pairs of at least that Jaccard similarity join. Pairs that fingerprints propose are counted first.
+    Sets that share a prefix shingle and are not yet joined are held against the least of them; then all pairs that are still not joined are, so that a crowd of copies costs no square."""
     over, under = similar
     spark = sets.sparkSession
     met = prefixes(sets, similar).repartition("s").dropDuplicates(["s", "node"])
@@ -453,8 +476,13 @@ def similar_links(sets: DataFrame, similar: tuple[int, int] = SIMILAR) -> DataFr
     def fitting(pairs: DataFrame) -> DataFrame:
         return pairs.alias("p").join(shapes.alias("l"), F.col("p.a") == F.col("l.node")).join(shapes.alias("r"), F.col("p.b") == F.col("r.node")).filter(fits).select("p.a", "p.b")
 
+    close = settled(spark, lambda: similar_pairs(written(fitting(proposed_pairs(sets)), "proposed"), sets, similar), "close")
+    roots = written(components(close), "roots")
     star = met.filter("node <> least").select(F.col("least").alias("a"), F.col("node").alias("b")).distinct()
-    first = settled(spark, lambda: similar_pairs(written(fitting(star), "star"), sets, similar), "similar")
+    for end in ("a", "b"):
+        star = star.join(roots.select(F.col("node").alias(end), F.col("root").alias(f"root_{end}")), end, "left")
+    star = star.filter(F.coalesce("root_a", "a") != F.coalesce("root_b", "b")).select("a", "b")
+    first = close.unionByName(settled(spark, lambda: similar_pairs(written(fitting(star), "star"), sets, similar), "similar"))
     joined = met.select("s", "node").join(components(first), "node", "left").withColumn("root", F.coalesce("root", "node"))
     several = joined.groupBy("s").agg(F.min("root").alias("u"), F.max("root").alias("v")).filter("u < v").select("s")
     open_ = written(joined.join(several, "s", "left_semi").join(shapes, "node"), "open")
